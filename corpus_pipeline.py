@@ -8,7 +8,6 @@ from distindex.llm import stages
 from distindex.llm.common import save
 
 STAGES = [
-    ("toxicity", stages.toxicity),
     ("simhash_near_dedup", stages.near_dedup),
     ("secret_scan", stages.secrets),
     ("source_mixing", stages.mixing),
