@@ -13,7 +13,8 @@ from . import mixing as mix
 from . import packing as pack
 from . import secrets as scan
 from . import simhash
-from .common import save
+from . import toxicity as tox
+from .common import id_remainder, save
 
 
 def _measured(docs: DataFrame) -> DataFrame:
@@ -21,6 +22,13 @@ def _measured(docs: DataFrame) -> DataFrame:
     return docs.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else docs
 
 
+def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents whose score reaches the threshold of their language go."""
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
+    model = tox.fit(spark.read.parquet(f"{sf_dir}/documents.parquet"), labels, only=id_remainder("doc_id", 5) != 0)
+    return tox.scored(docs, model, out="__toxic").where("not __toxic_rejects").select(*docs.columns)
+
+
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group stays: the one whose id names the group."""
     found = save(simhash.near_duplicates(docs), "near")
