@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import forget, save, text_bytes
+from .common import forget, save, small_batches, text_bytes
 from .components import components
 
 BITS = 64
@@ -302,6 +302,7 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     same id are one node if their texts agree; rows whose id is null get the component of
     their group, or null where all its ids are null. Extra columns are ignored.
     """
+    small_batches(docs.sparkSession)
     fps = save(fingerprints(docs, id_col, text_col, width, seed), "fingerprints")
     classes = save(fps.groupBy("fp").agg(F.min("id").alias("least")), "classes")
     roots = components(hamming_links(classes, radius))

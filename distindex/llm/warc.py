@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import shared_dir, _written
+from .common import _written, shared_dir, small_batches
 
 _CLOSE = gzip.compress(b"\r\n\r\n", 9, mtime=0)
 
@@ -59,6 +59,7 @@ def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col
     repeated row of it) is the response. Null payloads are empty, null ids are the smallest,
     null urls become ``urn:unknown``; extra columns are ignored.
     """
+    small_batches(pages.sparkSession)
     date = date or datetime.now(timezone.utc).strftime("%Y-%m-%dT%H:%M:%SZ")
     payload = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), payload.alias("payload"), F.sha1(payload).alias("payload_digest"))
