@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import forget, save, text_bytes
+from .common import forget, save, small_batches, text_bytes
 
 _BASES = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F))
 _INVERSES = tuple(np.uint64(pow(int(b), -1, 1 << 64)) for b in _BASES)
@@ -26,7 +26,7 @@ _INVERSES = tuple(np.uint64(pow(int(b), -1, 1 << 64)) for b in _BASES)
 class _Words(dict):
     """64-bit hashes of words, kept for the words met first."""
 
-    ROOM = 400_000
+    ROOM = 250_000
 
     def __missing__(self, word):
         h = xxhash.xxh3_64_intdigest(word)
@@ -167,6 +167,7 @@ def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     the others lose every word. Texts are shuffled once, and again only those that hold
     a repeated half window.
     """
+    small_batches(docs.sparkSession)
     last = F.lit((1 << 63) - 1)
     src = docs.select(F.coalesce(F.col(id_col).cast("long"), last).alias("doc_id"), text_bytes(text_col).alias("t"))
     seen = save(src.mapInArrow(_survey(width), "doc_id long, n_words long, k1 long, k2 long, kept_sha256 string, picks array<long>"), "survey")
