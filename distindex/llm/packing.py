@@ -16,19 +16,23 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import save
+from .common import save, small_batches
 
 _WORKER: dict = {}
-# white space other than a space or a line feed; a space inside or at the end of a longer run
+# white space other than a space or a line feed
 _SPACE = re.compile("[\t\x0b\x0c\r\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
-_RUN = re.compile(r"\s (?:\s|\Z)")
+
+
+def _runs(t: str) -> bool:
+    """White space next to white space or at either end."""
+    return t[:1] in (" ", "\n") or t[-1:] in (" ", "\n") or any(x in t for x in ("  ", " \n", "\n ", "\n\n"))
 
 
 class _Encoder:
     """Ids of whole texts, with the ids of words met before kept.
 
-    The vocabulary's word split starts a new token at each single space between
-    non-space characters, so text can be cut there and the parts encoded alone.
+    The vocabulary's word split starts a new token at each single space or line feed
+    between other characters, so text can be cut there and the parts encoded alone.
     Texts with longer runs of white space, or other kinds of it, are encoded whole.
     """
 
@@ -46,44 +50,45 @@ class _Encoder:
     def _whole(self, text: str) -> bytes:
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def _learn(self, parts: list[str]) -> dict[str, bytes]:
-        plain = [p for p in parts if "\n" not in p and len(p) > 1]
-        out = {p: self._whole(p) for p in set(parts).difference(plain)}
-        if len(self.newline) != 4 or not plain:
-            out.update((p, self._whole(p)) for p in plain)
-            return out
+    def _learn(self, keys: list[str]) -> dict[str, bytes]:
+        """Ids of new keys: words after a line feed or at a text's begin are known by that first character.
+
+        Words go through the tokenizer joined by line feeds, which it never merges with them.
+        """
         mark = int.from_bytes(self.newline, "little")
-        step = 4096
-        texts = ["\n".join(plain[i : i + step]) for i in range(0, len(plain), step)]
-        for at, e in enumerate(self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)):
+        step, out = 4096, {}
+        texts = [k[1:] if k[:1] in ("\n", "\t") else " " + k for k in keys]
+        lots = ["\n".join(texts[i : i + step]) for i in range(0, len(texts), step)]
+        for at, e in enumerate(self.tokenizer.encode_batch_fast(lots, add_special_tokens=False)):
             ids = np.array(e.ids, "<u4")
             ends = np.append(np.flatnonzero(ids == mark), len(ids))
             starts = np.r_[0, ends[:-1] + 1]
             raw = ids.tobytes()
-            out.update((p, raw[4 * s : 4 * t]) for p, s, t in zip(plain[at * step : (at + 1) * step], starts, ends))
+            for k, s, t in zip(keys[at * step : (at + 1) * step], starts.tolist(), ends.tolist()):
+                out[k] = (self.newline if k[:1] == "\n" else b"") + raw[4 * s : 4 * t]
         return out
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        cut = []
-        for t in texts:
-            if _SPACE.search(t) or ((t[-1:] == " " or "  " in t or "\n " in t) and _RUN.search(t)):
-                cut.append(None)
-            else:
-                head, *rest = t.split(" ")
-                cut.append([head, *[" " + x for x in rest]] if t else [])
-        need = {p for parts in cut if parts for p in parts}.difference(self.kept)
-        new = self._learn(sorted(need)) if need else {}
-        room = self.ROOM - len(self.kept)
-        if room >= len(new):
-            self.kept.update(new)
-            get = self.kept.__getitem__
-        else:
-            kept = self.kept
-            get = lambda p: kept[p] if p in kept else new[p]
-        out = [self._whole(t) if parts is None else b"".join(map(get, parts)) for t, parts in zip(texts, cut)]
-        if 0 < room < len(new):
-            self.kept.update(list(new.items())[:room])
-        return out
+        keys, ends, whole = [], [], {}
+        for i, t in enumerate(texts):
+            if _runs(t) or _SPACE.search(t):
+                whole[i] = self._whole(t)
+            elif t:
+                parts = t.replace("\n", " \n").split(" ")
+                parts[0] = parts[0] if parts[0][:1] == "\n" else "\t" + parts[0]
+                keys += parts
+            ends.append(len(keys))
+        found = list(map(self.kept.get, keys))
+        lost = [i for i, v in enumerate(found) if v is None]
+        if lost:
+            new = self._learn(sorted({keys[i] for i in lost}))
+            for i in lost:
+                found[i] = new[keys[i]]
+            room = self.ROOM - len(self.kept)
+            if room > 0:
+                self.kept.update(new if room >= len(new) else list(new.items())[:room])
+        starts = [0, *ends[:-1]]
+        return [whole[i] if i in whole else b"".join(found[a:b]) for i, (a, b) in enumerate(zip(starts, ends))]
 
 
 def _encoder(name: str) -> _Encoder:
@@ -181,6 +186,7 @@ def pack(docs: DataFrame, capacity: int = 1024, tokenizer: str = "byte_bpe_50k.j
     hash bucket, so a length that many rows share is never ranked in one task.
     """
     spark = docs.sparkSession
+    small_batches(spark)
     cut = save(pieces(docs, capacity, tokenizer, end_id, id_col, text_col), "pieces")
     histogram = {r["length"]: r["n"] for r in cut.groupBy("length").agg(F.count("*").alias("n")).collect()}
     buckets = max(1, -(-sum(histogram.values()) // per_bucket))
