@@ -211,12 +211,6 @@ def block_and(directory: DataFrame, lists: DataFrame, queries: DataFrame, early_
     return answers, asked.groupBy("query_id").agg(F.count("*").alias("blocks_read"))
 
 
-def merge_tree(partials: DataFrame, topo: Topology = Topology()) -> DataFrame:
-    """``query_id, disk, doc_id`` concatenated disk by disk, then host by host, with the rows at each level."""
-    per_host = partials.withColumn("host", place.host_of("disk", topo)).groupBy("query_id", "host").agg(F.count("*").alias("docs"))
-    return per_host.groupBy("query_id").agg(F.sum("docs").alias("docs"), F.max("docs").alias("largest_host"))
-
-
 def compare(results: dict[str, Result]) -> DataFrame:
     """``exec, lan_bytes, fetches, phase1_docs, phase2_docs`` of several strategies."""
     out = None

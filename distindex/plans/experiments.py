@@ -12,6 +12,7 @@ from ..operators import search
 from ..operators.index import Corpus, fragmentation, list_stats, union_layouts
 from ..params import CorpusParams, CostParams, Exec, Layout, Topology
 from ..simulate import Config, simulate
+from ..sources import tables
 from . import query as lang
 
 #: The columns of the comparison: layout and way to run.
@@ -112,6 +113,55 @@ def conservation(corpus: Corpus, topo: Topology = Topology(), cost: CostParams =
     return union_layouts(one)
 
 
+def run(spark: SparkSession, workload: str, source: str = "model", sf_dir: str | None = None, **options) -> DataFrame:
+    """A workload by simulation of the published corpus (``model``), or measured on ``documents`` or ``lineitem``."""
+    if source == "model":
+        return model_run(spark, workload, **options)
+    if source == "lineitem":
+        corpus = Corpus.from_postings(tables.basket_postings(tables.table(spark, sf_dir, "lineitem")))
+    else:
+        corpus = Corpus.from_table(spark, sf_dir, source)
+    w = WORKLOADS[workload]
+    columns = tuple(c for c in w.columns if c in COLUMNS)
+    out = None
+    for value in w.sweep:
+        more = dict(options)
+        if w.sweep_name == "query_vocab_frac":
+            more["u"] = value
+        elif w.sweep_name == "keywords":
+            more["k"] = value
+        elif w.sweep_name not in ("base", "option"):
+            more["cost"] = w.cost.with_(**{w.sweep_name: value})
+        rows = table_run(corpus, topo=w.topo, columns=columns, **more).withColumn("sweep_value", F.lit(str(value)))
+        out = rows if out is None else out.unionByName(rows)
+    return out.select(F.lit(workload).alias("workload"), F.lit(w.sweep_name).alias("sweep_name"), "sweep_value", "layout", "device", "ms_per_query", "x_max", "r_min", "bottleneck")
+
+
+def answers_by_length(corpus: Corpus, lengths: tuple[int, ...] = (1, 2, 3, 5, 8), u: float = 0.0025, n: int = 200) -> DataFrame:
+    """``k, queries, empty, mean_docs``: how answers shrink with more keywords on a real corpus."""
+    out = None
+    for k in lengths:
+        q = lang.portable_queries(corpus.spark, n, k, corpus.query_words(u))
+        a = search.conjunction(corpus.lists, q).groupBy("query_id").agg(F.count("*").alias("docs"))
+        row = a.agg((F.lit(n) - F.count("*")).alias("empty"), (F.coalesce(F.sum("docs"), F.lit(0)) / n).alias("mean_docs")).select(F.lit(k).alias("k"), F.lit(n).cast("long").alias("queries"), "empty", "mean_docs")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def open_replay(corpus: Corpus, arrivals: DataFrame, layout: Layout = Layout.PER_HOST, u: float = 0.0025, topo: Topology = Topology(), cost: CostParams = CostParams(), k: int = 5) -> DataFrame:
+    """Open system: each arrival ``(query_id, arrival_us)`` is a query; its reads queue at the disks.
+
+    ``query_id, response_us``: when the last of its reads is done, after the arrival.
+    """
+    n = corpus.query_words(u)
+    word = F.conv(F.substring(F.md5(F.concat_ws(":", F.col("query_id").cast("string"), F.col("i").cast("string")).cast("binary")), 1, 8), 16, 10).cast("long")
+    q = arrivals.select("query_id", F.explode(F.sequence(F.lit(0), F.lit(k - 1))).alias("i")).select("query_id", F.pmod(word, F.lit(n)).alias("rank")).distinct()
+    reads = costs.fetch_times(costs.fetches(q, list_stats(corpus.index(layout, topo), cost), layout, topo, cost), cost)
+    jobs = reads.join(arrivals, "query_id").withColumn("service_us", F.round(F.col("disk_ms") * 1000).cast("long"))
+    done = costs.fcfs(jobs, "disk", "arrival_us", "service_us", ["query_id", "rank"])
+    return done.groupBy("query_id").agg(F.max(F.col("finish") - F.col("arrival_us")).alias("response_us"))
+
+
 def shape_report(base: DataFrame) -> DataFrame:
     """Which published orderings hold in a base-case run: ``claim, holds``."""
     p = base.groupBy("layout").pivot("metric", ["response_s", "throughput", "lan_util", "disk_util"]).agg(F.avg("value"))

@@ -9,6 +9,8 @@ from pyspark.sql import functions as F
 
 from .functions import model
 from .functions.text import tokenize, words
+from .engine import Index, merge_levels, recommended
+from .operators import accuracy
 from .operators import cost as costs
 from .operators import index as ix
 from .operators import search
@@ -489,6 +491,66 @@ def _(spark, sf_dir):
     return costs.batch_ci(r).select("run", "batches", F.round("mean", 6).alias("mean"))
 
 
+_ERR = r"""WITH tk AS (SELECT doc_id, lang AS stratum, unnest(regexp_extract_all(lower(text), '[\p{L}\p{N}]+')) AS word FROM documents),
+w AS (SELECT stratum, word, count(*) AS cf, count(DISTINCT doc_id) AS df FROM tk GROUP BY ALL), ln AS (SELECT stratum, doc_id, count(*) AS n FROM tk GROUP BY ALL),
+t AS (SELECT stratum, sum(n)::DOUBLE AS t, count(*)::DOUBLE AS d FROM ln GROUP BY stratum),
+r AS (SELECT w.*, rank() OVER (PARTITION BY stratum ORDER BY cf DESC) - 1 AS rank FROM w)
+"""
+
+
+@register("model_error_by_language", _ERR + "SELECT stratum, CASE WHEN rank < 10 THEN 0 WHEN rank < 100 THEN 1 ELSE 2 END AS bucket, count(*)::BIGINT AS words, round(avg(abs(d * (1 - exp(-(cf / t) * (t / d))) - df) / df), 6) AS error FROM r JOIN t USING (stratum) WHERE rank < 1000 GROUP BY ALL")
+def _(spark, sf_dir):
+    return accuracy.model_error(_docs(spark, sf_dir), "lang").withColumn("error", F.round("error", 6))
+
+
+@register("model_error_own_lengths", _ERR + ", l AS (SELECT stratum, n, count(*) AS c FROM ln GROUP BY ALL), e AS (SELECT stratum, word, df, rank, sum(c * (1 - exp(-n * (cf / t)))) AS e FROM r JOIN t USING (stratum) JOIN l USING (stratum) WHERE rank < 1000 GROUP BY ALL) SELECT stratum, CASE WHEN rank < 10 THEN 0 WHEN rank < 100 THEN 1 ELSE 2 END AS bucket, count(*)::BIGINT AS words, round(avg(abs(e - df) / df), 6) AS error FROM e GROUP BY ALL")
+def _(spark, sf_dir):
+    return accuracy.model_error(_docs(spark, sf_dir), "lang", "actual").withColumn("error", F.round("error", 6))
+
+
+_PER_K = [_with(_TOK, _VOC, _LIST, _q(k), _NEED, _ANS) + f"SELECT {k} AS k, 200::BIGINT AS queries, (200 - count(DISTINCT query_id))::BIGINT AS empty, round(count(*) / 200.0, 6)::DOUBLE AS mean_docs FROM ans" for k in (1, 2, 3, 5, 8)]
+
+
+@register("answers_by_keywords", " UNION ALL ".join(f"SELECT * FROM ({x})" for x in _PER_K))
+def _(spark, sf_dir):
+    return experiments.answers_by_length(corpus(spark, sf_dir)).withColumn("mean_docs", F.round("mean_docs", 6))
+
+
+@register("merge_levels", _with(*_BASE) + """SELECT query_id, 'disk' AS level, count(DISTINCT doc_id % 32)::BIGINT AS parts, count(*)::BIGINT AS docs FROM ans GROUP BY query_id
+ UNION ALL SELECT query_id, 'host', count(DISTINCT doc_id % 32 // 8)::BIGINT, count(*)::BIGINT FROM ans GROUP BY query_id UNION ALL SELECT query_id, 'system', 1::BIGINT, count(*)::BIGINT FROM ans GROUP BY query_id""")
+def _(spark, sf_dir):
+    c = corpus(spark, sf_dir)
+    return merge_levels(search.conjunction(c.lists, asked(c)))
+
+
+@register("open_replay_response", _with(_TOK, _VOC, _LIST, _layout_sql(Layout.PER_HOST), _STATS) + f""", a AS (SELECT event_id AS query_id, epoch_us(ts) AS arrival_us FROM events),
+q AS (SELECT DISTINCT query_id, ('0x' || substr(md5(query_id || ':' || i), 1, 8))::BIGINT % (SELECT greatest(1, floor(count(*) * {U} + 1e-9)::BIGINT) FROM voc) AS rank FROM a, range(5) y(i)),
+rd AS (SELECT query_id, rank, s.shard * 8 + rank % 8 AS disk, coalesce(blocks, 0) * 512.0 AS bytes FROM q CROSS JOIN (SELECT range AS shard FROM range(4)) s LEFT JOIN (SELECT shard, rank, blocks FROM st) USING (shard, rank)),
+j AS (SELECT query_id, rank, disk, arrival_us AS a, round((6.0 + ceil(bytes / 32768) * 4.0 + greatest(0, bytes * 8 / 10400 - bytes * 8 / 24000) + bytes * 8 / 24000) * 1000)::BIGINT AS s FROM rd JOIN a USING (query_id)),
+c AS (SELECT *, sum(s) OVER (PARTITION BY disk ORDER BY a, query_id, rank ROWS UNBOUNDED PRECEDING) AS c FROM j),
+f AS (SELECT query_id, a, c + max(a - (c - s)) OVER (PARTITION BY disk ORDER BY a, query_id, rank ROWS UNBOUNDED PRECEDING) AS finish FROM c)
+SELECT query_id, max(finish - a)::BIGINT AS response_us FROM f GROUP BY query_id""")
+def _(spark, sf_dir):
+    e = tables.table(spark, sf_dir, "events").select(F.col("event_id").alias("query_id"), F.unix_micros(F.col("ts").cast("timestamp")).alias("arrival_us"))
+    return experiments.open_replay(corpus(spark, sf_dir), e)
+
+
+@register("recommended_striped_reads")
+def _(spark, sf_dir):
+    c = corpus(spark, sf_dir)
+    best = recommended(c, stripe_frac=0.1)
+    reads = costs.fetches(asked(c), best.stats(), best.layout, best.topo, best.cost, c.query_words(U))
+    return costs.parallelism(reads)
+
+
+@register("text_queries", _with(_TOK, _VOC, _LIST) + """, w AS (SELECT word, doc_id FROM lst JOIN voc USING (rank))
+SELECT 0::BIGINT AS query_id, doc_id FROM w WHERE word = 'the' AND doc_id IN (SELECT doc_id FROM w WHERE word = 'of') UNION ALL
+SELECT 1::BIGINT, doc_id FROM (SELECT doc_id FROM w WHERE word = 'der' UNION SELECT doc_id FROM w WHERE word = 'los') UNION ALL
+SELECT 2::BIGINT, doc_id FROM w WHERE word = 'the' AND doc_id NOT IN (SELECT doc_id FROM w WHERE word = 'and')""")
+def _(spark, sf_dir):
+    return Index(corpus(spark, sf_dir)).search(["the AND of", "der OR los", "the AND NOT and"]).answers
+
+
 # Other corpora
 
 _BASKET = """p AS (SELECT l_orderkey AS doc_id, l_partkey FROM lineitem), n AS (SELECT count(*) AS n FROM part),
