@@ -38,7 +38,7 @@ def test_registered(spark, con, name):
 
 def test_facade(spark):
     index = engine.open(spark, DATA, layout=Layout.GLOBAL)
-    words = [r["word"] for r in index.corpus.vocab.where("rank in (0, 40, 400)").orderBy("rank").collect()]
+    words = ["the", "of", index.corpus.vocab.where("rank = 400").first()["word"]]
     a = {r["doc_id"] for r in index.search(f"{words[0]} AND {words[1]}").answers.collect()}
     b = {r["doc_id"] for r in engine.Index(index.corpus, Layout.PER_DISK).search(" ".join(words[:2])).answers.collect()}
     assert a == b and a
