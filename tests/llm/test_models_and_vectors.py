@@ -180,7 +180,7 @@ def test_language_model_shares_sum_to_one():
             c = out - len(counts)
             code, inside = s.head + c, math.log10(1 / (sums[c].sum() + 1))
         else:
-            code = k.codes([w])[0][0]
+            code = int(k.known.out[k.known.places([w])[0]])
             inside = 0 if code < s.head else math.log10((counts[w] + 1) / (sums[code - s.head].sum() + 1))
         ctx = tuple(np.array([x]) for x in (3, 5, 9))
         shares[out] = 10 ** (k.batch(np.array([code]), ctx, False)[0] + inside)
