@@ -51,7 +51,7 @@ def mix(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5,
     """
     rows = docs.select(F.col(id_col).alias("__id"), F.col(source_col).alias("__source"), _size(text_col).alias("__size"), random_key(id_col, seed).alias("__key"))
     taken = _assign(save(rows, "sizes"), weights, share, most, per_range)
-    return taken.select(F.col("__id").alias("doc_id"), F.col("__size").alias("size"), "source_size", "target", "taken")
+    return taken.select(*[F.col(f"__{a}").alias(b) for a, b in (("id", "doc_id"), ("size", "size"), ("source_size", "source_size"), ("target", "target"), ("taken", "taken"))])
 
 
 def mixed(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5, most: float = 2.0, seed: int = 0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", per_range: int = 50_000) -> DataFrame:
@@ -61,9 +61,9 @@ def mixed(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.
     spaces); rows of which nothing is taken, such as empty texts, are left out.
     """
     rows = docs.withColumns({"__id": F.col(id_col), "__source": F.col(source_col), "__size": _size(text_col), "__key": random_key(id_col, seed)})
-    taken = _assign(rows, weights, share, most, per_range).where("taken > 0")
-    epochs = taken.withColumn("__epoch", F.explode(F.sequence(F.lit(1).cast("long"), F.ceil(F.col("taken") / F.col("__size")))))
-    rest = F.col("taken") - (F.col("__epoch") - 1) * F.col("__size")
+    taken = _assign(rows, weights, share, most, per_range).where("__taken > 0")
+    epochs = taken.withColumn("__epoch", F.explode(F.sequence(F.lit(1).cast("long"), F.ceil(F.col("__taken") / F.col("__size")))))
+    rest = F.col("__taken") - (F.col("__epoch") - 1) * F.col("__size")
     head = F.array_join(F.slice(F.regexp_extract_all(F.col(text_col), F.lit(WORD), F.lit(0)), F.lit(1), rest.cast("int")), " ")
     text = F.when(rest < F.col("__size"), head).otherwise(F.col(text_col))
     return epochs.withColumn(text_col, text).select(*docs.columns)
@@ -74,22 +74,22 @@ def _size(text_col: str):
 
 
 def _assign(rows: DataFrame, weights, share, most, per_range) -> DataFrame:
-    """``rows`` (with id, source, size and key) plus source_size, target and taken."""
+    """``rows`` (with id, source, size and key) plus source size, target and words taken; all names start with two underscores."""
     ranges = max(1, -(-rows.count() // per_range))
     rows = rows.withColumn("__range", F.expr(f"cast(conv(substr(__key, 1, 8), 16, 10) as long) * {ranges}L div 4294967296L"))
     sums = save(rows.groupBy("__source", "__range").agg(F.sum("__size").alias("words")), "ranges")
     want = targets(sums.groupBy(F.col("__source").alias("source")).agg(F.sum("words").alias("source_size")), weights, share, most)
     w = Window.partitionBy("__source").orderBy("__range").rowsBetween(Window.unboundedPreceding, -1)
-    sums = sums.select(F.col("__source").alias("p_source"), F.col("__range").alias("p_range"), F.coalesce(F.sum("words").over(w), F.lit(0)).alias("ahead"))
-    plan = sums.join(want, F.col("p_source").eqNullSafe(F.col("source"))).drop("source")
+    sums = sums.select(F.col("__source").alias("__p_source"), F.col("__range").alias("__p_range"), F.coalesce(F.sum("words").over(w), F.lit(0)).alias("__ahead"))
+    plan = sums.join(want, F.col("__p_source").eqNullSafe(F.col("source"))).select("__p_source", "__p_range", "__ahead", F.col("source_size").alias("__source_size"), F.col("target").alias("__target"))
     local = Window.partitionBy("__source", "__range").orderBy("__key", "__id", "__size").rowsBetween(Window.unboundedPreceding, -1)
     rows = rows.withColumn("__within", F.coalesce(F.sum("__size").over(local), F.lit(0)))
-    both = rows.join(plan, F.col("__source").eqNullSafe(F.col("p_source")) & (F.col("__range") == F.col("p_range")))
-    budget = F.floor("target")
-    epochs = F.when(F.col("source_size") > 0, F.floor(budget / F.col("source_size"))).otherwise(0)
-    rest = budget - epochs * F.col("source_size")
-    cut = F.least(F.greatest(rest - F.col("ahead") - F.col("__within"), F.lit(0)), F.col("__size"))
-    return both.withColumn("taken", (epochs * F.col("__size") + cut).cast("long"))
+    both = rows.join(plan, F.col("__source").eqNullSafe(F.col("__p_source")) & (F.col("__range") == F.col("__p_range")))
+    budget = F.floor("__target")
+    epochs = F.when(F.col("__source_size") > 0, F.floor(budget / F.col("__source_size"))).otherwise(0)
+    rest = budget - epochs * F.col("__source_size")
+    cut = F.least(F.greatest(rest - F.col("__ahead") - F.col("__within"), F.lit(0)), F.col("__size"))
+    return both.withColumn("__taken", (epochs * F.col("__size") + cut).cast("long"))
 
 
 ORACLE = """

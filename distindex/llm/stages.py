@@ -32,9 +32,9 @@ def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group stays: the one whose id names the group."""
     found = save(simhash.near_duplicates(docs), "near")
-    keep = found.where(F.col("id").eqNullSafe(F.col("component"))).select("id", "fp")
+    keep = found.where(F.col("id").eqNullSafe(F.col("component"))).select(F.col("id").alias("__id"), F.col("fp").alias("__kept"))
     if not found.groupBy("id").count().where("count > 1").limit(1).count():
-        return docs.join(keep.select("id"), F.col("doc_id").eqNullSafe(F.col("id")), "left_semi")
+        return docs.join(keep.select("__id"), F.col("doc_id").eqNullSafe(F.col("__id")), "left_semi")
     # ids that stand for several rows: decide by id and fingerprint, and keep one row of each
     schema = docs.select("*", F.lit(0).cast("long").alias("__fp")).schema
     at = docs.columns.index("text")
@@ -46,7 +46,7 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(signed, pa.int64())], names=schema.names)
 
     wide = docs.mapInArrow(kernel, schema)
-    same = F.col("doc_id").eqNullSafe(F.col("id")) & (F.col("__fp") == F.col("fp"))
+    same = F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__fp") == F.col("__kept"))
     return wide.join(keep.distinct(), same, "left_semi").dropDuplicates(["doc_id"]).drop("__fp")
 
 

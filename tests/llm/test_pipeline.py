@@ -95,3 +95,14 @@ def test_whole_run(spark, docs):
     for name, stage in corpus_pipeline.STAGES:
         assert stage(spark, empty, DATA).count() == 0, name
     assert docs.select(F.max("doc_id")).first()[0] == 199
+
+
+def test_clashing_columns_pass_through(spark, docs):
+    names = "id fp component target taken source_size ahead words key size t w toxic_score score row rank node label".split()
+    wide = docs.select("*", *[F.lit(n).alias(n) for n in names])
+    wide = wide.union(wide.where("doc_id in (3, 4)"))
+    for name, stage in corpus_pipeline.STAGES:
+        rows = stage(spark, wide, DATA)
+        if name != "packing":
+            assert rows.columns == wide.columns and rows.where(" or ".join(f"{n} <> '{n}'" for n in names)).count() == 0, name
+        assert rows.count() > 100
