@@ -23,6 +23,9 @@ _BASES = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F))
 _INVERSES = tuple(np.uint64(pow(int(b), -1, 1 << 64)) for b in _BASES)
 
 
+_LAST_ID = (1 << 63) - 1  # stands for a null id, larger than all others
+
+
 class _Words(dict):
     """64-bit hashes of words, kept for the words met first."""
 
@@ -156,7 +159,8 @@ def _cut(width):
 
 
 def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 50, with_text: bool = False) -> DataFrame:
-    """Per row ``doc_id, n_words, n_removed, kept_sha256`` (and ``kept_text`` on request).
+    """Per row ``doc_id, n_words, n_removed, kept_sha256`` (and ``cut_text``, null where
+    nothing goes, on request).
 
     A word goes if a window of ``width`` words that covers it also starts in a document
     with a smaller id. Windows are judged on the input. Null texts have no words; texts
@@ -167,9 +171,29 @@ def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     the others lose every word. Texts are shuffled once, and again only those that hold
     a repeated half window.
     """
+    seen, first, texts, found = _candidates(docs, id_col, text_col, width)
+    low = found.groupBy("h1", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h1", "h2", "lo")
+    hits = found.join(low, ["h1", "h2"]).where("doc_id > lo").groupBy("doc_id", "k1").agg(F.collect_list("at").alias("at"))
+    cut = texts.select("doc_id", "k1", "t").join(hits, ["doc_id", "k1"]).select("doc_id", "k1", "at", "t").mapInArrow(_cut(width), "doc_id long, k1 long, gone long, sha string, kept string")
+    cut = save(cut if with_text else cut.drop("kept"), "cut")
+    forget(found, texts)
+    out = seen.drop("picks").join(first, ["k1", "k2"], "left").join(cut, ["doc_id", "k1"], "left")
+    copy = F.coalesce(F.col("least") < F.col("doc_id"), F.lit(False))
+    cols = [
+        F.nullif("doc_id", F.lit(_LAST_ID)).alias("doc_id"),
+        "n_words",
+        F.when(copy, F.col("n_words")).otherwise(F.coalesce("gone", F.lit(0))).alias("n_removed"),
+        F.when(copy, F.lit(hashlib.sha256(b"").hexdigest())).otherwise(F.coalesce("sha", "kept_sha256")).alias("kept_sha256"),
+    ]
+    if with_text:
+        cols.append(F.when(copy, "").otherwise(F.col("kept")).alias("cut_text"))
+    return out.select(*cols)
+
+
+def _candidates(docs: DataFrame, id_col: str, text_col: str, width: int):
+    """The survey, the least id by class, the texts that hold a repeated half window, and their full windows."""
     small_batches(docs.sparkSession)
-    last = F.lit((1 << 63) - 1)
-    src = docs.select(F.coalesce(F.col(id_col).cast("long"), last).alias("doc_id"), text_bytes(text_col).alias("t"))
+    src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(_LAST_ID)).alias("doc_id"), text_bytes(text_col).alias("t"))
     seen = save(src.mapInArrow(_survey(width), "doc_id long, n_words long, k1 long, k2 long, kept_sha256 string, picks array<long>"), "survey")
     first = save(seen.where(F.col("n_words") >= width).groupBy("k1", "k2").agg(F.min("doc_id").alias("least")), "first")
     heads = seen.join(first.select("k1", "k2", F.col("least").alias("doc_id")), ["k1", "k2", "doc_id"], "left_semi")
@@ -186,22 +210,35 @@ def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     texts = save(texts, "texts")
     found = texts.select("doc_id", "k1", "alive", "t").mapInArrow(_extend(width), "h1 long, h2 long, doc_id long, k1 long, at long")
     found = save(found, "windows")
-    low = found.groupBy("h1", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h1", "h2", "lo")
-    hits = found.join(low, ["h1", "h2"]).where("doc_id > lo").groupBy("doc_id", "k1").agg(F.collect_list("at").alias("at"))
-    cut = texts.select("doc_id", "k1", "t").join(hits, ["doc_id", "k1"]).select("doc_id", "k1", "at", "t").mapInArrow(_cut(width), "doc_id long, k1 long, gone long, sha string, kept string")
-    cut = save(cut if with_text else cut.drop("kept"), "cut")
-    forget(found, texts, alive)
-    out = seen.drop("picks").join(first, ["k1", "k2"], "left").join(cut, ["doc_id", "k1"], "left")
-    copy = F.coalesce(F.col("least") < F.col("doc_id"), F.lit(False))
-    cols = [
-        F.nullif("doc_id", last).alias("doc_id"),
-        "n_words",
-        F.when(copy, F.col("n_words")).otherwise(F.coalesce("gone", F.lit(0))).alias("n_removed"),
-        F.when(copy, F.lit(hashlib.sha256(b"").hexdigest())).otherwise(F.coalesce("sha", "kept_sha256")).alias("kept_sha256"),
-    ]
-    if with_text:
-        cols.append(F.when(copy, "").otherwise(F.col("kept")).alias("cut_text"))
-    return out.select(*cols)
+    forget(alive)
+    return seen, first, texts, found
+
+
+def longest_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 50) -> DataFrame:
+    """``doc_id, longest``: the largest of width, 2 width, 4 width .. at which a window of the row is also in another document; 0 if none.
+
+    A window of twice the length repeats only if both halves do, so each level joins the
+    survivors of the last with themselves; it ends when no window survives.
+    """
+    seen, first, texts, found = _candidates(docs, id_col, text_col, width)
+    repeated = lambda rows: rows.join(rows.groupBy("h1", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h1", "h2"), ["h1", "h2"], "left_semi")
+    level, now, best = width, save(repeated(found), "level"), None
+    while now.limit(1).count():
+        here = now.select("doc_id", "k1").distinct().withColumn("longest", F.lit(level).cast("long"))
+        best = here if best is None else best.unionByName(here)
+        right = now.select("doc_id", "k1", (F.col("at") - level).alias("at"), F.col("h1").alias("r1"), F.col("h2").alias("r2"))
+        pairs = now.join(right, ["doc_id", "k1", "at"])
+        now = save(repeated(pairs.select(F.xxhash64("h1", "r1").alias("h1"), F.xxhash64("r2", "h2").alias("h2"), "doc_id", "k1", "at")), "level")
+        level *= 2
+    forget(found, texts)
+    # a class of equal texts repeats as a whole
+    many = seen.groupBy("k1", "k2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("k1", "k2", F.lit(True).alias("many"))
+    out = seen.join(many, ["k1", "k2"], "left")
+    whole = F.when(F.col("many") & (F.col("n_words") >= width), (F.pow(F.lit(2.0), F.floor(F.log2(F.col("n_words") / width))) * width).cast("long")).otherwise(0)
+    if best is None:
+        return out.select(F.nullif("doc_id", F.lit(_LAST_ID)).alias("doc_id"), whole.alias("longest"))
+    top = best.groupBy("doc_id", "k1").agg(F.max("longest").alias("longest"))
+    return out.join(top, ["doc_id", "k1"], "left").select(F.nullif("doc_id", F.lit(_LAST_ID)).alias("doc_id"), F.greatest(whole, F.coalesce("longest", F.lit(0))).alias("longest"))
 
 
 def _keyed(batches):

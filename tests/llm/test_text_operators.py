@@ -68,6 +68,22 @@ def test_substring(docs, rows, none):
     assert substring.repeated_windows(none).count() == 0
 
 
+def test_longest_repeats(docs, rows, none):
+    words = [(d, SPACE.findall(t)) for d, t, _ in rows]
+    want = {}
+    for level in (10 << k for k in range(12)):
+        where = defaultdict(set)
+        for i, (d, w) in enumerate(words):
+            for at in range(len(w) - level + 1):
+                where[tuple(w[at : at + level])].add(d)
+        for i, (d, w) in enumerate(words):
+            if any(len(where[tuple(w[at : at + level])]) > 1 for at in range(len(w) - level + 1)):
+                want[i] = level
+    got = Counter(tuple(r) for r in substring.longest_repeats(docs, width=10).collect())
+    assert got == Counter((d, want.get(i, 0)) for i, (d, _) in enumerate(words))
+    assert substring.longest_repeats(none).count() == 0
+
+
 def test_packing(docs, rows, none):
     from distindex import _tokenizer_assets
     from tokenizers import Tokenizer
