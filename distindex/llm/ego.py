@@ -173,7 +173,7 @@ def _forest(us, vs):
     return nodes[np.flatnonzero(low != np.arange(len(nodes)))], nodes[low[low != np.arange(len(nodes))]]
 
 
-def near_vectors(vectors: DataFrame, cosine: float = 0.93, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label", dims: int = 6, block: int = 512, leaf: int = 64) -> DataFrame:
+def near_vectors(vectors: DataFrame, cosine: float = 0.93, id_col: str = "vec_id", vec_col: str = "embedding", label_col: str = "label", dims: int = 6, block: int = 2048, leaf: int = 64) -> DataFrame:
     """Per row ``vec_id, n_links, component_id, kept`` of links with cosine at or above the bound inside a label.
 
     Vectors that are null, empty, zero or hold null or non-finite parts, and rows whose label or
@@ -204,9 +204,9 @@ def near_vectors(vectors: DataFrame, cosine: float = 0.93, id_col: str = "vec_id
 
     n = classes.count()
     laid = classes.mapInArrow(grid, "label long, vec array<double>, node long, copies long, dim long, proj array<double>, cell array<long>")
-    parts = tasks_for(spark, max(1, n), 64 * block)
+    parts = max(1, -(-n // (16 * block)))
     order = ["label", "dim", "cell", "node"]
-    laid = laid.repartitionByRange(min(parts, max(1, -(-n // block))), *order).sortWithinPartitions(*order)
+    laid = laid.repartitionByRange(parts, *order).sortWithinPartitions(*order)
     blocks = laid.select("label", "dim", "node", "copies", "vec", "proj").mapInArrow(_block_kernel(block, dims), "label long, dim long, lo array<double>, hi array<double>, nodes array<long>, copies array<long>, matrix binary")
     blocks = blocks.withColumn("part", F.spark_partition_id()).withColumn("block", F.monotonically_increasing_id())
     blocks = save(blocks, "blocks")
@@ -214,7 +214,7 @@ def near_vectors(vectors: DataFrame, cosine: float = 0.93, id_col: str = "vec_id
     side = lambda s: blocks.select(F.col("block").alias(f"block_{s}"), *[F.col(c).alias(f"{c}_{s}") for c in ("nodes", "copies", "matrix")])
     both = pairs.join(side("a"), "block_a").join(side("b"), "block_b").withColumn("same", F.col("block_a") == F.col("block_b")).drop("block_a", "block_b")
     count = pairs.count()
-    both = both.repartition(max(1, min(-(-count // 64), max(count // 8, 1))))
+    both = both.repartition(tasks_for(spark, max(1, count), 16))
     found = save(both.mapInArrow(_join_blocks(axes, cosine, leaf), "edge boolean, a long, b long"), "found")
     forget(pairs, blocks)
     links = found.where("not edge").groupBy(F.col("a").alias("node")).agg(F.sum("b").alias("others"))
