@@ -14,6 +14,7 @@ from .operators import accuracy
 from .operators import cost as costs
 from .operators import index as ix
 from .operators import search
+from .operators import temporal
 from .operators.index import Corpus
 from .params import CorpusParams, CostParams, Exec, Layout, Topology
 from .plans import experiments, router
@@ -633,6 +634,59 @@ def _(spark, sf_dir):
     return ingest.arrivals(e, "session").select("user_id", F.col("begin").cast("timestamp_ntz").alias("begin"), "n")
 
 
+@register("tokens_cube", _with(_TOK) + "SELECT lang, source, count(*)::BIGINT AS tokens, grouping(lang) * 2 + grouping(source) AS level FROM tok JOIN documents USING (doc_id) GROUP BY CUBE (lang, source)")
+def _(spark, sf_dir):
+    d = _docs(spark, sf_dir).select("lang", "source", F.size(words("text")).alias("n"))
+    return d.cube("lang", "source").agg(F.sum("n").alias("tokens"), (F.grouping("lang") * 2 + F.grouping("source")).cast("long").alias("level"))
+
+
+@register("index_version_asof", """WITH v AS (SELECT event_type, epoch_us(ts) AS at, max(event_id) AS version FROM events WHERE event_id % 10 = 0 GROUP BY ALL), e AS (SELECT event_id, event_type, epoch_us(ts) AS at FROM events)
+SELECT e.event_id, e.event_type, e.at, v.version FROM e ASOF LEFT JOIN v ON e.event_type = v.event_type AND e.at >= v.at""")
+def _(spark, sf_dir):
+    e = tables.table(spark, sf_dir, "events").select("event_id", "event_type", F.unix_micros(F.col("ts").cast("timestamp")).alias("at"))
+    v = e.where("event_id % 10 = 0").groupBy("event_type", "at").agg(F.max("event_id").alias("version"))
+    return temporal.asof(e, v, "at", "event_type", "version")
+
+
+@register("open_replay_percentiles", "SELECT round(quantile_cont(response_us, 0.5), 3) AS p50, round(quantile_cont(response_us, 0.9), 3) AS p90, round(quantile_cont(response_us, 0.99), 3) AS p99 FROM (" + _oracles["open_replay_response"] + ")")
+def _(spark, sf_dir):
+    r = _queries["open_replay_response"](spark, sf_dir)
+    return r.agg(*[F.round(F.percentile("response_us", F.lit(p)), 3).alias(n) for n, p in (("p50", 0.5), ("p90", 0.9), ("p99", 0.99))])
+
+
+@register("rank_curve_lineitem", "SELECT 1 AS degree, round(regr_intercept(y, x), 6) AS c0, round(regr_slope(y, x), 6) AS c1, count(*)::BIGINT AS n FROM (SELECT ln(cf) AS y, ln(row_number() OVER (ORDER BY cf DESC, p)) AS x FROM (SELECT l_partkey AS p, count(*) AS cf FROM lineitem GROUP BY 1))")
+def _(spark, sf_dir):
+    counts = tables.table(spark, sf_dir, "lineitem").groupBy(F.col("l_partkey").alias("p")).agg(F.count("*").alias("cf"))
+    v = ix.ranked(counts, [F.desc("cf"), F.asc("p")])
+    return model.fit_rank_curve(v, 1).select("degree", F.round("c0", 6).alias("c0"), F.round("c1", 6).alias("c1"), "n")
+
+
+@register("bus_wait_open", """WITH j AS (SELECT event_id AS query_id, event_id % 16 AS bus, epoch_us(ts) AS arrival_us, (event_id * 7919 % 200000)::DOUBLE AS bytes FROM events),
+t AS (SELECT *, arrival_us + round((6.0 + ceil(bytes / 32768) * 4.0 + greatest(0, bytes * 8 / 10400 - bytes * 8 / 24000)) * 1000)::BIGINT AS ask, round(bytes * 8 / 24000 * 1000)::BIGINT AS use FROM j),
+c AS (SELECT *, sum(use) OVER (PARTITION BY bus ORDER BY ask, query_id ROWS UNBOUNDED PRECEDING) AS c FROM t)
+SELECT query_id, (c + max(ask - (c - use)) OVER (PARTITION BY bus ORDER BY ask, query_id ROWS UNBOUNDED PRECEDING) - use)::BIGINT AS granted_us FROM c""")
+def _(spark, sf_dir):
+    e = tables.table(spark, sf_dir, "events").select(F.col("event_id").alias("query_id"), F.lit(0).alias("rank"), F.lit(0).alias("disk"), (F.col("event_id") % 16).alias("bus"), F.unix_micros(F.col("ts").cast("timestamp")).alias("arrival_us"), (F.col("event_id") * 7919 % 200000).cast("double").alias("bytes"))
+    return costs.bus_wait(costs.fetch_times(e, COST)).select("query_id", "granted_us")
+
+
+@register("utilization_by_device", """WITH b AS (SELECT event_type AS device, user_id % 5 AS device_id, sum(value) AS v FROM events GROUP BY ALL)
+SELECT device, round(100 * (sum(v) / 5) / 1000000, 6) AS util_pct, round(100 * sqrt(greatest(0, sum(v * v) / 5 - (sum(v) / 5) * (sum(v) / 5))) / 1000000, 6) AS spread FROM b GROUP BY device""")
+def _(spark, sf_dir):
+    e = tables.table(spark, sf_dir, "events")
+    kinds = {r[0]: 5 for r in e.select("event_type").distinct().collect()}
+    b = e.groupBy(F.col("event_type").alias("device"), (F.col("user_id") % 5).alias("device_id")).agg(F.sum("value").alias("busy_ms"))
+    return costs.utilization(b, 1_000_000, kinds).select("device", F.round("util_pct", 6).alias("util_pct"), F.round("spread", 6).alias("spread"))
+
+
+@register("vocab_growth", _with(_TOK) + "SELECT lang, count(DISTINCT word)::BIGINT AS words, count(*)::BIGINT AS tokens, count(DISTINCT doc_id)::BIGINT AS docs FROM tok JOIN documents USING (doc_id) WHERE pos < 100 GROUP BY lang")
+def _(spark, sf_dir):
+    t = tokenize(_docs(spark, sf_dir)).where("pos < 100").join(_docs(spark, sf_dir).select("doc_id", "lang"), "doc_id")
+    per = t.groupBy("lang", "word").agg(F.count("*").alias("n"))
+    docs = t.select("lang", "doc_id").distinct().groupBy("lang").agg(F.count("*").alias("docs"))
+    return per.groupBy("lang").agg(F.count("*").alias("words"), F.sum("n").alias("tokens")).join(docs, "lang")
+
+
 # Simulations and synthetic corpora: rows only
 
 
