@@ -16,8 +16,8 @@ from .operators import index as ix
 from .operators import search
 from .operators import temporal
 from .operators.index import Corpus
-from .params import CorpusParams, CostParams, Exec, Layout, Topology
-from .plans import experiments, router
+from .params import CostParams, Exec, Layout, Topology
+from .plans import experiments
 from .plans import layout as place
 from .plans import query as lang
 from .sources import generate, tables
