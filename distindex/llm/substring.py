@@ -172,11 +172,11 @@ def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
     a repeated half window.
     """
     seen, first, texts, found = _candidates(docs, id_col, text_col, width)
-    low = found.groupBy("h1", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h1", "h2", "lo")
+    low = save(found.groupBy("h1", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h1", "h2", "lo"), "low")
     hits = found.join(low, ["h1", "h2"]).where("doc_id > lo").groupBy("doc_id", "k1").agg(F.collect_list("at").alias("at"))
     cut = texts.select("doc_id", "k1", "t").join(hits, ["doc_id", "k1"]).select("doc_id", "k1", "at", "t").mapInArrow(_cut(width), "doc_id long, k1 long, gone long, sha string, kept string")
     cut = save(cut if with_text else cut.drop("kept"), "cut")
-    forget(found, texts)
+    forget(found, texts, low)
     out = seen.drop("picks").join(first, ["k1", "k2"], "left").join(cut, ["doc_id", "k1"], "left")
     copy = F.coalesce(F.col("least") < F.col("doc_id"), F.lit(False))
     cols = [
@@ -199,9 +199,10 @@ def _candidates(docs: DataFrame, id_col: str, text_col: str, width: int):
     heads = seen.join(first.select("k1", "k2", F.col("least").alias("doc_id")), ["k1", "k2", "doc_id"], "left_semi")
     picks = heads.dropDuplicates(["k1", "k2", "doc_id"]).select("doc_id", "k1", F.posexplode("picks").alias("nr", "h"))
     picks = save(picks, "picks")
-    again = picks.groupBy("h").agg(F.min(F.struct("doc_id", "k1")).alias("lo"), F.max(F.struct("doc_id", "k1")).alias("hi")).where("lo <> hi").select("h")
+    # written apart: a join of two plain exchanges is one whose hot keys Spark splits
+    again = save(picks.groupBy("h").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h"), "again")
     alive = save(picks.join(again, "h", "left_semi").groupBy("doc_id", "k1").agg(F.collect_list("nr").alias("alive")), "alive")
-    forget(picks)
+    forget(picks, again)
     if _repeated_ids(seen):  # the class key tells rows of one id apart where the text is read again
         keyed = src.mapInArrow(_keyed, "doc_id long, k1 long, t binary")
         texts = keyed.join(alive, ["doc_id", "k1"]).select("doc_id", "k1", "alive", "t").dropDuplicates(["doc_id", "k1"])
