@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import _written, shared_dir, small_batches
+from .common import _written, save, shared_dir, small_batches
 
 _CLOSE = gzip.compress(b"\r\n\r\n", 9, mtime=0)
 
@@ -63,7 +63,7 @@ def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col
     date = date or datetime.now(timezone.utc).strftime("%Y-%m-%dT%H:%M:%SZ")
     payload = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), payload.alias("payload"), F.sha1(payload).alias("payload_digest"))
-    best = originals(headers(pages, id_col, text_col), least_bytes)
+    best = save(originals(headers(pages, id_col, text_col), least_bytes), "originals")
     rows = rows.join(best, "payload_digest", "left")
     revisit = F.col("original").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("original"))
     rows = rows.select("page_id", "url", "payload_digest", F.when(revisit, F.col("original")).alias("refers_to"), F.when(~revisit, F.col("payload")).alias("payload"))
@@ -135,7 +135,8 @@ def read_archives(spark: SparkSession, path: str) -> DataFrame:
 
 def resolve(records: DataFrame) -> DataFrame:
     """Revisit records joined to the responses they refer to, which give the payload's size."""
-    whole = records.where("record_type = 'response'").groupBy(F.col("page_id").alias("refers_to")).agg(F.max("payload_bytes").alias("size"))
+    records = save(records, "records")
+    whole = save(records.where("record_type = 'response'").groupBy(F.col("page_id").alias("refers_to")).agg(F.max("payload_bytes").alias("size")), "sizes")
     return records.join(whole, "refers_to", "left").select("page_id", F.coalesce("payload_bytes", "size").alias("payload_bytes"), "payload_digest", "record_type", "refers_to")
 
 
