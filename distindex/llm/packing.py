@@ -8,7 +8,6 @@ that fills its window closest to capacity, and the pattern is used as often as t
 
 from __future__ import annotations
 
-import re
 import zlib
 
 import numpy as np
@@ -19,77 +18,49 @@ from pyspark.sql import functions as F
 from .common import save, small_batches
 
 _WORKER: dict = {}
-# white space other than a space or a line feed
-_SPACE = re.compile("[\t\x0b\x0c\r\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
-
-
-def _runs(t: str) -> bool:
-    """White space next to white space or at either end."""
-    return t[:1] in (" ", "\n") or t[-1:] in (" ", "\n") or any(x in t for x in ("  ", " \n", "\n ", "\n\n"))
+# white space on which regular-expression engines may differ
+_SPACES = tuple(chr(c) for c in (0x1C, 0x1D, 0x1E, 0x1F, 0x85, 0xA0))
 
 
 class _Encoder:
-    """Ids of whole texts, with the ids of words met before kept.
+    """Ids of whole texts by the tokenizer file.
 
-    The vocabulary's word split starts a new token at each single space or line feed
-    between other characters, so text can be cut there and the parts encoded alone.
-    Texts with longer runs of white space, or other kinds of it, are encoded whole.
+    Its vocabulary also comes as ranks. Byte-pair merging by rank gives the same ids several
+    times faster, and is used for texts of Latin-1 characters, on whose classes the two
+    libraries agree; all other texts go through the tokenizer itself.
     """
 
-    ROOM = 500_000
-
     def __init__(self, name: str):
+        import base64
+
         from distindex import _tokenizer_assets
+        import tiktoken
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(_tokenizer_assets.path(name))
         self.tokenizer.encode_special_tokens = True
-        self.kept: dict[str, bytes] = {}
-        self.newline = self._whole("\n")
-
-    def _whole(self, text: str) -> bytes:
+        try:
+            lines = open(_tokenizer_assets.path(name.replace(".json", ".tiktoken")), "rb").read().splitlines()
+        except FileNotFoundError:
+            self.ranks = None
+            return
+        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, lines)}
+        self.ranks = tiktoken.Encoding("ranks", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+
+    def _plain(self, t: str) -> bool:
+        if t.isascii():
+            return not any(map(t.__contains__, _SPACES[:4]))
+        try:
+            t.encode("latin-1")
+        except UnicodeEncodeError:
+            return False
+        return not any(map(t.__contains__, _SPACES))
+
+    def encode(self, text: str) -> bytes:
+        if self.ranks is not None and self._plain(text):
+            return self.ranks.encode_to_numpy(text, disallowed_special=()).astype("<u4").tobytes()
         return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
 
-    def _learn(self, keys: list[str]) -> dict[str, bytes]:
-        """Ids of new keys: words after a line feed or at a text's begin are known by that first character.
-
-        Words go through the tokenizer joined by line feeds, which it never merges with them.
-        """
-        mark = int.from_bytes(self.newline, "little")
-        step, out = 4096, {}
-        texts = [k[1:] if k[:1] in ("\n", "\t") else " " + k for k in keys]
-        lots = ["\n".join(texts[i : i + step]) for i in range(0, len(texts), step)]
-        for at, e in enumerate(self.tokenizer.encode_batch_fast(lots, add_special_tokens=False)):
-            ids = np.array(e.ids, "<u4")
-            ends = np.append(np.flatnonzero(ids == mark), len(ids))
-            starts = np.r_[0, ends[:-1] + 1]
-            raw = ids.tobytes()
-            for k, s, t in zip(keys[at * step : (at + 1) * step], starts.tolist(), ends.tolist()):
-                out[k] = (self.newline if k[:1] == "\n" else b"") + raw[4 * s : 4 * t]
-        return out
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        keys, ends, whole = [], [], {}
-        for i, t in enumerate(texts):
-            if _runs(t) or _SPACE.search(t):
-                whole[i] = self._whole(t)
-            elif t:
-                parts = t.replace("\n", " \n").split(" ")
-                parts[0] = parts[0] if parts[0][:1] == "\n" else "\t" + parts[0]
-                keys += parts
-            ends.append(len(keys))
-        found = list(map(self.kept.get, keys))
-        lost = [i for i, v in enumerate(found) if v is None]
-        if lost:
-            new = self._learn(sorted({keys[i] for i in lost}))
-            for i in lost:
-                found[i] = new[keys[i]]
-            room = self.ROOM - len(self.kept)
-            if room > 0:
-                self.kept.update(new if room >= len(new) else list(new.items())[:room])
-        starts = [0, *ends[:-1]]
-        return [whole[i] if i in whole else b"".join(found[a:b]) for i, (a, b) in enumerate(zip(starts, ends))]
-
 
 def _encoder(name: str) -> _Encoder:
     if name not in _WORKER:
@@ -97,37 +68,25 @@ def _encoder(name: str) -> _Encoder:
     return _WORKER[name]
 
 
-def _grouped(batch, most: int = 2_000_000):
-    """Slices of a batch with so many bytes of text or one row."""
-    at, size = 0, 0
-    for i in range(batch.num_rows):
-        size += len(batch.column(1)[i].as_buffer() or b"") if batch.column(1)[i].is_valid else 0
-        if size >= most:
-            yield batch.slice(at, i + 1 - at)
-            at, size = i + 1, 0
-    if at < batch.num_rows:
-        yield batch.slice(at)
-
-
 def pieces(docs: DataFrame, capacity: int = 1024, tokenizer: str = "byte_bpe_50k.json", end_id: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """``doc_id, start, length, ids_crc32, doc_tokens``: each row's tokens cut at multiples of ``capacity``."""
     end = np.array([end_id], "<u4").tobytes()
     names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens"]
 
     def kernel(batches):
-        for whole in batches:
-            for b in _grouped(whole):
-                ids, start, length, crc, total = [], [], [], [], []
-                for key, raw in zip(b.column(0).to_pylist(), _encoder(tokenizer).encode(b.column(1).to_pylist())):
-                    raw += end
-                    n = len(raw) // 4
-                    for s in range(0, n, capacity):
-                        ids.append(key)
-                        start.append(s)
-                        length.append(min(capacity, n - s))
-                        crc.append(zlib.crc32(raw[4 * s : 4 * (s + capacity)]))
-                        total.append(n)
-                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (ids, start, length, crc, total)], names=names)
+        encode = _encoder(tokenizer).encode
+        for b in batches:
+            ids, start, length, crc, total = [], [], [], [], []
+            for key, text in zip(b.column(0).to_pylist(), b.column(1)):
+                raw = encode(text.as_py()) + end
+                n = len(raw) // 4
+                for s in range(0, n, capacity):
+                    ids.append(key)
+                    start.append(s)
+                    length.append(min(capacity, n - s))
+                    crc.append(zlib.crc32(raw[4 * s : 4 * (s + capacity)]))
+                    total.append(n)
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (ids, start, length, crc, total)], names=names)
 
     src = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("t"))
     return src.mapInArrow(kernel, ", ".join(f"{n} long" for n in names))
@@ -176,7 +135,7 @@ def plan(counts: dict[int, int], capacity: int) -> list[tuple[int, dict[int, int
     return out
 
 
-def pack(docs: DataFrame, capacity: int = 1024, tokenizer: str = "byte_bpe_50k.json", end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", per_bucket: int = 100_000) -> DataFrame:
+def pack(docs: DataFrame, capacity: int = 1024, tokenizer: str = "byte_bpe_50k.json", end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", per_bucket: int = 20_000) -> DataFrame:
     """One row per piece: ``doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset``.
 
     Pieces of full length are sequences of their own. Null texts count as empty and give the

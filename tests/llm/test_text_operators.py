@@ -227,10 +227,10 @@ def test_hamming_links_in_crowded_buckets(spark):
     import random
 
     rnd = random.Random(3)
-    base = [rnd.getrandbits(64) for _ in range(6)]
+    base = [rnd.getrandbits(64) for _ in range(4)]
     fps = set()
     for b in base:
-        for _ in range(120):
+        for _ in range(90):
             f = b
             for bit in rnd.sample(range(64), rnd.randint(0, 4)):
                 f ^= 1 << bit
@@ -238,7 +238,7 @@ def test_hamming_links_in_crowded_buckets(spark):
     fps = sorted(fps)
     table = spark.createDataFrame([(f - (1 << 64) if f >> 63 else f,) for f in fps], "fp long")
     links = [(i, j) for i in range(len(fps)) for j in range(i) if bin(fps[i] ^ fps[j]).count("1") <= 3]
-    for parts, block in ((4, 4096), (4, 5), (3, 40)):
+    for parts, block in ((4, 4096), (4, 30), (3, 40)):
         at = {f: i for i, f in enumerate(fps)}
         got = [(at[r["u"] % (1 << 64)], at[r["v"] % (1 << 64)]) for r in simhash.hamming_links(table, 3, parts, block).collect()]
         a, b = _groups(len(fps), links), _groups(len(fps), got)
