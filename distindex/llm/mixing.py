@@ -41,7 +41,7 @@ def targets(sizes: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float =
     return s.select("source", "source_size", target.alias("target"))
 
 
-def mix(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5, most: float = 2.0, seed: int = 0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", per_range: int = 50_000) -> DataFrame:
+def mix(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5, most: float = 2.0, seed: int = 0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", per_range: int = 10_000) -> DataFrame:
     """Per row ``doc_id, size, source_size, target, taken`` (words, repeats counted).
 
     Whole epochs of a source are taken as long as its target allows; the rest is cut off the
@@ -54,7 +54,7 @@ def mix(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5,
     return taken.select(*[F.col(f"__{a}").alias(b) for a, b in (("id", "doc_id"), ("size", "size"), ("source_size", "source_size"), ("target", "target"), ("taken", "taken"))])
 
 
-def mixed(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5, most: float = 2.0, seed: int = 0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", per_range: int = 50_000) -> DataFrame:
+def mixed(docs: DataFrame, weights: Sequence[int] = (3, 1, 2), share: float = 1.5, most: float = 2.0, seed: int = 0, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", per_range: int = 10_000) -> DataFrame:
     """The mixture itself: each row once per epoch that takes it, with its own columns.
 
     A row at a source's cut ends after the last word taken (its words are then joined by single

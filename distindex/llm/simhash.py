@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import forget, save, small_batches, text_bytes
+from .common import forget, save, small_batches, tasks_for, text_bytes
 from .components import components
 
 BITS = 64
@@ -272,7 +272,8 @@ def hamming_links(classes: DataFrame, radius: int = 3, parts: int | None = None,
     tasks; fingerprints never do. ``parts`` defaults to 4, and to 3 above 2^23 classes.
     """
     spark = classes.sparkSession
-    parts = parts or (4 if classes.count() <= 1 << 23 else 3)
+    n = classes.count()
+    parts = parts or (4 if n <= 1 << 23 else 3)
     groups = bit_groups(classes, parts)
 
     def tally(batches):
@@ -286,12 +287,12 @@ def hamming_links(classes: DataFrame, radius: int = 3, parts: int | None = None,
 
     tallies = [np.zeros(1 << len(g), np.int64) for g in groups]
     rows = classes.select("fp").mapInArrow(tally, "part long, value long, n long").groupBy("part", "value").agg(F.sum("n").alias("n")).toArrow()
-    part, value, n = (rows.column(k).to_numpy() for k in range(3))
+    part, value, many = (rows.column(k).to_numpy() for k in range(3))
     for i in range(parts):
-        tallies[i][value[part == i]] = n[part == i]
+        tallies[i][value[part == i]] = many[part == i]
     kernel = _probe_rows(groups, tallies, radius, block)
     dealt = classes.select("fp").mapInArrow(kernel, "cell long, fp long, probe boolean")
-    tasks = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    tasks = tasks_for(spark, max(1, n * parts), 2_000_000)
     return dealt.repartition(tasks, "cell").sortWithinPartitions("cell").mapInArrow(_match_cells(radius), "u long, v long")
 
 

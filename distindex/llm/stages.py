@@ -9,6 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..session import ship
 from . import mixing as mix
 from . import packing as pack
 from . import secrets as scan
@@ -24,6 +25,7 @@ def _measured(docs: DataFrame) -> DataFrame:
 
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose score reaches the threshold of their language go."""
+    ship(spark)
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     model = tox.fit(spark.read.parquet(f"{sf_dir}/documents.parquet"), labels, only=id_remainder("doc_id", 5) != 0)
     return tox.scored(docs, model, out="__toxic").where("not __toxic_rejects").select(*docs.columns)
@@ -31,6 +33,7 @@ def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group stays: the one whose id names the group."""
+    ship(spark)
     found = save(simhash.near_duplicates(docs), "near")
     keep = found.where(F.col("id").eqNullSafe(F.col("component"))).select(F.col("id").alias("__id"), F.col("fp").alias("__kept"))
     if not found.groupBy("id").count().where("count > 1").limit(1).count():
@@ -62,4 +65,5 @@ def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of all documents in sequences of at most 1024 tokens."""
+    ship(spark)
     return pack.pack(docs)

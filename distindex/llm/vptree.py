@@ -9,12 +9,11 @@ inequality, relaxed by ``factor``, says that nothing in it beats the worst of th
 from __future__ import annotations
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import finite_vector, flat_matrix, save
+from .common import finite_vector, flat_matrix
 
 
 class Tree:
