@@ -297,7 +297,12 @@ def hamming_links(classes: DataFrame, radius: int = 3, parts: int | None = None,
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = 3, width: int = 3, seed: int = 42) -> DataFrame:
-    """``(id, fp, component)`` of every row; component is the least id reachable by links.
+    """``(id, fp, component)`` of every row; component is the least id reachable by links."""
+    return grouped(docs, id_col, text_col, radius, width, seed).drop("root")
+
+
+def grouped(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = 3, width: int = 3, seed: int = 42) -> DataFrame:
+    """``(id, fp, component, root)`` of every row; root is a fingerprint that tells the groups apart, whatever their ids.
 
     Nulls and empty texts have fingerprint 0 and are linked like any other. Rows with the
     same id are one node if their texts agree; rows whose id is null get the component of
@@ -309,6 +314,6 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     roots = components(hamming_links(classes, radius))
     named = classes.join(roots, classes["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     groups = named.groupBy("root").agg(F.min("least").alias("component"))
-    named = save(named.join(groups, "root").select("fp", "component"), "named")
+    named = save(named.join(groups, "root").select("fp", "component", "root"), "named")
     forget(classes)
     return fps.join(named, "fp")

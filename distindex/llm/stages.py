@@ -34,11 +34,11 @@ def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group stays: the one whose id names the group."""
     ship(spark)
-    found = save(simhash.near_duplicates(docs), "near")
-    keep = found.where(F.col("id").eqNullSafe(F.col("component"))).select(F.col("id").alias("__id"), F.col("fp").alias("__kept"))
+    found = save(simhash.grouped(docs), "near")
+    keep = found.where(F.col("id").eqNullSafe(F.col("component"))).select(F.col("id").alias("__id"), F.col("fp").alias("__kept"), F.col("root").alias("__root"))
     if not found.groupBy("id").count().where("count > 1").limit(1).count():
         return docs.join(keep.select("__id"), F.col("doc_id").eqNullSafe(F.col("__id")), "left_semi")
-    # ids that stand for several rows: decide by id and fingerprint, and keep one row of each
+    # ids that stand for several rows: decide by id and fingerprint, and keep one row of each group
     schema = docs.select("*", F.lit(0).cast("long").alias("__fp")).schema
     at = docs.columns.index("text")
 
@@ -50,7 +50,7 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
     wide = docs.mapInArrow(kernel, schema)
     same = F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__fp") == F.col("__kept"))
-    return wide.join(keep.distinct(), same, "left_semi").dropDuplicates(["doc_id"]).drop("__fp")
+    return wide.join(keep.distinct(), same).dropDuplicates(["__root"]).select(*docs.columns)
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

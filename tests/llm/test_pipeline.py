@@ -57,6 +57,16 @@ def test_one_of_each_group_stays(spark, docs):
         assert got == kept
 
 
+def test_rows_that_share_an_id_or_have_none_stay_apart(spark, docs):
+    texts = ["red boats cross the wide bay at noon", "seven engineers measured old bridges in winter", "he sold his violin for a sack of grain", "RED boats cross the wide bay at noon"]
+    rows = [(None, t, "en", "s", len(t)) for t in texts]
+    rows += [(910, "the first text of this id is about rivers", "en", "s", 1), (910, "nobody expected such loud thunder before dawn", "en", "s", 1), (911, "Nobody expected such loud thunder before dawn", "en", "s", 1)]
+    got = stages.near_dedup(spark, spark.createDataFrame(rows, docs.schema), DATA)
+    assert got.columns == docs.columns
+    kept = Counter((r["doc_id"], r["text"].lower()) for r in got.collect())
+    assert kept == Counter({(i, t.lower()) for i, t, *_ in rows if i != 911})
+
+
 def test_mixing_repeats_and_cuts(spark, docs):
     out = stages.mixing(spark, docs, DATA)
     assert out.columns == docs.columns
