@@ -160,6 +160,17 @@ def test_language_model(spark):
     assert lm.scored(docs.limit(0), ~held).count() == 0
 
 
+def test_one_batch_teaches_every_feature():
+    words = [b"a", b"b", b"c", b"d"]
+    s = lm.Shape(classes=2, members=2, class_rows=(1, 8, 8, 8), member_rows=(1, 8, 8, 8))
+    v = lm.Vocabulary(s, words, np.array([9, 7, 5, 3]), 24, 4, np.zeros(8, np.int64), np.zeros(8, np.int64))
+    k = lm.Kernel(v, lm.start(v), True)
+    before = lm._views(lm.start(v), s)
+    k.run([b"a b c d b a d c", b"c a b d"], True)
+    for now, then in ((k.a, before[0]), (k.b, before[1])):
+        assert all((now[i] != then[i]).any() for i in (1, 2, 3))
+
+
 def test_language_model_shares_sum_to_one():
     """Over the head, the seen words outside and one unseen word per open class."""
     texts = [b"a b c", b"a b d", b"b c a", b"e f gggggggggg \xc3\xa9"]
