@@ -257,12 +257,44 @@ def test_warc(spark, tmp_path):
         visit = html == body and i != 2
         want[(i, len(raw), hashlib.sha1(raw).hexdigest(), "revisit" if visit else "response", 2 if visit else None)] += 1
     assert got == want
-    parts = [p for p in (tmp_path / "w").iterdir() if p.name.startswith("part-")]
+    parts = [p for p in (tmp_path / "w").rglob("part-*")]
     whole = b"".join(gzip.decompress(p.read_bytes()) for p in parts)
     assert whole.count(b"WARC/1.1\r\n") == len(rows) and whole.endswith(b"\r\n\r\n")
+    assert whole.count(b"WARC-Refers-To-Target-URI: urn:unknown\r\n") == sum(n for r, n in want.items() if r[3] == "revisit")
+    members = [m for p in parts for m in p.read_bytes().split(warc._BETWEEN) if m]
+    assert len(members) == len(rows) and all(gzip.decompress(m).endswith(b"\r\n\r\n") for m in members)
     assert warc.round_trip(pages.limit(0), str(tmp_path / "e")).count() == 0
 
 
+def test_warc_false_positives_are_written(spark, tmp_path, monkeypatch):
+    real = warc._Bloom.__init__
+
+    def loose(self, keys, n):
+        real(self, keys, n)
+        if n:
+            self.bits[: len(self.bits) * 9 // 10] = 255  # wrong for about half of all rows
+
+    monkeypatch.setattr(warc._Bloom, "__init__", loose)
+    rows = [(i, "u", "z" * 2000) for i in range(5)] + [(i, "u", str(i) * 1500) for i in range(5, 60)]
+    got = warc.round_trip(spark.createDataFrame(rows, "page_id long, url string, html string"), str(tmp_path / "f")).collect()
+    assert sorted(r["page_id"] for r in got if r["record_type"] == "response") == list(range(4, 60)) and len(got) == 60
+
+
+def test_warc_payloads_stay_in_their_tasks(spark):
+    """Only the few rows that the filter is wrong about may be exchanged with their payloads."""
+    plans = []
+    real = warc._write
+    warc._write = lambda members, path, per_file: (plans.append((path, members._jdf.queryExecution().executedPlan().toString())), real(members, path, per_file))
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        warc.round_trip(spark.read.parquet(f"{DATA}/pages.parquet")).count()
+    finally:
+        warc._write = real
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+    written = [p for path, p in plans if "responses-" in path and not path.endswith("again")]
+    assert written and not any("Exchange" in p for p in written)
+
+
 def test_sql_oracles(spark):
     import duckdb
 
