@@ -4,6 +4,8 @@ Unit vectors are projected on leading principal dimensions and sorted by grid ce
 epsilon. The sorted sequence is cut into intervals of three levels (runs of partitions,
 partitions, blocks); a level's pairs of intervals are joined only where their boxes come
 within epsilon, and inside a pair of blocks the recursion goes on down to small intervals.
+Block pairs are dealt to squares of the grid of blocks, and a block is sent once to each square
+that has a pair of it.
 """
 
 from __future__ import annotations
@@ -12,6 +14,7 @@ import math
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -22,6 +25,7 @@ SLACK = 1e-7  # boxes are in double precision; nearer than this to epsilon still
 
 
 def _unit(x: np.ndarray) -> np.ndarray:
+    x = x / np.abs(x).max(1, keepdims=True)  # the squares of very large or small parts stay in range
     return x / np.sqrt((x * x).sum(1, keepdims=True))
 
 
@@ -32,19 +36,21 @@ def principal(classes: DataFrame, dims: int) -> dict[int, np.ndarray]:
     """
 
     def kernel(batches):
+        sums = {}
         for b in batches:
-            if not b.num_rows:
-                continue
-            x = _unit(flat_matrix(b.column(0)))
-            flat = np.concatenate([(x.T @ x).ravel(), x.sum(0), [len(x)]])
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(flat), x.shape[1])), pa.array(np.arange(len(flat))), pa.array(flat)], names=["d", "at", "v"])
-
+            dim = b.column(1).to_numpy()
+            for d in np.unique(dim).tolist():
+                x = _unit(flat_matrix(b.column(0).take(pa.array(np.flatnonzero(dim == d)))))
+                sums[d] = sums.get(d, 0) + np.concatenate([(x.T @ x).ravel(), x.sum(0), [len(x)]])
+        for d, flat in sums.items():
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(flat), d)), pa.array(np.arange(len(flat))), pa.array(flat)], names=["d", "at", "v"])
+
+    rows = classes.select("vec", "dim").mapInArrow(kernel, "d long, at long, v double").groupBy("d", "at").agg(F.sum("v").alias("v")).toArrow()
+    which, at, v = (rows.column(k).to_numpy() for k in range(3))
     out = {}
-    for (d,) in classes.select("dim").distinct().collect():
-        rows = classes.where(F.col("dim") == d).select("vec").mapInArrow(kernel, "d long, at long, v double").groupBy("at").agg(F.sum("v").alias("v")).collect()
+    for d in np.unique(which).tolist():
         flat = np.zeros(d * d + d + 1)
-        for r in rows:
-            flat[r["at"]] = r["v"]
+        flat[at[which == d]] = v[which == d]
         n, mean = flat[-1], flat[-1 - d : -1] / flat[-1]
         _, axes = np.linalg.eigh(flat[: d * d].reshape(d, d) / n - np.outer(mean, mean))
         out[d] = np.ascontiguousarray(axes[:, ::-1][:, : min(dims, d)])
@@ -86,13 +92,13 @@ def _block_kernel(block: int, dims: int):
     def _run_length(t, most):
         label, dim = t.column("label")[0].as_py(), t.column("dim")[0].as_py()
         head = t.slice(0, most)
-        same = (head.column("label").to_numpy() == label) & (head.column("dim").to_numpy() == dim)
+        same = pc.equal(head.column("label"), label).to_numpy() & (head.column("dim").to_numpy() == dim)
         return int(np.argmin(same)) if not same.all() else head.num_rows
 
     def one(t):
         p = flat_matrix(t.column("proj").combine_chunks())
         return pa.RecordBatch.from_arrays(
-            [pa.array([t.column("label")[0].as_py()], pa.int64()), pa.array([t.column("dim")[0].as_py()], pa.int64()), pa.array([p.min(0).tolist()]), pa.array([p.max(0).tolist()]),
+            [pa.array([t.column("label")[0].as_py()], pa.string()), pa.array([t.column("dim")[0].as_py()], pa.int64()), pa.array([p.min(0).tolist()]), pa.array([p.max(0).tolist()]),
              pa.array([t.column("node").to_pylist()], pa.list_(pa.int64())), pa.array([t.column("copies").to_pylist()], pa.list_(pa.int64())),
              pa.array([flat_matrix(t.column("vec").combine_chunks()).tobytes()], pa.binary())],
             names=["label", "dim", "lo", "hi", "nodes", "copies", "matrix"],
@@ -131,17 +137,25 @@ def _join_blocks(axes, cosine: float, leaf: int):
                 stack += [(i, j, k, h), (i, j, h, m)]
 
     def kernel(batches):
+        now, pairs, blocks = None, [], {}
         for batch in batches:
             for row in range(batch.num_rows):
                 f = {n: batch.column(n)[row] for n in batch.schema.names}
-                dim, same = f["dim"].as_py(), f["same"].as_py()
-                a = _unit(np.frombuffer(f["matrix_a"].as_py()).reshape(-1, dim))
-                na, ca = np.array(f["nodes_a"].as_py()), np.array(f["copies_a"].as_py())
-                b = a if same else _unit(np.frombuffer(f["matrix_b"].as_py()).reshape(-1, dim))
-                nb, cb = (na, ca) if same else (np.array(f["nodes_b"].as_py()), np.array(f["copies_b"].as_py()))
-                found = list(links(a, b, a @ axes[dim], b @ axes[dim], same))
-                if found:
-                    yield pack(np.concatenate([x[0] for x in found]), np.concatenate([x[1] for x in found]), na, ca, nb, cb)
+                cell = f["cell"].as_py()
+                if cell != now:
+                    now, pairs, blocks = cell, [], {}
+                if f["matrix"].as_py() is None:  # the pairs of a square come before its blocks
+                    pairs.append((f["block_a"].as_py(), f["block_b"].as_py()))
+                    continue
+                dim, me = f["dim"].as_py(), f["block_a"].as_py()
+                x = _unit(np.frombuffer(f["matrix"].as_py()).reshape(-1, dim))
+                blocks[me] = (x, x @ axes[dim], np.array(f["nodes"].as_py()), np.array(f["copies"].as_py()))
+                for one, two in pairs:  # each pair is joined when the later of its blocks has come
+                    if me in (one, two) and one in blocks and two in blocks:
+                        (a, pa_, na, ca), (b, pb, nb, cb) = blocks[one], blocks[two]
+                        found = list(links(a, b, pa_, pb, one == two))
+                        if found:
+                            yield pack(np.concatenate([x[0] for x in found]), np.concatenate([x[1] for x in found]), na, ca, nb, cb)
 
     def pack(r, c, na, ca, nb, cb):
         more = np.zeros(len(na), np.int64)
@@ -177,13 +191,13 @@ def near_vectors(vectors: DataFrame, cosine: float = 0.93, id_col: str = "vec_id
     """Per row ``vec_id, n_links, component_id, kept`` of links with cosine at or above the bound inside a label.
 
     Vectors that are null, empty, zero or hold null or non-finite parts, and rows whose label or
-    id is null, link with nothing; such a row is its own component (null for a null id).
+    id is null, link with nothing; labels of any type are compared as text; such a row is its own component (null for a null id).
     Vectors of different lengths never link. Equal vectors of a label are one class and all
     link with each other; rows sharing an id are one node of the components. Extra columns are ignored.
     """
     spark = vectors.sparkSession
     usable = finite_vector(vec_col) & F.col(label_col).isNotNull() & F.col(id_col).isNotNull()
-    rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(label_col).cast("long").alias("label"), F.when(usable, F.col(vec_col).cast("array<double>")).alias("vec"))
+    rows = vectors.select(F.col(id_col).cast("long").alias("vec_id"), F.col(label_col).cast("string").alias("label"), F.when(usable, F.col(vec_col).cast("array<double>")).alias("vec"))
     good = rows.where("vec is not null")
     classes = good.groupBy("label", "vec").agg(F.min("vec_id").alias("node"), F.count("*").alias("copies")).withColumn("dim", F.size("vec").cast("long"))
     classes = save(classes, "vectors")
@@ -203,19 +217,22 @@ def near_vectors(vectors: DataFrame, cosine: float = 0.93, id_col: str = "vec_id
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(proj, pa.list_(pa.float64())), pa.array(cell, pa.list_(pa.int64()))], names=[*b.schema.names, "proj", "cell"])
 
     n = classes.count()
-    laid = classes.mapInArrow(grid, "label long, vec array<double>, node long, copies long, dim long, proj array<double>, cell array<long>")
+    laid = classes.mapInArrow(grid, "label string, vec array<double>, node long, copies long, dim long, proj array<double>, cell array<long>")
     parts = max(1, -(-n // (16 * block)))
     order = ["label", "dim", "cell", "node"]
     laid = laid.repartitionByRange(parts, *order).sortWithinPartitions(*order)
-    blocks = laid.select("label", "dim", "node", "copies", "vec", "proj").mapInArrow(_block_kernel(block, dims), "label long, dim long, lo array<double>, hi array<double>, nodes array<long>, copies array<long>, matrix binary")
+    blocks = laid.select("label", "dim", "node", "copies", "vec", "proj").mapInArrow(_block_kernel(block, dims), "label string, dim long, lo array<double>, hi array<double>, nodes array<long>, copies array<long>, matrix binary")
     blocks = blocks.withColumn("part", F.spark_partition_id()).withColumn("block", F.monotonically_increasing_id())
     blocks = save(blocks, "blocks")
-    pairs = save(_interval_pairs(blocks.select("label", "dim", "part", "block", "lo", "hi"), least, eps), "pairs")
-    side = lambda s: blocks.select(F.col("block").alias(f"block_{s}"), *[F.col(c).alias(f"{c}_{s}") for c in ("nodes", "copies", "matrix")])
-    both = pairs.join(side("a"), "block_a").join(side("b"), "block_b").withColumn("same", F.col("block_a") == F.col("block_b")).drop("block_a", "block_b")
-    count = pairs.count()
-    both = both.repartition(tasks_for(spark, max(1, count), 16))
-    found = save(both.mapInArrow(_join_blocks(axes, cosine, leaf), "edge boolean, a long, b long"), "found")
+    # squares of about 8 x 8 blocks: a block goes to as many squares as the grid has sides, not to as many as it has partners
+    grid_side = max(1, -(-blocks.count() // 8))
+    pairs = save(_interval_pairs(blocks.select("label", "dim", "part", "block", "lo", "hi"), least, eps).withColumn("cell", F.concat_ws(":", "dim", *[F.pmod(F.xxhash64(f"block_{x}"), F.lit(grid_side)).cast("string") for x in "ab"])), "pairs")
+    wanted = pairs.select("cell", F.explode(F.array("block_a", "block_b")).alias("block")).distinct()
+    none = lambda kind: F.lit(None).cast(kind)
+    rows_ = blocks.select("block", "nodes", "copies", "matrix", "dim").join(wanted, "block").select("cell", "dim", F.col("block").alias("block_a"), none("long").alias("block_b"), "nodes", "copies", "matrix")
+    rows_ = pairs.select("cell", "dim", "block_a", "block_b", none("array<long>").alias("nodes"), none("array<long>").alias("copies"), none("binary").alias("matrix")).unionByName(rows_)
+    dealt = rows_.repartition(tasks_for(spark, max(1, pairs.count()), 64), "cell").sortWithinPartitions("cell", F.col("matrix").isNotNull())
+    found = save(dealt.mapInArrow(_join_blocks(axes, cosine, leaf), "edge boolean, a long, b long"), "found")
     forget(pairs, blocks)
     links = found.where("not edge").groupBy(F.col("a").alias("node")).agg(F.sum("b").alias("others"))
     roots = components(found.where("edge").select(F.col("a").alias("u"), F.col("b").alias("v")))

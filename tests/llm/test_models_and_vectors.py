@@ -65,6 +65,21 @@ def test_epsilon_grid(vectors, block, leaf):
     assert ego.near_vectors(vectors.limit(0)).count() == 0
 
 
+def test_epsilon_grid_takes_text_labels_and_any_scale(spark):
+    rows = [(1, [1e200, 1e200], "a"), (2, [1e-200, 1e-200], "a"), (3, [1.0, 1.0], "b"), (4, [1.0, -1.0], "a")]
+    got = ego.near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>, label string")).collect()
+    assert {r["vec_id"]: (r["n_links"], r["component_id"]) for r in got} == {1: (1, 1), 2: (1, 1), 3: (0, 3), 4: (0, 4)}
+
+
+def test_many_equal_vectors_do_not_grow_what_a_search_keeps(spark):
+    rows = [(i, [1.0, 0.0, 0.0]) for i in range(6000)] + [(i, [float(i % 7), 1.0, 2.0]) for i in range(6000, 6200)]
+    table = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    got = vptree.nearest(table, table.where("vec_id in (0, 40, 6006)"), k=5, factor=1.0, leaf=16).collect()
+    by = {q: [r["vec_id"] for r in sorted(got, key=lambda r: r["rank"]) if r["query_id"] == q] for q in (0, 40, 6006)}
+    want = lambda q: [i for _, i in sorted((-sum(a * b for a, b in zip(v, dict(rows)[q])), i) for i, v in rows if i != q)][:5]
+    assert all(by[q] == want(q) for q in by)
+
+
 @pytest.mark.parametrize("factor,least", [(1.0, 1.0), (1.15, 0.9)])
 def test_vantage_point(vectors, factor, least):
     rows = [r for r in vectors.collect() if _good(r) and r["vec_id"] is not None]
