@@ -17,11 +17,13 @@ _written: list[tuple[SparkSession, str]] = []
 def shared_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share: ``spark.checkpoint.dir``.
 
-    Only where that is unset (a local test session) a temporary folder of this
-    machine stands in.
+    Only in a session of one machine (master ``local``) a temporary folder stands in where that
+    is unset; on a cluster it is an error.
     """
     found = spark.conf.get("spark.checkpoint.dir", None)
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         found = f"file://{tempfile.gettempdir()}/distindex-checkpoints"
     return found.rstrip("/")
 
@@ -97,6 +99,17 @@ def flat_matrix(column) -> np.ndarray:
     return flat.astype(np.float64).reshape(n, -1) if n else np.zeros((0, 0))
 
 
+def fresh(df: DataFrame, *names: str) -> list[str]:
+    """Column names like the given ones that ``df`` does not have, whatever the case of letters."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for name in names:
+        while name.lower() in taken:
+            name = f"_{name}"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def tasks_for(spark: SparkSession, units: int, per_task: int) -> int:
     """Tasks for so many units of work; not below what the session's shuffles use by default."""
     return max(1, -(-units // per_task), min(units, int(spark.conf.get("spark.sql.shuffle.partitions"))))

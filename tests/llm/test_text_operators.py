@@ -185,6 +185,33 @@ def test_secrets(spark, docs, rows, none):
     assert secrets.secret_spans(none).count() == 0 and secrets.redact(none).count() == 0
 
 
+def test_added_secrets_on_samples_held_out(spark):
+    import base64
+    import random
+
+    rnd = random.Random(4)
+    models = secrets.learned(spark, spark.createDataFrame([], "w string, random boolean"))
+    q = secrets.quality(models, secrets.made_samples(spark, 500, secrets.HELD_PARTS)).first()
+    print(q, models.least)
+    assert q["recall"] > 0.9 and q["false_rate"] <= 0.01
+    random_ = [base64.b64encode(rnd.randbytes(30)).decode() for _ in range(300)]
+    names = [f"{a}_{b}{i}_{c}_{rnd.randint(0, 2030)}" for i in range(4) for a in ("garden", "pencil", "mountain") for b in ("Kitchen", "yellow", "butter") for c in ("copper", "orbit", "harvest")]
+    names += [f"com/example/{a}{i}/{b}Service{i}" for i in range(5) for a in ("meadow", "thunder") for b in ("Blanket", "Journey")]
+    docs = spark.createDataFrame([(i, f"see {w} there") for i, w in enumerate(random_ + names)], "doc_id long, text string")
+    got = {r["doc_id"] for r in secrets.secret_spans(docs).collect() if r["added"]}
+    print(sum(i < 300 for i in got), sum(i >= 300 for i in got), len(names))
+    assert len(names) >= 100 and sum(i < 300 for i in got) > 0.95 * 300 and sum(i >= 300 for i in got) <= 0.03 * len(names)
+
+
+def test_spans_of_a_text_with_many_matches(spark):
+    text = " ".join(f"token=value{i} {'ab12' * 8} {'Zq9x' * 6}_" for i in range(4000))
+    r = secrets.scan(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+    spans = _base(text)
+    assert [(x["s"], x["e"]) for x in r["assign"]] == [(s, e) for s, _, e, k in spans if k == "assign"]
+    assert [(x["s"], x["e"]) for x in r["hex"]] == [(s, e) for s, _, e, k in spans if k == "hex"]
+    assert [(x["s"], x["e"]) for x in r["runs"]] == [m.span() for m in re.finditer(r"[A-Za-z0-9+/_=-]{20,}", text) if not any(s < m.end() and m.start() < e for s, _, e, _ in spans[max(0, 2 * (m.start() // 80) - 40) : 2 * (m.start() // 60) + 60])]
+
+
 def _simhash(text):
     w = SPACE.findall(re.sub("[A-Z]", lambda m: m[0].lower(), text))
     if not w:
