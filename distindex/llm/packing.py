@@ -8,6 +8,7 @@ that fills its window closest to capacity, and the pattern is used as often as t
 
 from __future__ import annotations
 
+import math
 import zlib
 
 import numpy as np
@@ -69,12 +70,12 @@ def _encoder(name: str) -> _Encoder:
 
 
 def pieces(docs: DataFrame, capacity: int = 1024, tokenizer: str = "byte_bpe_50k.json", end_id: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``doc_id, start, length, ids_crc32, doc_tokens``: each row's tokens cut at multiples of ``capacity``."""
+    """``doc_id, start, length, ids_crc32, doc_tokens, nr``: each row's tokens cut at multiples of ``capacity``; nr counts a task's pieces."""
     end = np.array([end_id], "<u4").tobytes()
-    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens"]
+    names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens", "nr"]
 
     def kernel(batches):
-        encode = _encoder(tokenizer).encode
+        encode, nr = _encoder(tokenizer).encode, 0
         for b in batches:
             ids, start, length, crc, total = [], [], [], [], []
             for key, text in zip(b.column(0).to_pylist(), b.column(1)):
@@ -86,7 +87,8 @@ def pieces(docs: DataFrame, capacity: int = 1024, tokenizer: str = "byte_bpe_50k
                     length.append(min(capacity, n - s))
                     crc.append(zlib.crc32(raw[4 * s : 4 * (s + capacity)]))
                     total.append(n)
-            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (ids, start, length, crc, total)], names=names)
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (ids, start, length, crc, total, range(nr, nr + len(ids)))], names=names)
+            nr += len(ids)
 
     src = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("t"))
     return src.mapInArrow(kernel, ", ".join(f"{n} long" for n in names))
@@ -135,7 +137,7 @@ def plan(counts: dict[int, int], capacity: int) -> list[tuple[int, dict[int, int
     return out
 
 
-def pack(docs: DataFrame, capacity: int = 1024, tokenizer: str = "byte_bpe_50k.json", end_id: int = 0, id_col: str = "doc_id", text_col: str = "text", per_bucket: int = 20_000) -> DataFrame:
+def pack(docs: DataFrame, capacity: int = 1024, tokenizer: str = "byte_bpe_50k.json", end_id: int = 0, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per piece: ``doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset``.
 
     Pieces of full length are sequences of their own. Null texts count as empty and give the
@@ -148,12 +150,12 @@ def pack(docs: DataFrame, capacity: int = 1024, tokenizer: str = "byte_bpe_50k.j
     small_batches(spark)
     cut = save(pieces(docs, capacity, tokenizer, end_id, id_col, text_col), "pieces")
     histogram = {r["length"]: r["n"] for r in cut.groupBy("length").agg(F.count("*").alias("n")).collect()}
-    buckets = max(1, -(-sum(histogram.values()) // per_bucket))
-    keyed = cut.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "start"), F.lit(buckets)))
+    buckets = max(1, math.isqrt(sum(histogram.values())))  # a bucket has at most about as many rows as there are buckets
+    keyed = cut.withColumn("bucket", F.pmod(F.xxhash64("doc_id", "start", "nr"), F.lit(buckets)))
     before = keyed.groupBy("length", "bucket").agg(F.count("*").alias("n"))
     w = Window.partitionBy("length").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     before = before.select("length", "bucket", F.coalesce(F.sum("n").over(w), F.lit(0)).alias("ahead"))
-    own = F.row_number().over(Window.partitionBy("length", "bucket").orderBy("doc_id", "start", "ids_crc32")) - 1
+    own = F.row_number().over(Window.partitionBy("length", "bucket").orderBy("doc_id", "start", "ids_crc32", "nr")) - 1
     ranked = keyed.withColumn("own", own).join(before, ["length", "bucket"]).withColumn("nr", F.col("ahead") + F.col("own"))
     first = histogram.pop(capacity, 0)
     used, rows = {}, [(capacity, 0, first, 1, 0, 0)] if first else []

@@ -98,7 +98,7 @@ def test_packing(docs, rows, none):
         for s in range(0, len(ids), 1024):
             part = np.array(ids[s : s + 1024], "<u4")
             want[(d, s, len(part), zlib.crc32(part.tobytes()), len(ids))] += 1
-    got = packing.pack(docs, per_bucket=50).collect()
+    got = packing.pack(docs).collect()
     assert Counter(tuple(r)[:5] for r in got) == want
     filled = defaultdict(list)
     for r in got:
@@ -128,7 +128,7 @@ def test_packing_plan_uses_each_piece_once():
 
 
 def test_mixing(docs, rows, none):
-    got = mixing.mix(docs, per_range=20).collect()
+    got = mixing.mix(docs).collect()
     sizes, taken, target, own = Counter(), Counter(), {}, {}
     by_id = {(d, len(SPACE.findall(t))): s for d, t, s in rows}
     for d, t, s in rows:
@@ -153,7 +153,7 @@ def test_mixing(docs, rows, none):
         want = fixed.get(s, level * weight[s] if s in left else None)
         assert abs(target[s] - want) < 1e-6 * max(1, want)
         assert abs(taken[s] - want) < 1
-    assert sorted(map(str, got)) == sorted(map(str, mixing.mix(docs, per_range=7).collect()))
+    assert sorted(map(str, got)) == sorted(map(str, mixing.mix(docs.repartition(3)).collect()))
     assert mixing.mix(none).count() == 0
 
 
