@@ -262,3 +262,14 @@ def _interval_pairs(directory: DataFrame, dims: int, eps: float) -> DataFrame:
         near = _far({k: F.col(f"{k}_a") for k in ("lo", "hi")}, {k: F.col(f"{k}_b") for k in ("lo", "hi")}, dims, eps)
         pairs = pairs.where(near & (F.col(f"{own}_a") <= F.col(f"{own}_b"))).select("label", "dim", f"{own}_a", f"{own}_b")
     return pairs.select("dim", "block_a", "block_b")
+
+
+ORACLE = """
+WITH RECURSIVE v AS (SELECT vec_id, label, embedding::DOUBLE[] AS e FROM embeddings
+  WHERE label IS NOT NULL AND embedding IS NOT NULL AND len([x for x in embedding if x IS NULL OR NOT isfinite(x)]) = 0 AND len([x for x in embedding if x <> 0]) > 0),
+l AS (SELECT a.vec_id AS u, b.vec_id AS w FROM v a JOIN v b ON a.label = b.label AND len(a.e) = len(b.e) AND a.vec_id <> b.vec_id WHERE list_cosine_similarity(a.e, b.e) >= 0.93),
+r(vec_id, root) AS (SELECT vec_id, vec_id FROM embeddings UNION SELECT l.w, r.root FROM r JOIN l ON r.vec_id = l.u),
+c AS (SELECT vec_id, min(root) AS component_id FROM r GROUP BY vec_id),
+n AS (SELECT u AS vec_id, count(*) AS n FROM l GROUP BY u)
+SELECT vec_id, coalesce(n, 0)::BIGINT AS n_links, component_id, component_id = vec_id AS kept FROM c LEFT JOIN n USING (vec_id)
+"""

@@ -62,4 +62,4 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_epsilon_grid, op2_toxicity_cnn, op3_maxent_lm, op4_warc_revisits, op5_vantage_point, op6_secret_scan, op7_substring_dedup, op8_slack_packing, op9_source_mixing, op10_simhash)}
-ORACLES = {"op4_warc_revisits": warc.ORACLE, "op9_source_mixing": mixing.ORACLE}
+ORACLES = {"op1_epsilon_grid": ego.ORACLE, "op7_substring_dedup": substring.ORACLE, "op4_warc_revisits": warc.ORACLE, "op9_source_mixing": mixing.ORACLE}

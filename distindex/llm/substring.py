@@ -1,15 +1,18 @@
 """Removal of repeated word windows by level-wise doubling.
 
-Level 1 looks at windows of half the length. Only the windows that a minimum of rolling
-hashes picks out of every run of ``half + 1`` are compared, and each full window holds at
-least one of those at the same place wherever it occurs, so nothing is lost. Level 2
-extends to full length only the windows whose picked half window repeats. Removal needs
-no level beyond that; :func:`longest_repeats` goes on doubling until nothing survives.
+The first level holds every window of a fraction of the length sought. Windows that only one
+text has go; of the others, two that lie a step apart make a window of the next level, twice as
+long (or as long as sought). Levels go on past the length sought until no window survives.
+
+Texts are read once, for the first level: a task deals its window hashes to buckets of the hash
+space, many to a row, and a bucket's task keeps the windows of two or more texts. A later level
+is made from the places and hashes of the survivors alone.
 """
 
 from __future__ import annotations
 
 import hashlib
+import math
 
 import numpy as np
 import pyarrow as pa
@@ -19,10 +22,8 @@ from pyspark.sql import functions as F
 
 from .common import forget, save, small_batches, text_bytes
 
-_BASES = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F))
-_INVERSES = tuple(np.uint64(pow(int(b), -1, 1 << 64)) for b in _BASES)
-
-
+_BASE = np.uint64(0x9E3779B97F4A7C15)
+_INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
 _LAST_ID = (1 << 63) - 1  # stands for a null id, larger than all others
 
 
@@ -38,54 +39,32 @@ class _Words(dict):
         return h
 
 
-class _Rolling:
-    """Hashes of all windows of any length over one document's words."""
-
-    def __init__(self, words, cache):
-        self.n = len(words)
-        codes = np.fromiter(map(cache.__getitem__, words), np.uint64, self.n)
-        self.sums, self.down = [], []
-        for b, inverse in zip(_BASES, _INVERSES):
-            up = np.full(self.n + 1, b)
-            up[0] = 1
-            down = np.full(self.n + 1, inverse)
-            down[0] = 1
-            self.sums.append(np.r_[np.uint64(0), np.cumsum(codes * np.cumprod(up)[:-1], dtype=np.uint64)])
-            self.down.append(np.cumprod(down))
-
-    def windows(self, width: int, which: int) -> np.ndarray:
-        if self.n < width:
-            return np.zeros(0, np.uint64)
-        s = self.sums[which]
-        h = (s[width:] - s[:-width]) * self.down[which][: self.n - width + 1]
-        h ^= h >> np.uint64(32)
-        return h * np.uint64(0xD6E8FEB86659FD93)
-
-
-def _picked(h: np.ndarray, span: int) -> np.ndarray:
-    """For every run of ``span`` consecutive hashes, the place of its (last) minimum."""
-    if len(h) < span:
-        return np.zeros(0, np.int64)
-    # sliding minimum by doubling; the place breaks ties towards the right
-    place = np.arange(len(h), dtype=np.int64)
-    low, at, width = h, place, 1
-    while width < span:
-        step = min(width, span - width)
-        left, right = low[:-step], low[step:]
-        take = right <= left
-        low, at = np.where(take, right, left), np.where(take, at[step:], at[:-step])
-        width += step
-    return at
-
-
-def _sha(words) -> str:
-    return hashlib.sha256(b" ".join(words)).hexdigest()
-
-
-def _lists(values: list[np.ndarray], kind) -> pa.Array:
-    ends = np.cumsum([0] + [len(v) for v in values]).astype(np.int32)
-    flat = np.concatenate(values) if values else np.zeros(0)
-    return pa.ListArray.from_arrays(pa.array(ends), pa.array(flat.astype(np.int64), kind))
+def _mixed(h: np.ndarray, by: int) -> np.ndarray:
+    h = (h ^ (h >> np.uint64(32))) * np.uint64(by)
+    return h ^ (h >> np.uint64(29))
+
+
+class _Powers:
+    """Running powers of the base and its inverse, as long as the longest text so far."""
+
+    def __init__(self):
+        self.up = self.down = np.ones(1, np.uint64)
+
+    def of(self, n: int):
+        if len(self.up) <= n:
+            size = max(4096, 2 * n)
+            self.up, self.down = (np.cumprod(np.r_[np.uint64(1), np.full(size, b)], dtype=np.uint64) for b in (_BASE, _INVERSE))
+        return self.up[:n], self.down[:n]
+
+
+def _windows(codes: np.ndarray, width: int, powers: _Powers) -> np.ndarray:
+    """Hashes of all windows of ``width`` words."""
+    n = len(codes)
+    if n < width:
+        return np.zeros(0, np.uint64)
+    up, down = powers.of(n)
+    sums = np.r_[np.uint64(0), np.cumsum(codes * up, dtype=np.uint64)]
+    return _mixed((sums[width:] - sums[:-width]) * down[: n - width + 1], 0xD6E8FEB86659FD93)
 
 
 def _rows(batch):
@@ -95,158 +74,313 @@ def _rows(batch):
         yield column[i].as_py()
 
 
-def _survey(width):
-    half = width // 2
-    names = ["doc_id", "n_words", "k1", "k2", "kept_sha256", "picks"]
+def _class(words) -> tuple[int, int, bytes]:
+    joined = b" ".join(words)
+    key = xxhash.xxh3_128_digest(joined)
+    return int.from_bytes(key[:8], "big", signed=True), int.from_bytes(key[8:], "big", signed=True), joined
+
+
+_DEALT = "bucket int, doc_id long, n_words long, k1 long, k2 long, sha string, owners binary, low binary, high binary, h binary, g binary"
+_NAMES = [c.split()[0] for c in _DEALT.split(", ")]
+_KINDS = [pa.int32(), *[pa.int64()] * 4, pa.string(), *[pa.binary()] * 5]
+
+
+class _Dealer:
+    """Windows of one class of equal texts after another, dealt to buckets by hash; a row holds those of one bucket.
+
+    A row's ``owners`` are (k1, k2, least id, windows) of the classes; places are split in halves of 16 bits
+    and, like the hashes ``h`` and ``g``, lie one after the other.
+    """
+
+    def __init__(self, buckets: int, most: int):
+        self.buckets, self.most = buckets, most
+        self.parts, self.size = [], 0
+
+    def add(self, owner: tuple[int, int, int], at, h, g=None):
+        self.parts.append((owner, at, h, g))
+        self.size += len(h)
+        if self.size >= self.most:
+            yield self.flush()
+
+    def flush(self) -> pa.RecordBatch:
+        parts, self.parts, self.size = self.parts, [], 0
+        out = [[] for _ in _NAMES]
+        if parts:
+            owner = np.repeat(np.arange(len(parts)), [len(p[1]) for p in parts])
+            at, h = (np.concatenate([p[i] for p in parts]) for i in (1, 2))
+            g = None if parts[0][3] is None else np.concatenate([p[3] for p in parts])
+            bucket = (h >> np.uint64(33)).astype(np.int64) % self.buckets
+            by = np.argsort(bucket, kind="stable")
+            ids = np.array([p[0] for p in parts], np.int64)
+            used, begin = np.unique(bucket[by], return_index=True)
+            for b, i, j in zip(used.tolist(), begin, np.r_[begin[1:], len(by)]):
+                pick = by[i:j]
+                who, many = np.unique(owner[pick], return_counts=True)
+                values = (b, None, None, None, None, None, np.c_[ids[who], many].tobytes(), (at[pick] & 0xFFFF).astype(np.uint16).tobytes(), (at[pick] >> 16).astype(np.uint16).tobytes(), h[pick].tobytes(), None if g is None else g[pick].tobytes())
+                for column, v in zip(out, values):
+                    column.append(v)
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, _KINDS)], names=_NAMES)
+
+
+def _survey(width: int, start: int, buckets: int, most: int):
+    """A row per text, and the windows of the first level of each class that the task has not met."""
 
     def kernel(batches):
-        cache = _Words()
+        cache, powers, dealer, met, nr = _Words(), _Powers(), _Dealer(buckets, most), set(), 0
         for b in batches:
-            n, k1, k2, sha, picks = [], [], [], [], []
-            for text in _rows(b):
+            rows = [[], [], [], [], []]
+            for i, text in enumerate(_rows(b)):
                 words = text.split()
-                joined = b" ".join(words)
-                key = xxhash.xxh3_128_digest(joined)
-                n.append(len(words))
-                k1.append(int.from_bytes(key[:8], "big", signed=True))
-                k2.append(int.from_bytes(key[8:], "big", signed=True))
-                sha.append(hashlib.sha256(joined).hexdigest())
-                h = _Rolling(words, cache).windows(half, 0) if len(words) >= width else np.zeros(0, np.uint64)
-                picks.append(h[np.unique(_picked(h, width - half + 1))].view(np.int64))
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(k1, pa.int64()), pa.array(k2, pa.int64()), pa.array(sha, pa.string()), _lists(picks, pa.int64())], names=names)
+                k1, k2, joined = _class(words)
+                for column, v in zip(rows, (b.column(0)[i].as_py(), len(words), k1, k2, hashlib.sha256(joined).hexdigest())):
+                    column.append(v)
+                if len(words) >= width and (k1, k2) not in met:
+                    if len(met) < 200_000:
+                        met.add((k1, k2))
+                    h = _windows(np.fromiter(map(cache.__getitem__, words), np.uint64, len(words)), start, powers)
+                    yield from dealer.add((k1, k2, 0), np.arange(len(h)), h)
+            n = len(rows[0])
+            none = pa.nulls(n, pa.binary())
+            yield pa.RecordBatch.from_arrays([pa.array((np.arange(n) + nr) % buckets, pa.int32()), *[pa.array(c, k) for c, k in zip(rows, _KINDS[1:6])], none, none, none, none, none], names=_NAMES)
+            nr += n
+        yield dealer.flush()
+
+    return kernel
+
+
+_ALIVE = "doc_id long, n_words long, k1 long, k2 long, sha string, least long, at binary, h binary, g binary, gone binary"
+
+
+def _repeated(t: pa.Table) -> pa.Table:
+    """Of one bucket: its texts' rows as they are, and by class the windows that two or more classes have.
+
+    ``gone`` marks windows that a class with a smaller least id has.
+    """
+    names = [c.split()[0] for c in _ALIVE.split(", ")]
+    kinds = [pa.int64()] * 4 + [pa.string(), pa.int64()] + [pa.binary()] * 4
+    plain = t.filter(pa.compute.is_valid(t.column("doc_id")))
+    out = [*[plain.column(n) for n in names[:5]], *[pa.nulls(plain.num_rows, k) for k in kinds[5:]]]
+    passed = pa.table(out, schema=pa.schema(list(zip(names, kinds))))
+    held = t.filter(pa.compute.is_null(t.column("doc_id")))
+    if not held.num_rows:
+        return passed
+    join = lambda name, kind: np.concatenate([np.frombuffer(x.as_py(), kind) for x in held.column(name)])
+    owners = join("owners", np.int64).reshape(-1, 4)
+    at = join("low", np.uint16).astype(np.int64) | join("high", np.uint16).astype(np.int64) << 16
+    h = join("h", np.uint64)
+    g = h if held.column("g")[0].as_py() is None else join("g", np.uint64)
+    classes, number = np.unique(owners[:, :3], axis=0, return_inverse=True)
+    own = np.repeat(number.ravel(), owners[:, 3])
+    by = np.lexsort((own, g, h)) if g is not h else np.lexsort((own, h))
+    at, h, g, own = at[by], h[by], g[by], own[by]
+    begin = np.flatnonzero(np.r_[True, (h[1:] != h[:-1]) | (g[1:] != g[:-1])])
+    many = np.diff(np.r_[begin, len(h)])
+    two = own[begin] != own[begin + many - 1]  # sorted by class: more than one if the ends differ
+    keep = np.repeat(two, many)
+    if not keep.any():
+        return passed
+    least = classes[own, 2]
+    gone = (least > np.repeat(np.minimum.reduceat(least, begin), many))[keep]
+    at, h, g, own = at[keep], h[keep], g[keep], own[keep]
+    by = np.lexsort((at, own))
+    by = by[np.r_[True, (own[by][1:] != own[by][:-1]) | (at[by][1:] != at[by][:-1])]]  # copies met by several tasks
+    at, h, g, own, gone = at[by], h[by], g[by], own[by], gone[by]
+    begin = np.flatnonzero(np.r_[True, own[1:] != own[:-1]])
+    cut = lambda x: pa.array([p.tobytes() for p in np.split(x, begin[1:])], pa.binary())
+    k = classes[own[begin]]
+    none = pa.nulls(len(k), pa.int64())
+    found = [none, none, pa.array(k[:, 0]), pa.array(k[:, 1]), pa.nulls(len(k), pa.string()), pa.array(k[:, 2]), cut(at.astype(np.uint32)), cut(h), cut(g), cut(gone)]
+    return pa.concat_tables([passed, pa.table(found, schema=passed.schema)])
+
+
+def _by_class(batches):
+    """Rows sorted by class, joined to one per class: owner, places, hashes and marks, by place."""
+    now, parts = None, []
+
+    def one():
+        at, h, g, gone = (np.concatenate([np.frombuffer(p[i], kind) for p in parts]) for i, kind in enumerate((np.uint32, np.uint64, np.uint64, bool)))
+        by = np.argsort(at, kind="stable")
+        return now, at[by].astype(np.int64), h[by], g[by], gone[by]
+
+    for b in batches:
+        for k1, k2, least, *rest in zip(*(c.to_pylist() for c in b.columns)):
+            if (k1, k2, least) != now:
+                if parts:
+                    yield one()
+                now, parts = (k1, k2, least), []
+            parts.append(rest)
+    if parts:
+        yield one()
+
+
+def _lengthen(step: int, buckets: int, most: int):
+    """Windows of the next level: those whose first and last part, a step apart, both survived."""
+
+    def kernel(batches):
+        dealer = _Dealer(buckets, most)
+        for owner, at, h, g, _ in _by_class(batches):
+            other = np.searchsorted(at, at + step)
+            first = np.flatnonzero(at[np.minimum(other, len(at) - 1)] == at + step)
+            if len(first):
+                last = other[first]
+                more = (_mixed(h[first] * np.uint64(3) + _mixed(h[last], 0x9FB21C651E98DF25), 0xC2B2AE3D27D4EB4F), _mixed(g[first] * np.uint64(5) + _mixed(g[last], 0xA0761D6478BD642F), 0xE7037ED1A0B428DB))
+                yield from dealer.add(owner, at[first], *more)
+        yield dealer.flush()
 
     return kernel
 
 
-def _extend(width):
-    """Full windows whose picked half window repeats, as two hashes and a place."""
-    half = width // 2
+def _covered(width: int):
+    """By class, the word ranges under the windows that go, as begin, end, begin, end .."""
 
     def kernel(batches):
-        cache = _Words()
-        for b in batches:
-            for i, text in enumerate(_rows(b)):
-                rolling = _Rolling(text.split(), cache)
-                h = rolling.windows(half, 0)
-                at = _picked(h, width - half + 1)
-                alive = np.unique(at)[np.array(b.column(2)[i].as_py(), np.int64)]
-                ok = np.flatnonzero(np.isin(at, alive))
-                if len(ok):
-                    h1, h2 = (rolling.windows(width, w)[ok].view(np.int64) for w in (0, 1))
-                    yield pa.RecordBatch.from_arrays([pa.array(h1), pa.array(h2), pa.array(np.full(len(ok), b.column(0)[i].as_py())), pa.array(np.full(len(ok), b.column(1)[i].as_py())), pa.array(ok)], names=["h1", "h2", "doc_id", "k1", "at"])
+        rows = [[], [], [], []]
+        for owner, at, _, _, gone in _by_class(batches):
+            at = at[gone]
+            if len(at):
+                begin = np.flatnonzero(np.r_[True, at[1:] > at[:-1] + width])
+                last = np.r_[begin[1:], len(at)] - 1
+                for column, v in zip(rows, (*owner, np.c_[at[begin], at[last] + width].ravel().tolist())):
+                    column.append(v)
+        yield pa.RecordBatch.from_arrays([*[pa.array(c, pa.int64()) for c in rows[:3]], pa.array(rows[3], pa.list_(pa.int64()))], names=["k1", "k2", "least", "ranges"])
 
     return kernel
 
 
-def _cut(width):
+def _cut(with_text: bool):
+    """Texts without the words of the given ranges."""
+
     def kernel(batches):
         for b in batches:
-            gone, sha, kept = [], [], []
+            sha, kept = [], []
             for i, text in enumerate(_rows(b)):
-                words = text.split()
-                mark = np.zeros(len(words) + 1, np.int64)
-                at = np.array(b.column(2)[i].as_py(), np.int64)
-                np.add.at(mark, at, 1)
-                np.add.at(mark, at + width, -1)
-                covered = np.cumsum(mark[:-1]) > 0
-                left = [w for w, c in zip(words, covered) if not c]
-                gone.append(int(covered.sum()))
-                sha.append(_sha(left))
-                kept.append(b" ".join(left).decode("utf-8", "replace"))
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(gone, pa.int64()), pa.array(sha, pa.string()), pa.array(kept, pa.string())], names=["doc_id", "k1", "gone", "sha", "kept"])
+                words, left, at = text.split(), [], 0
+                ends = b.column(2)[i].as_py()
+                for begin, end in zip(ends[::2], ends[1::2]):
+                    left += words[at:begin]
+                    at = end
+                joined = b" ".join(left + words[at:])
+                sha.append(hashlib.sha256(joined).hexdigest())
+                kept.append(joined.decode("utf-8", "replace") if with_text else None)
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(sha, pa.string()), pa.array(kept, pa.string())], names=["doc_id", "k1", "cut_sha", "kept"])
 
     return kernel
 
 
-def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 50, with_text: bool = False) -> DataFrame:
-    """Per row ``doc_id, n_words, n_removed, kept_sha256`` (and ``cut_text``, null where
+def _levels(docs: DataFrame, id_col: str, text_col: str, width: int, halvings: int):
+    """The rows of the texts, the least id by class, by class the word ranges to remove, and the levels reached."""
+    small_batches(docs.sparkSession)
+    src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(_LAST_ID)).alias("doc_id"), text_bytes(text_col).alias("t"))
+    total = (src.agg(F.sum(F.octet_length("t").cast("long"))).first()[0] or 0) // 5
+    per_bucket = max(1 << 20, math.isqrt(4 * total))
+    buckets = max(1, -(-total // per_bucket))
+    most = max(1 << 20, min(1 << 23, 16 * buckets))
+    level = -(-width // (1 << halvings))
+    dealt = src.mapInArrow(_survey(width, level, buckets, most), _DEALT)
+    state = save(dealt.groupBy("bucket").applyInArrow(_repeated, _ALIVE), "windows")
+    seen = state.where("doc_id is not null").select("doc_id", "n_words", "k1", "k2", F.col("sha").alias("kept_sha256"))
+    first = save(seen.where(F.col("n_words") >= width).groupBy("k1", "k2").agg(F.min("doc_id").alias("least")), "first")
+    alive = state.where("doc_id is null").drop("least").join(first, ["k1", "k2"])
+    columns = ["k1", "k2", "least", "at", "h", "g", "gone"]
+    ranges, longest, now = None, [], None
+    while alive.limit(1).count():
+        by_class = alive.select(*columns).repartition("k1", "k2").sortWithinPartitions("k1", "k2", "least")
+        if level == width:
+            ranges = save(by_class.mapInArrow(_covered(width), "k1 long, k2 long, least long, ranges array<long>"), "ranges")
+        if level >= width:
+            longest.append(save(alive.select("k1", "k2").distinct().withColumn("level", F.lit(level).cast("long")), "level"))
+        longer = 2 * level if level >= width else -(-width // (1 << (halvings - 1)))
+        halvings -= 1
+        dealt = by_class.mapInArrow(_lengthen(longer - level, buckets, most), _DEALT)
+        after = save(dealt.groupBy("bucket").applyInArrow(_repeated, _ALIVE), "windows")
+        if now is not None:
+            forget(now)
+        alive, now, level = after, after, longer
+    return src, seen, first, ranges, longest
+
+
+def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 50, with_text: bool = False, halvings: int = 1) -> DataFrame:
+    """Per row ``doc_id, n_words, n_removed, kept_sha256, longest_repeat`` (and ``cut_text``, null where
     nothing goes, on request).
 
     A word goes if a window of ``width`` words that covers it also starts in a document
-    with a smaller id. Windows are judged on the input. Null texts have no words; texts
+    with a smaller id. Windows are judged on the input. ``longest_repeat`` is the largest of width, 2 width,
+    4 width .. at which a window of the row is also in another document, 0 if none. Null texts have no words; texts
     shorter than a window keep all. Null ids count as larger than all others. Rows with
     equal id and text get equal results; extra columns are ignored.
 
-    Documents with equal word sequences are one class: only its smallest id is searched,
-    the others lose every word. Texts are shuffled once, and again only those that hold
-    a repeated half window.
+    Documents with equal word sequences are one class: only its smallest id keeps words. Levels start at
+    ``width / 2^halvings`` words. Only texts that lose words are read a second time.
     """
-    seen, first, texts, found = _candidates(docs, id_col, text_col, width)
-    low = save(found.groupBy("h1", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h1", "h2", "lo"), "low")
-    hits = found.join(low, ["h1", "h2"]).where("doc_id > lo").groupBy("doc_id", "k1").agg(F.collect_list("at").alias("at"))
-    cut = texts.select("doc_id", "k1", "t").join(hits, ["doc_id", "k1"]).select("doc_id", "k1", "at", "t").mapInArrow(_cut(width), "doc_id long, k1 long, gone long, sha string, kept string")
-    cut = save(cut if with_text else cut.drop("kept"), "cut")
-    forget(found, texts, low)
-    out = seen.drop("picks").join(first, ["k1", "k2"], "left").join(cut, ["doc_id", "k1"], "left")
+    src, seen, first, ranges, longest = _levels(docs, id_col, text_col, width, halvings)
+    removed = F.aggregate(F.sequence(F.lit(0), F.size("ranges") - 1), F.lit(0).cast("long"), lambda s, i: F.when(i % 2 == 1, s + F.get("ranges", i)).otherwise(s - F.get("ranges", i)))
+    out = _with_longest(seen, longest, width).join(first, ["k1", "k2"], "left")
+    if ranges is None:
+        out = out.withColumns({"gone": F.lit(0).cast("long"), "cut_sha": F.lit(None).cast("string"), "kept": F.lit(None).cast("string")})
+    else:
+        hit = ranges.select(F.col("least").alias("doc_id"), "k1", "k2", "ranges", removed.alias("gone"))
+        if _repeated_ids(seen):  # the class key tells rows of one id apart where the text is read again
+            keyed = src.join(hit.select("doc_id").distinct(), "doc_id", "left_semi").mapInArrow(_keyed, "doc_id long, k1 long, t binary")
+            texts = keyed.join(hit, ["doc_id", "k1"]).select("doc_id", "k1", "ranges", "t").dropDuplicates(["doc_id", "k1"])
+        else:
+            texts = src.join(hit, "doc_id").select("doc_id", "k1", "ranges", "t")
+        cut = save(texts.mapInArrow(_cut(with_text), "doc_id long, k1 long, cut_sha string, kept string"), "cut")
+        out = out.join(cut.join(hit.drop("ranges", "k2"), ["doc_id", "k1"]), ["doc_id", "k1"], "left")
     copy = F.coalesce(F.col("least") < F.col("doc_id"), F.lit(False))
     cols = [
         F.nullif("doc_id", F.lit(_LAST_ID)).alias("doc_id"),
         "n_words",
         F.when(copy, F.col("n_words")).otherwise(F.coalesce("gone", F.lit(0))).alias("n_removed"),
-        F.when(copy, F.lit(hashlib.sha256(b"").hexdigest())).otherwise(F.coalesce("sha", "kept_sha256")).alias("kept_sha256"),
+        F.when(copy, F.lit(hashlib.sha256(b"").hexdigest())).otherwise(F.coalesce("cut_sha", "kept_sha256")).alias("kept_sha256"),
+        "longest_repeat",
     ]
     if with_text:
         cols.append(F.when(copy, "").otherwise(F.col("kept")).alias("cut_text"))
     return out.select(*cols)
 
 
-def _candidates(docs: DataFrame, id_col: str, text_col: str, width: int):
-    """The survey, the least id by class, the texts that hold a repeated half window, and their full windows."""
-    small_batches(docs.sparkSession)
-    src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(_LAST_ID)).alias("doc_id"), text_bytes(text_col).alias("t"))
-    seen = save(src.mapInArrow(_survey(width), "doc_id long, n_words long, k1 long, k2 long, kept_sha256 string, picks array<long>"), "survey")
-    first = save(seen.where(F.col("n_words") >= width).groupBy("k1", "k2").agg(F.min("doc_id").alias("least")), "first")
-    heads = seen.join(first.select("k1", "k2", F.col("least").alias("doc_id")), ["k1", "k2", "doc_id"], "left_semi")
-    picks = heads.dropDuplicates(["k1", "k2", "doc_id"]).select("doc_id", "k1", F.posexplode("picks").alias("nr", "h"))
-    picks = save(picks, "picks")
-    # written apart: a join of two plain exchanges is one whose hot keys Spark splits
-    again = save(picks.groupBy("h").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h"), "again")
-    alive = save(picks.join(again, "h", "left_semi").groupBy("doc_id", "k1").agg(F.collect_list("nr").alias("alive")), "alive")
-    forget(picks, again)
-    if _repeated_ids(seen):  # the class key tells rows of one id apart where the text is read again
-        keyed = src.mapInArrow(_keyed, "doc_id long, k1 long, t binary")
-        texts = keyed.join(alive, ["doc_id", "k1"]).select("doc_id", "k1", "alive", "t").dropDuplicates(["doc_id", "k1"])
-    else:
-        texts = src.join(alive, "doc_id").select("doc_id", "k1", "alive", "t")
-    texts = save(texts, "texts")
-    found = texts.select("doc_id", "k1", "alive", "t").mapInArrow(_extend(width), "h1 long, h2 long, doc_id long, k1 long, at long")
-    found = save(found, "windows")
-    forget(alive)
-    return seen, first, texts, found
-
+def _with_longest(seen: DataFrame, longest: list[DataFrame], width: int) -> DataFrame:
+    """``seen`` with the longest level; a class of several ids repeats as a whole."""
+    many = seen.where(F.col("n_words") >= width).groupBy("k1", "k2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.max("n_words").alias("n")).where("lo < hi")
+    best = many.select("k1", "k2", (F.pow(F.lit(2.0), F.floor(F.log2(F.col("n") / width))) * width).cast("long").alias("level"))
+    for level in longest:
+        best = best.union(level)
+    best = save(best.groupBy("k1", "k2").agg(F.max("level").alias("level")), "longest")
+    return seen.join(best, ["k1", "k2"], "left").withColumn("longest_repeat", F.coalesce("level", F.lit(0).cast("long"))).drop("level")
 
-def longest_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 50) -> DataFrame:
-    """``doc_id, longest``: the largest of width, 2 width, 4 width .. at which a window of the row is also in another document; 0 if none.
 
-    A window of twice the length repeats only if both halves do, so each level joins the
-    survivors of the last with themselves; it ends when no window survives.
-    """
-    seen, first, texts, found = _candidates(docs, id_col, text_col, width)
-    repeated = lambda rows: rows.join(rows.groupBy("h1", "h2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("h1", "h2"), ["h1", "h2"], "left_semi")
-    level, now, best = width, save(repeated(found), "level"), None
-    while now.limit(1).count():
-        here = now.select("doc_id", "k1").distinct().withColumn("longest", F.lit(level).cast("long"))
-        best = here if best is None else best.unionByName(here)
-        right = now.select("doc_id", "k1", (F.col("at") - level).alias("at"), F.col("h1").alias("r1"), F.col("h2").alias("r2"))
-        pairs = now.join(right, ["doc_id", "k1", "at"])
-        now = save(repeated(pairs.select(F.xxhash64("h1", "r1").alias("h1"), F.xxhash64("r2", "h2").alias("h2"), "doc_id", "k1", "at")), "level")
-        level *= 2
-    forget(found, texts)
-    # a class of equal texts repeats as a whole
-    many = seen.groupBy("k1", "k2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi")).where("lo < hi").select("k1", "k2", F.lit(True).alias("many"))
-    out = seen.join(many, ["k1", "k2"], "left")
-    whole = F.when(F.col("many") & (F.col("n_words") >= width), (F.pow(F.lit(2.0), F.floor(F.log2(F.col("n_words") / width))) * width).cast("long")).otherwise(0)
-    if best is None:
-        return out.select(F.nullif("doc_id", F.lit(_LAST_ID)).alias("doc_id"), whole.alias("longest"))
-    top = best.groupBy("doc_id", "k1").agg(F.max("longest").alias("longest"))
-    return out.join(top, ["doc_id", "k1"], "left").select(F.nullif("doc_id", F.lit(_LAST_ID)).alias("doc_id"), F.greatest(whole, F.coalesce("longest", F.lit(0))).alias("longest"))
+def longest_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 50, halvings: int = 0) -> DataFrame:
+    """``doc_id, longest``: the largest of width, 2 width, 4 width .. at which a window of the row is also in another document; 0 if none."""
+    _, seen, _, _, longest = _levels(docs, id_col, text_col, width, halvings)
+    return _with_longest(seen, longest, width).select(F.nullif("doc_id", F.lit(_LAST_ID)).alias("doc_id"), F.col("longest_repeat").alias("longest"))
 
 
 def _keyed(batches):
     for b in batches:
-        keys = [int.from_bytes(xxhash.xxh3_128_digest(b" ".join(t.split()))[:8], "big", signed=True) for t in _rows(b)]
+        keys = [_class(t.split())[0] for t in _rows(b)]
         yield pa.RecordBatch.from_arrays([b.column(0), pa.array(keys, pa.int64()), b.column(1)], names=["doc_id", "k1", "t"])
 
 
 def _repeated_ids(seen: DataFrame) -> bool:
     return bool(seen.groupBy("doc_id").count().where("count > 1").limit(1).count())
+
+
+def oracle(levels: int = 9) -> str:
+    """SQL for the same rows; ``longest_repeat`` follows ``levels`` doublings, enough for texts below 25,600 words."""
+    parts = [
+        r"""WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents)""",
+        "s AS (SELECT doc_id, unnest(range(len(w) - 49)) AS p, w FROM d WHERE len(w) >= 50)",
+        "h0 AS (SELECT doc_id, p, md5(array_to_string(w[p + 1 : p + 50], ' ')) AS h FROM s)",
+    ]
+    for k in range(levels):
+        parts.append(f"m{k} AS (SELECT h, min(doc_id) AS lo FROM h{k} GROUP BY h HAVING min(doc_id) < max(doc_id))")
+        parts.append(f"r{k} AS (SELECT doc_id, p, h, lo FROM h{k} JOIN m{k} USING (h))")
+        parts.append(f"h{k + 1} AS (SELECT a.doc_id, a.p, md5(a.h || b.h) AS h FROM r{k} a JOIN r{k} b ON a.doc_id = b.doc_id AND b.p = a.p + {50 << k})")
+    parts.append("b AS (SELECT doc_id, max(n) AS n FROM (" + " UNION ALL ".join(f"SELECT doc_id, {50 << k} AS n FROM r{k}" for k in range(levels)) + ") GROUP BY doc_id)")
+    parts.append("g AS (SELECT DISTINCT doc_id, p + i AS place FROM r0, range(50) x(i) WHERE doc_id > lo)")
+    parts.append("t AS (SELECT doc_id, unnest(w) AS word, unnest(range(len(w))) AS place FROM d)")
+    parts.append("k AS (SELECT doc_id, count(*) FILTER (WHERE g.place IS NOT NULL) AS gone, string_agg(word, ' ' ORDER BY t.place) FILTER (WHERE g.place IS NULL) AS kept FROM t LEFT JOIN g USING (doc_id, place) GROUP BY doc_id)")
+    return ",\n".join(parts) + "\nSELECT doc_id, len(w)::BIGINT AS n_words, coalesce(gone, 0)::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256, coalesce(n, 0)::BIGINT AS longest_repeat FROM d LEFT JOIN k USING (doc_id) LEFT JOIN b USING (doc_id)"
+
+
+ORACLE = oracle()

@@ -65,6 +65,8 @@ def test_substring(docs, rows, none):
         want[(None if d == last else d, len(w), len(gone), hashlib.sha256(kept.encode()).hexdigest())] += 1
     got = Counter(tuple(r) for r in substring.repeated_windows(docs).select("doc_id", "n_words", "n_removed", "kept_sha256").collect())
     assert got == want and sum(r[2] for r in want) > 1000
+    deeper = substring.repeated_windows(docs, halvings=3).select("doc_id", "n_words", "n_removed", "kept_sha256")
+    assert Counter(tuple(r) for r in deeper.collect()) == want
     assert substring.repeated_windows(none).count() == 0
 
 
@@ -326,9 +328,9 @@ def test_sql_oracles(spark):
     import duckdb
 
     con = duckdb.connect()
-    for name in ("documents", "pages"):
+    for name in ("documents", "pages", "embeddings"):
         con.execute(f"create view {name} as select * from read_parquet('{DATA}/{name}.parquet')")
-    for key in ("op4_warc_revisits", "op9_source_mixing"):
+    for key in queries.ORACLES:
         df = queries.QUERIES[key](spark, DATA)
         order = sorted(df.columns)
         rel = con.sql(queries.ORACLES[key])
