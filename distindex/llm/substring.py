@@ -16,6 +16,7 @@ import math
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -158,10 +159,10 @@ def _repeated(t: pa.Table) -> pa.Table:
     """
     names = [c.split()[0] for c in _ALIVE.split(", ")]
     kinds = [pa.int64()] * 4 + [pa.string(), pa.int64()] + [pa.binary()] * 4
-    plain = t.filter(pa.compute.is_valid(t.column("doc_id")))
+    plain = t.filter(pc.is_valid(t.column("doc_id")))
     out = [*[plain.column(n) for n in names[:5]], *[pa.nulls(plain.num_rows, k) for k in kinds[5:]]]
     passed = pa.table(out, schema=pa.schema(list(zip(names, kinds))))
-    held = t.filter(pa.compute.is_null(t.column("doc_id")))
+    held = t.filter(pc.is_null(t.column("doc_id")))
     if not held.num_rows:
         return passed
     join = lambda name, kind: np.concatenate([np.frombuffer(x.as_py(), kind) for x in held.column(name)])
