@@ -4,9 +4,11 @@ The first level holds every window of a fraction of the length sought. Windows t
 text has go; of the others, two that lie a step apart make a window of the next level, twice as
 long (or as long as sought). Levels go on past the length sought until no window survives.
 
-Texts are read once, for the first level: a task deals its window hashes to buckets of the hash
-space, many to a row, and a bucket's task keeps the windows of two or more texts. A later level
-is made from the places and hashes of the survivors alone.
+Texts are read once, for the first level: a task deals its window hashes to buckets, many to a
+row, and a bucket's task keeps the windows of two or more texts. The bucket follows from the least
+hash of three words inside a window, so neighbouring windows travel in runs. Windows that many texts of
+one task have are known to repeat there: they stay out of the buckets but for one notice of each, so no bucket
+holds more than a few rows a task of a window that is everywhere. A later level is made from the places and hashes of the survivors alone.
 """
 
 from __future__ import annotations
@@ -81,47 +83,111 @@ def _class(words) -> tuple[int, int, bytes]:
     return int.from_bytes(key[:8], "big", signed=True), int.from_bytes(key[8:], "big", signed=True), joined
 
 
-_DEALT = "bucket int, doc_id long, n_words long, k1 long, k2 long, sha string, owners binary, low binary, high binary, h binary, g binary"
+_DEALT = "bucket int, doc_id long, n_words long, k1 long, k2 long, sha string, least long, owners binary, at binary, h binary, g binary, m binary, known binary"
 _NAMES = [c.split()[0] for c in _DEALT.split(", ")]
-_KINDS = [pa.int32(), *[pa.int64()] * 4, pa.string(), *[pa.binary()] * 5]
+_KINDS = [pa.int32(), *[pa.int64()] * 4, pa.string(), pa.int64(), *[pa.binary()] * 6]
+_CROWD = 8  # texts of one task that share a window before it counts as known
+
+
+def _breaks(*columns) -> np.ndarray:
+    """Places at which any of the columns changes."""
+    change = columns[0][1:] != columns[0][:-1]
+    for c in columns[1:]:
+        change = change | (c[1:] != c[:-1])
+    return np.flatnonzero(np.r_[True, change]) if len(columns[0]) else np.zeros(0, np.int64)
+
+
+def _spread(starts, sizes) -> np.ndarray:
+    """Indexes of all elements of pieces given by start and size."""
+    ends = np.cumsum(sizes)
+    return np.arange(ends[-1] if len(ends) else 0) + np.repeat(starts - (ends - sizes), sizes)
 
 
 class _Dealer:
-    """Windows of one class of equal texts after another, dealt to buckets by hash; a row holds those of one bucket.
+    """Windows of one class of equal texts after another, dealt to buckets in runs; a row holds those of one bucket.
 
-    A row's ``owners`` are (k1, k2, least id, windows) of the classes; places are split in halves of 16 bits
-    and, like the hashes ``h`` and ``g``, lie one after the other.
+    A window has a place, two hashes (``g`` is None where it equals ``h``) and the least hash ``m`` that names its
+    bucket. A row's ``owners`` are (k1, k2, least id, place << 32 | windows, m) of the runs; ``known`` are hashes that
+    repeat inside the task. Rows with a class of their own are windows that need no bucket.
     """
 
     def __init__(self, buckets: int, most: int):
         self.buckets, self.most = buckets, most
-        self.parts, self.size = [], 0
+        self.parts, self.size, self.turn = [], 0, 0
 
-    def add(self, owner: tuple[int, int, int], at, h, g=None):
-        self.parts.append((owner, at, h, g))
-        self.size += len(h)
+    def add(self, owner: tuple[int, int, int], at, h, g, m):
+        if len(h):
+            self.parts.append((owner, at, h, g, m))
+            self.size += len(h)
         if self.size >= self.most:
             yield self.flush()
 
     def flush(self) -> pa.RecordBatch:
         parts, self.parts, self.size = self.parts, [], 0
         out = [[] for _ in _NAMES]
+
+        def row(bucket, owner=(None, None, None), **blobs):
+            for name, column in zip(_NAMES, out):
+                column.append(blobs.get(name))
+            for name, v in zip(("bucket", "k1", "k2", "least"), (bucket, *owner)):
+                out[_NAMES.index(name)][-1] = v
+
         if parts:
-            owner = np.repeat(np.arange(len(parts)), [len(p[1]) for p in parts])
-            at, h = (np.concatenate([p[i] for p in parts]) for i in (1, 2))
-            g = None if parts[0][3] is None else np.concatenate([p[3] for p in parts])
-            bucket = (h >> np.uint64(33)).astype(np.int64) % self.buckets
+            own = np.repeat(np.arange(len(parts)), [len(p[1]) for p in parts])
+            at, h, m = (np.concatenate([p[i] for p in parts]) for i in (1, 2, 4))
+            g = h if parts[0][3] is None else np.concatenate([p[3] for p in parts])
+            crowd = self._crowded(own, h, g)
+            for b, hashes in self._notices(h[crowd], g[crowd], m[crowd]):
+                row(b, known=hashes.tobytes())
+            at_, h_, g_, m_, own_ = (x[crowd] for x in (at, h, g, m, own))
+            begin = _breaks(own_)
+            for i, j in zip(begin, np.r_[begin[1:], len(own_)]):
+                self.turn += 1
+                row(self.turn % self.buckets, parts[own_[i]][0], at=at_[i:j].astype(np.uint32).tobytes(), h=h_[i:j].tobytes(), g=g_[i:j].tobytes(), m=m_[i:j].tobytes())
+            at, h, g, m, own = (x[~crowd] for x in (at, h, g, m, own))
+            begin = _breaks(own, at - np.arange(len(at)), m)
+            size = np.diff(np.r_[begin, len(at)])
+            bucket = self._bucket(m[begin])
             by = np.argsort(bucket, kind="stable")
-            ids = np.array([p[0] for p in parts], np.int64)
-            used, begin = np.unique(bucket[by], return_index=True)
-            for b, i, j in zip(used.tolist(), begin, np.r_[begin[1:], len(by)]):
-                pick = by[i:j]
-                who, many = np.unique(owner[pick], return_counts=True)
-                values = (b, None, None, None, None, None, np.c_[ids[who], many].tobytes(), (at[pick] & 0xFFFF).astype(np.uint16).tobytes(), (at[pick] >> 16).astype(np.uint16).tobytes(), h[pick].tobytes(), None if g is None else g[pick].tobytes())
-                for column, v in zip(out, values):
-                    column.append(v)
+            ids = np.array([p[0] for p in parts], np.int64)[own[begin]] if len(begin) else np.zeros((0, 3), np.int64)
+            owners = np.c_[ids, at[begin] << 32 | size, m[begin].view(np.int64)][by]
+            pick = _spread(begin[by], size[by])
+            cut = _breaks(bucket[by])
+            ends = np.r_[0, np.cumsum(size[by])]
+            for i, j in zip(cut, np.r_[cut[1:], len(by)]):
+                mine = pick[ends[i] : ends[j]]
+                row(int(bucket[by[i]]), owners=owners[i:j].tobytes(), h=h[mine].tobytes(), g=None if parts[0][3] is None else g[mine].tobytes())
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, _KINDS)], names=_NAMES)
 
+    def _bucket(self, m: np.ndarray) -> np.ndarray:
+        return (_mixed(m, 0x9FB21C651E98DF25) >> np.uint64(24)).astype(np.int64) % self.buckets
+
+    def _crowded(self, own, h, g) -> np.ndarray:
+        """Marks the windows that ``_CROWD`` or more classes of this flush have."""
+        by = np.argsort(h, kind="stable") if g is h else np.lexsort((g, h))
+        begin = _breaks(h[by], g[by])
+        size = np.diff(np.r_[begin, len(h)])
+        mark = np.zeros(len(h), bool)
+        for i, n in zip(begin[size >= _CROWD], size[size >= _CROWD]):
+            if len(np.unique(own[by[i : i + n]])) >= _CROWD:
+                mark[by[i : i + n]] = True
+        return mark
+
+    def _notices(self, h, g, m):
+        bucket = self._bucket(m)
+        for b in np.unique(bucket).tolist():
+            yield b, np.unique(np.c_[h[bucket == b], g[bucket == b]], axis=0)
+
+
+def _least(codes: np.ndarray, width: int, powers: _Powers) -> np.ndarray:
+    """Of every window of ``width`` words, the least hash of three words in a row."""
+    inner = min(3, width)
+    low, have, want = _windows(codes, inner, powers), 1, width - inner + 1
+    while have < want:  # sliding minimum by doubling
+        step = min(have, want - have)
+        low, have = np.minimum(low[:-step], low[step:]), have + step
+    return low
+
 
 def _survey(width: int, start: int, buckets: int, most: int):
     """A row per text, and the windows of the first level of each class that the task has not met."""
@@ -138,70 +204,69 @@ def _survey(width: int, start: int, buckets: int, most: int):
                 if len(words) >= width and (k1, k2) not in met:
                     if len(met) < 200_000:
                         met.add((k1, k2))
-                    h = _windows(np.fromiter(map(cache.__getitem__, words), np.uint64, len(words)), start, powers)
-                    yield from dealer.add((k1, k2, 0), np.arange(len(h)), h)
+                    codes = np.fromiter(map(cache.__getitem__, words), np.uint64, len(words))
+                    h = _windows(codes, start, powers)
+                    yield from dealer.add((k1, k2, 0), np.arange(len(h)), h, None, _least(codes, start, powers))
             n = len(rows[0])
             none = pa.nulls(n, pa.binary())
-            yield pa.RecordBatch.from_arrays([pa.array((np.arange(n) + nr) % buckets, pa.int32()), *[pa.array(c, k) for c, k in zip(rows, _KINDS[1:6])], none, none, none, none, none], names=_NAMES)
+            yield pa.RecordBatch.from_arrays([pa.array((np.arange(n) + nr) % buckets, pa.int32()), *[pa.array(c, k) for c, k in zip(rows, _KINDS[1:6])], pa.nulls(n, pa.int64()), *[none] * 6], names=_NAMES)
             nr += n
         yield dealer.flush()
 
     return kernel
 
 
-_ALIVE = "doc_id long, n_words long, k1 long, k2 long, sha string, least long, at binary, h binary, g binary, gone binary"
+_ALIVE = "doc_id long, n_words long, k1 long, k2 long, sha string, least long, at binary, h binary, g binary, m binary"
+_KEPT = [c.split()[0] for c in _ALIVE.split(", ")]
 
 
 def _repeated(t: pa.Table) -> pa.Table:
-    """Of one bucket: its texts' rows as they are, and by class the windows that two or more classes have.
-
-    ``gone`` marks windows that a class with a smaller least id has.
-    """
-    names = [c.split()[0] for c in _ALIVE.split(", ")]
-    kinds = [pa.int64()] * 4 + [pa.string(), pa.int64()] + [pa.binary()] * 4
-    plain = t.filter(pc.is_valid(t.column("doc_id")))
-    out = [*[plain.column(n) for n in names[:5]], *[pa.nulls(plain.num_rows, k) for k in kinds[5:]]]
-    passed = pa.table(out, schema=pa.schema(list(zip(names, kinds))))
-    held = t.filter(pc.is_null(t.column("doc_id")))
+    """Of one bucket: rows of texts and of known windows as they are, and by class the windows that repeat."""
+    through = pc.is_null(t.column("owners"))
+    passed = t.filter(pc.and_(through, pc.is_null(t.column("known")))).select(_KEPT).combine_chunks()
+    held = t.filter(pc.is_valid(t.column("owners")))
     if not held.num_rows:
         return passed
-    join = lambda name, kind: np.concatenate([np.frombuffer(x.as_py(), kind) for x in held.column(name)])
-    owners = join("owners", np.int64).reshape(-1, 4)
-    at = join("low", np.uint16).astype(np.int64) | join("high", np.uint16).astype(np.int64) << 16
-    h = join("h", np.uint64)
-    g = h if held.column("g")[0].as_py() is None else join("g", np.uint64)
-    classes, number = np.unique(owners[:, :3], axis=0, return_inverse=True)
-    own = np.repeat(number.ravel(), owners[:, 3])
-    by = np.lexsort((own, g, h)) if g is not h else np.lexsort((own, h))
-    at, h, g, own = at[by], h[by], g[by], own[by]
-    begin = np.flatnonzero(np.r_[True, (h[1:] != h[:-1]) | (g[1:] != g[:-1])])
+    join = lambda t, name, kind: np.concatenate([np.zeros(0, kind), *[np.frombuffer(x.as_py(), kind) for x in t.column(name)]])
+    runs = join(held, "owners", np.int64).reshape(-1, 5)
+    size = runs[:, 3] & 0xFFFFFFFF
+    h = join(held, "h", np.uint64)
+    g = h if held.column("g")[0].as_py() is None else join(held, "g", np.uint64)
+    classes, number = np.unique(runs[:, :3], axis=0, return_inverse=True)
+    own = np.repeat(number.ravel(), size)
+    by = np.argsort(h, kind="stable") if g is h else np.lexsort((g, h))
+    begin = _breaks(h[by], g[by])
     many = np.diff(np.r_[begin, len(h)])
-    two = own[begin] != own[begin + many - 1]  # sorted by class: more than one if the ends differ
-    keep = np.repeat(two, many)
-    if not keep.any():
+    two = np.minimum.reduceat(own[by], begin) != np.maximum.reduceat(own[by], begin)
+    known = join(t.filter(pc.is_valid(t.column("known"))), "known", np.uint64).reshape(-1, 2)
+    if len(known):
+        both = np.dtype([("h", np.uint64), ("g", np.uint64)])
+        two |= np.isin(np.c_[h[by[begin]], g[by[begin]]].view(both).ravel(), np.ascontiguousarray(known).view(both).ravel())
+    keep = np.sort(by[np.repeat(two, many)])
+    if not len(keep):
         return passed
-    least = classes[own, 2]
-    gone = (least > np.repeat(np.minimum.reduceat(least, begin), many))[keep]
-    at, h, g, own = at[keep], h[keep], g[keep], own[keep]
+    at = _spread(runs[:, 3] >> 32, size)[keep]
+    h, g, own, m = h[keep], g[keep], own[keep], np.repeat(runs[:, 4], size)[keep]
     by = np.lexsort((at, own))
-    by = by[np.r_[True, (own[by][1:] != own[by][:-1]) | (at[by][1:] != at[by][:-1])]]  # copies met by several tasks
-    at, h, g, own, gone = at[by], h[by], g[by], own[by], gone[by]
-    begin = np.flatnonzero(np.r_[True, own[1:] != own[:-1]])
-    cut = lambda x: pa.array([p.tobytes() for p in np.split(x, begin[1:])], pa.binary())
+    by = by[_breaks(own[by], at[by])]  # copies met by several tasks
+    at, h, g, own, m = at[by], h[by], g[by], own[by], m[by]
+    begin = _breaks(own)
+    cut = lambda x: pa.array([x[i:j].tobytes() for i, j in zip(begin, np.r_[begin[1:], len(x)])], pa.binary())
     k = classes[own[begin]]
     none = pa.nulls(len(k), pa.int64())
-    found = [none, none, pa.array(k[:, 0]), pa.array(k[:, 1]), pa.nulls(len(k), pa.string()), pa.array(k[:, 2]), cut(at.astype(np.uint32)), cut(h), cut(g), cut(gone)]
+    found = [none, none, pa.array(k[:, 0]), pa.array(k[:, 1]), pa.nulls(len(k), pa.string()), pa.array(k[:, 2]), cut(at.astype(np.uint32)), cut(h), cut(g), cut(m)]
     return pa.concat_tables([passed, pa.table(found, schema=passed.schema)])
 
 
 def _by_class(batches):
-    """Rows sorted by class, joined to one per class: owner, places, hashes and marks, by place."""
+    """Rows sorted by class, joined to one per class: owner, places, hashes and least hashes, by place."""
     now, parts = None, []
 
     def one():
-        at, h, g, gone = (np.concatenate([np.frombuffer(p[i], kind) for p in parts]) for i, kind in enumerate((np.uint32, np.uint64, np.uint64, bool)))
+        at, h, g, m = (np.concatenate([np.frombuffer(p[i], kind) for p in parts]) for i, kind in enumerate((np.uint32, np.uint64, np.uint64, np.uint64)))
         by = np.argsort(at, kind="stable")
-        return now, at[by].astype(np.int64), h[by], g[by], gone[by]
+        by = by[_breaks(at[by])]  # a window may be known to one task and found in a bucket by another
+        return now, at[by].astype(np.int64), h[by], g[by], m[by]
 
     for b in batches:
         for k1, k2, least, *rest in zip(*(c.to_pylist() for c in b.columns)):
@@ -219,31 +284,37 @@ def _lengthen(step: int, buckets: int, most: int):
 
     def kernel(batches):
         dealer = _Dealer(buckets, most)
-        for owner, at, h, g, _ in _by_class(batches):
+        for owner, at, h, g, m in _by_class(batches):
             other = np.searchsorted(at, at + step)
             first = np.flatnonzero(at[np.minimum(other, len(at) - 1)] == at + step)
-            if len(first):
-                last = other[first]
-                more = (_mixed(h[first] * np.uint64(3) + _mixed(h[last], 0x9FB21C651E98DF25), 0xC2B2AE3D27D4EB4F), _mixed(g[first] * np.uint64(5) + _mixed(g[last], 0xA0761D6478BD642F), 0xE7037ED1A0B428DB))
-                yield from dealer.add(owner, at[first], *more)
+            last = other[first]
+            one = _mixed(h[first] * np.uint64(3) + _mixed(h[last], 0x9FB21C651E98DF25), 0xC2B2AE3D27D4EB4F)
+            two = _mixed(g[first] * np.uint64(5) + _mixed(g[last], 0xA0761D6478BD642F), 0xE7037ED1A0B428DB)
+            yield from dealer.add(owner, at[first], one, two, m[first])
         yield dealer.flush()
 
     return kernel
 
 
+def _places(batches):
+    """Windows as rows of two hashes, class and place."""
+    for owner, at, h, g, _ in _by_class(batches):
+        n = len(at)
+        yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(g.view(np.int64)), *[pa.array(np.full(n, x)) for x in owner], pa.array(at.astype(np.int32))], names=["h", "g", "k1", "k2", "least", "at"])
+
+
 def _covered(width: int):
-    """By class, the word ranges under the windows that go, as begin, end, begin, end .."""
+    """The word ranges under windows that start at the given places, as begin, end, begin, end .."""
 
     def kernel(batches):
-        rows = [[], [], [], []]
-        for owner, at, _, _, gone in _by_class(batches):
-            at = at[gone]
-            if len(at):
+        for b in batches:
+            out = []
+            for x in b.column(3):
+                at = np.sort(np.array(x.as_py(), np.int64))
                 begin = np.flatnonzero(np.r_[True, at[1:] > at[:-1] + width])
                 last = np.r_[begin[1:], len(at)] - 1
-                for column, v in zip(rows, (*owner, np.c_[at[begin], at[last] + width].ravel().tolist())):
-                    column.append(v)
-        yield pa.RecordBatch.from_arrays([*[pa.array(c, pa.int64()) for c in rows[:3]], pa.array(rows[3], pa.list_(pa.int64()))], names=["k1", "k2", "least", "ranges"])
+                out.append(np.c_[at[begin], at[last] + width].ravel().tolist())
+            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(out, pa.list_(pa.int64()))], names=["k1", "k2", "least", "ranges"])
 
     return kernel
 
@@ -282,12 +353,16 @@ def _levels(docs: DataFrame, id_col: str, text_col: str, width: int, halvings: i
     seen = state.where("doc_id is not null").select("doc_id", "n_words", "k1", "k2", F.col("sha").alias("kept_sha256"))
     first = save(seen.where(F.col("n_words") >= width).groupBy("k1", "k2").agg(F.min("doc_id").alias("least")), "first")
     alive = state.where("doc_id is null").drop("least").join(first, ["k1", "k2"])
-    columns = ["k1", "k2", "least", "at", "h", "g", "gone"]
+    columns = ["k1", "k2", "least", "at", "h", "g", "m"]
     ranges, longest, now = None, [], None
     while alive.limit(1).count():
         by_class = alive.select(*columns).repartition("k1", "k2").sortWithinPartitions("k1", "k2", "least")
-        if level == width:
-            ranges = save(by_class.mapInArrow(_covered(width), "k1 long, k2 long, least long, ranges array<long>"), "ranges")
+        if level == width:  # the one level at which it matters which text has the smallest id
+            rows = save(by_class.mapInArrow(_places, "h long, g long, k1 long, k2 long, least long, at int"), "rows")
+            low = save(rows.groupBy("h", "g").agg(F.min("least").alias("lo"), F.max("least").alias("hi")).where("lo < hi").drop("hi"), "low")
+            gone = rows.join(low, ["h", "g"]).where("least > lo").groupBy("k1", "k2", "least").agg(F.collect_list("at").alias("at"))
+            ranges = save(gone.mapInArrow(_covered(width), "k1 long, k2 long, least long, ranges array<long>"), "ranges")
+            forget(rows, low)
         if level >= width:
             longest.append(save(alive.select("k1", "k2").distinct().withColumn("level", F.lit(level).cast("long")), "level"))
         longer = 2 * level if level >= width else -(-width // (1 << (halvings - 1)))
