@@ -298,19 +298,34 @@ def _lengthen(step: int, buckets: int, most: int):
 
 def _places(batches):
     """Windows as rows of two hashes, class and place."""
-    for owner, at, h, g, _ in _by_class(batches):
-        n = len(at)
-        yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(g.view(np.int64)), *[pa.array(np.full(n, x)) for x in owner], pa.array(at.astype(np.int32))], names=["h", "g", "k1", "k2", "least", "at"])
+    held, size = [], 0
+
+    def rows():
+        n = [len(x[1]) for x in held]
+        columns = [*(np.concatenate([x[i] for x in held]).view(np.int64) for i in (2, 3)), *(np.repeat([x[0][i] for x in held], n) for i in range(3))]
+        return pa.RecordBatch.from_arrays([*map(pa.array, columns), pa.array(np.concatenate([x[1] for x in held]).astype(np.int32))], names=["h", "g", "k1", "k2", "least", "at"])
+
+    for one in _by_class(batches):
+        held.append(one)
+        size += len(one[1])
+        if size >= 50_000:
+            yield rows()
+            held, size = [], 0
+    if held:
+        yield rows()
 
 
 def _covered(width: int):
-    """The word ranges under windows that start at the given places, as begin, end, begin, end .."""
+    """The word ranges under windows whose starts are bits of numbered 64-bit masks, as begin, end, begin, end .."""
 
     def kernel(batches):
         for b in batches:
             out = []
             for x in b.column(3):
-                at = np.sort(np.array(x.as_py(), np.int64))
+                at = np.array(sorted((m["nr"], m["mask"]) for m in x.as_py()), np.int64)
+                bits = np.unpackbits(at[:, 1:].copy().view(np.uint8), axis=1, bitorder="little")
+                row, bit = np.nonzero(bits)
+                at = at[row, 0] * 64 + bit
                 begin = np.flatnonzero(np.r_[True, at[1:] > at[:-1] + width])
                 last = np.r_[begin[1:], len(at)] - 1
                 out.append(np.c_[at[begin], at[last] + width].ravel().tolist())
@@ -360,7 +375,8 @@ def _levels(docs: DataFrame, id_col: str, text_col: str, width: int, halvings: i
         if level == width:  # the one level at which it matters which text has the smallest id
             rows = save(by_class.mapInArrow(_places, "h long, g long, k1 long, k2 long, least long, at int"), "rows")
             low = save(rows.groupBy("h", "g").agg(F.min("least").alias("lo"), F.max("least").alias("hi")).where("lo < hi").drop("hi"), "low")
-            gone = rows.join(low, ["h", "g"]).where("least > lo").groupBy("k1", "k2", "least").agg(F.collect_list("at").alias("at"))
+            gone = rows.join(low, ["h", "g"]).where("least > lo").groupBy("k1", "k2", "least", F.expr("at div 64").alias("nr")).agg(F.expr("bit_or(shiftleft(1L, at % 64))").alias("mask"))
+            gone = gone.groupBy("k1", "k2", "least").agg(F.collect_list(F.struct("nr", "mask")).alias("starts"))
             ranges = save(gone.mapInArrow(_covered(width), "k1 long, k2 long, least long, ranges array<long>"), "ranges")
             forget(rows, low)
         if level >= width:

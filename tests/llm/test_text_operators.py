@@ -70,6 +70,29 @@ def test_substring(docs, rows, none):
     assert substring.repeated_windows(none).count() == 0
 
 
+def test_substring_with_a_window_that_many_texts_have(spark):
+    import random
+
+    rnd = random.Random(8)
+    shared = [f"s{i}" for i in range(200)]
+    rows = []
+    for i in range(60):
+        begin, own = rnd.randint(0, 100), [f"o{rnd.randint(0, 5)}" for _ in range(rnd.randint(0, 80))]
+        rows.append((i, " ".join([*own, *shared[begin : begin + rnd.randint(30, 100)], *own])))
+    table = spark.createDataFrame(rows, "doc_id long, text string")
+    words = [t.split() for _, t in rows]
+    first = {}
+    for d, w in enumerate(words):
+        for at in range(len(w) - 49):
+            first.setdefault(tuple(w[at : at + 50]), d)
+    want = {}
+    for d, w in enumerate(words):
+        want[d] = len({i for at in range(len(w) - 49) if first[tuple(w[at : at + 50])] < d for i in range(at, at + 50)})
+    for parts in (1, 7):
+        got = {r["doc_id"]: r["n_removed"] for r in substring.repeated_windows(table.repartition(parts)).collect()}
+        assert got == want
+
+
 def test_longest_repeats(docs, rows, none):
     words = [(d, SPACE.findall(t)) for d, t, _ in rows]
     want = {}
