@@ -116,6 +116,7 @@ class CostParams:
     pipeline: bool = False  # a subquery's CPU work overlaps its fetches
     early_stop_frac: float = 1.0  # share of each list that is read
     doc_fetch_bytes: int = 0  # bytes read per answer document
+    open_rate: float = 0.0  # queries a second that arrive from outside; 0 is the closed system
 
     def with_(self, **changes) -> "CostParams":
         return replace(self, **changes)

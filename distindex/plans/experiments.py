@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, replace
 
+import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -11,7 +12,7 @@ from ..operators import cost as costs
 from ..operators import search
 from ..operators.index import Corpus, fragmentation, list_stats, union_layouts
 from ..params import CorpusParams, CostParams, Exec, Layout, Topology
-from ..simulate import Config, simulate
+from ..simulate import Config, Measured, simulate
 from ..sources import tables
 from . import query as lang
 
@@ -46,11 +47,11 @@ WORKLOADS: dict[str, Workload] = {
     "stripe": Workload("stripe_frac", (0.0, 0.001, 0.01, 0.1, 0.5, 1.0), ("per_disk", "per_bus", "per_host", "global", "rarest_first"), extra=({}, {"lan_mbits": 100.0})),
     "keywords": Workload("keywords", (1, 2, 3, 5, 8, 10, 15, 20), (*MAIN, "adaptive")),
     "hosts16": Workload("seek_ms", (2, 6, 20, 40, 60, 80), MAIN, Topology(16, 1, 2), CostParams(lan_mbits=100.0)),
-    "caveats": Workload("option", ("none", "documents", "pipeline", "early_stop", "broadcast"), ("per_host", "global", "rarest_first")),
+    "caveats": Workload("option", ("none", "documents", "pipeline", "early_stop", "broadcast", "open"), ("per_host", "global", "rarest_first")),
 }
 
 
-def configs(name: str, cost: CostParams | None = None, corpus: CorpusParams = CorpusParams(), most_queries: int = 3000, sweep: tuple | None = None) -> list[tuple[str, str, str, Config]]:
+def configs(name: str, cost: CostParams | None = None, corpus: CorpusParams = CorpusParams(), most_queries: int | None = None, sweep: tuple | None = None) -> list[tuple[str, str, str, Config]]:
     """``(sweep value, column, variant, configuration)`` of a workload."""
     w = WORKLOADS[name]
     out = []
@@ -64,7 +65,7 @@ def configs(name: str, cost: CostParams | None = None, corpus: CorpusParams = Co
                 elif w.sweep_name == "keywords":
                     k = replace(k, keywords=value)
                 elif w.sweep_name == "option":
-                    c = c.with_(**{"none": {}, "documents": {"doc_fetch_bytes": 4096}, "pipeline": {"pipeline": True}, "early_stop": {"early_stop_frac": 0.5}, "broadcast": {"broadcast": True}}[value])
+                    c = c.with_(**{"none": {}, "documents": {"doc_fetch_bytes": 4096}, "pipeline": {"pipeline": True}, "early_stop": {"early_stop_frac": 0.5}, "broadcast": {"broadcast": True}, "open": {"open_rate": 1.0}}[value])
                 elif w.sweep_name != "base":
                     c = c.with_(**{w.sweep_name: value})
                 variant = ",".join(f"{a}={b:g}" for a, b in changes.items())
@@ -103,6 +104,24 @@ def table_run(corpus: Corpus, u: float = 0.0025, n: int = 200, k: int = 5, topo:
     return out
 
 
+def measured_lists(corpus: Corpus, layout: Layout, u: float, topo: Topology = Topology(), cost: CostParams = CostParams()) -> Measured:
+    """What the simulator needs of real lists: the query words are a bounded share of the vocabulary."""
+    n, shards = corpus.query_words(u), layout.shards(topo)
+    rows = list_stats(corpus.index(layout, topo).where(F.col("rank") < n), cost).select("shard", "rank", "blocks").toArrow()
+    blocks = np.zeros((shards, n), np.int64)
+    blocks[rows.column("shard").to_numpy(), rows.column("rank").to_numpy()] = rows.column("blocks").to_numpy()
+    df = corpus.vocab.where(F.col("rank") < n).orderBy("rank").select("df").toArrow().column("df").to_numpy()
+    return Measured(tuple(map(tuple, blocks.tolist())), tuple((df / corpus.documents).tolist()), corpus.documents)
+
+
+def measured_run(corpus: Corpus, u: float = 0.0025, k: int = 5, seeds: int = 1, topo: Topology = Topology(), cost: CostParams = CostParams(), columns: tuple[str, ...] = tuple(COLUMNS)) -> DataFrame:
+    """The closed simulation on the lists of a real corpus: ``layout, seed, metric, value``."""
+    shape = CorpusParams(corpus.documents, max(1, corpus.tokens // max(1, corpus.documents)), corpus.words, k, corpus.query_words(u) / corpus.words)
+    lists = {x: measured_lists(corpus, x, u, topo, cost) for x in {COLUMNS[c][0] for c in columns}}
+    found = simulate(corpus.spark, [Config(c, *COLUMNS[c], topo, cost, shape, measured=lists[COLUMNS[c][0]]) for c in columns], seeds)
+    return found.withColumnRenamed("config_id", "layout")
+
+
 def conservation(corpus: Corpus, topo: Topology = Topology(), cost: CostParams = CostParams()) -> DataFrame:
     """``layout, entries, lists, blocks, wasted_bytes``: equal entries, waste growing with the number of shards."""
 
@@ -137,15 +156,21 @@ def run(spark: SparkSession, workload: str, source: str = "model", sf_dir: str |
     return out.select(F.lit(workload).alias("workload"), F.lit(w.sweep_name).alias("sweep_name"), "sweep_value", "layout", "device", "ms_per_query", "x_max", "r_min", "bottleneck")
 
 
-def answers_by_length(corpus: Corpus, lengths: tuple[int, ...] = (1, 2, 3, 5, 8), u: float = 0.0025, n: int = 200) -> DataFrame:
-    """``k, queries, empty, mean_docs``: how answers shrink with more keywords on a real corpus."""
-    out = None
-    for k in lengths:
-        q = lang.portable_queries(corpus.spark, n, k, corpus.query_words(u))
-        a = search.conjunction(corpus.lists, q).groupBy("query_id").agg(F.count("*").alias("docs"))
-        row = a.agg((F.lit(n) - F.count("*")).alias("empty"), (F.coalesce(F.sum("docs"), F.lit(0)) / n).alias("mean_docs")).select(F.lit(k).alias("k"), F.lit(n).cast("long").alias("queries"), "empty", "mean_docs")
-        out = row if out is None else out.unionByName(row)
-    return out
+def answers_by_length(corpus: Corpus, lengths: tuple[int, ...] = (1, 2, 3, 5, 8), shares: tuple[float, ...] = (0.0025,), n: int = 200) -> DataFrame:
+    """``u, k, queries, empty, mean_docs``: how answers shrink with more keywords, for several query vocabularies.
+
+    One plan for the whole grid: a cell's queries are rows of one table.
+    """
+    cells = [(u, k) for u in shares for k in lengths]
+    q = None
+    for i, (u, k) in enumerate(cells):
+        mine = lang.portable_queries(corpus.spark, n, k, corpus.query_words(u)).select((F.col("query_id") + i * n).alias("query_id"), "rank")
+        q = mine if q is None else q.unionByName(mine)
+    docs = corpus.conjunction(q).groupBy("query_id").agg(F.count("*").alias("docs"))
+    grid = corpus.spark.createDataFrame([(i, u, k) for i, (u, k) in enumerate(cells)], "cell long, u double, k int")
+    per = docs.groupBy(F.floor(F.col("query_id") / n).alias("cell")).agg(F.count("*").alias("met"), F.sum("docs").alias("docs"))
+    met, found = F.coalesce("met", F.lit(0)), F.coalesce("docs", F.lit(0))
+    return grid.join(per, "cell", "left").select("u", "k", F.lit(n).cast("long").alias("queries"), (n - met).cast("long").alias("empty"), (found / n).alias("mean_docs"))
 
 
 def open_replay(corpus: Corpus, arrivals: DataFrame, layout: Layout = Layout.PER_HOST, u: float = 0.0025, topo: Topology = Topology(), cost: CostParams = CostParams(), k: int = 5) -> DataFrame:

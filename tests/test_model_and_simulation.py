@@ -93,8 +93,9 @@ def base(spark):
 def test_operational_laws(base):
     p = base.groupBy("layout", "seed").pivot("metric").agg(F.first("value")).collect()
     for r in p:
-        jobs = r["throughput"] * r["mean_response_s"]  # a closed system of 16; those under way at the end are not in the mean
-        assert abs(jobs - 16) < 2 * 16 * jobs / r["queries"] + 0.05
+        ended = r["throughput"] * r["mean_response_s"]
+        assert abs(r["jobs"] - 16) < 1e-6  # a closed system of 16, with the time of queries under way at the end
+        assert abs(ended + r["jobs_under_way"] - 16) < 1e-6 and r["jobs_under_way"] >= 0
         assert max(r["disk_util"], r["bus_util"], r["cpu_util"], r["lan_util"]) <= 100.0001
 
 
