@@ -4,7 +4,7 @@ The first level holds every window of a fraction of the length sought. Windows t
 text has go; of the others, two that lie a step apart make a window of the next level, twice as
 long (or as long as sought). Levels go on past the length sought until no window survives.
 
-Texts are read once, for the first level: a task deals its window hashes to buckets, many to a
+A class of equal texts is known by 64 bits of a hash and its least id. Texts are read once, for the first level: a task deals its window hashes to buckets, many to a
 row, and a bucket's task keeps the windows of two or more texts. The bucket follows from the least
 hash of three words inside a window, so neighbouring windows travel in runs. Windows that many texts of
 one task have are known to repeat there: they stay out of the buckets but for one notice of each, so no bucket
@@ -83,9 +83,9 @@ def _class(words) -> tuple[int, int, bytes]:
     return int.from_bytes(key[:8], "big", signed=True), int.from_bytes(key[8:], "big", signed=True), joined
 
 
-_DEALT = "bucket int, doc_id long, n_words long, k1 long, k2 long, sha string, least long, owners binary, at binary, h binary, g binary, m binary, known binary"
+_DEALT = "bucket int, doc_id long, n_words long, k1 long, k2 long, sha string, least long, owners binary, leasts binary, at binary, size binary, m binary, h binary, high binary, g binary, known binary"
 _NAMES = [c.split()[0] for c in _DEALT.split(", ")]
-_KINDS = [pa.int32(), *[pa.int64()] * 4, pa.string(), pa.int64(), *[pa.binary()] * 6]
+_KINDS = [pa.int32(), *[pa.int64()] * 4, pa.string(), pa.int64(), *[pa.binary()] * 9]
 _CROWD = 8  # texts of one task that share a window before it counts as known
 
 
@@ -106,8 +106,9 @@ def _spread(starts, sizes) -> np.ndarray:
 class _Dealer:
     """Windows of one class of equal texts after another, dealt to buckets in runs; a row holds those of one bucket.
 
-    A window has a place, two hashes (``g`` is None where it equals ``h``) and the least hash ``m`` that names its
-    bucket. A row's ``owners`` are (k1, k2, least id, place << 32 | windows, m) of the runs; ``known`` are hashes that
+    A window has a place, a hash ``h`` (48 bits at the first level, and then 64 with a second hash ``g``) and the least
+    hash ``m`` that names its bucket. By run, ``owners``, ``leasts`` (none at the first level), ``at``, ``size`` and ``m``
+    lie one after the other, and by window the low 32 bits of ``h``, its ``high`` bits and ``g``. ``known`` are hashes that
     repeat inside the task. Rows with a class of their own are windows that need no bucket.
     """
 
@@ -115,7 +116,7 @@ class _Dealer:
         self.buckets, self.most = buckets, most
         self.parts, self.size, self.turn = [], 0, 0
 
-    def add(self, owner: tuple[int, int, int], at, h, g, m):
+    def add(self, owner: tuple[int, int], at, h, g, m):
         if len(h):
             self.parts.append((owner, at, h, g, m))
             self.size += len(h)
@@ -126,41 +127,44 @@ class _Dealer:
         parts, self.parts, self.size = self.parts, [], 0
         out = [[] for _ in _NAMES]
 
-        def row(bucket, owner=(None, None, None), **blobs):
+        def row(bucket, owner=(None, None), **blobs):
+            values = {"bucket": bucket, "k1": owner[0], "least": owner[1]} | {n: x if x is None else x.tobytes() for n, x in blobs.items()}
             for name, column in zip(_NAMES, out):
-                column.append(blobs.get(name))
-            for name, v in zip(("bucket", "k1", "k2", "least"), (bucket, *owner)):
-                out[_NAMES.index(name)][-1] = v
+                column.append(values.get(name))
 
         if parts:
             own = np.repeat(np.arange(len(parts)), [len(p[1]) for p in parts])
             at, h, m = (np.concatenate([p[i] for p in parts]) for i in (1, 2, 4))
             g = h if parts[0][3] is None else np.concatenate([p[3] for p in parts])
+            alone = parts[0][3] is None
             crowd = self._crowded(own, h, g)
             for b, hashes in self._notices(h[crowd], g[crowd], m[crowd]):
-                row(b, known=hashes.tobytes())
+                row(b, known=hashes)
             at_, h_, g_, m_, own_ = (x[crowd] for x in (at, h, g, m, own))
             begin = _breaks(own_)
             for i, j in zip(begin, np.r_[begin[1:], len(own_)]):
                 self.turn += 1
-                row(self.turn % self.buckets, parts[own_[i]][0], at=at_[i:j].astype(np.uint32).tobytes(), h=h_[i:j].tobytes(), g=g_[i:j].tobytes(), m=m_[i:j].tobytes())
+                row(self.turn % self.buckets, parts[own_[i]][0], at=at_[i:j].astype(np.uint32), h=h_[i:j], g=None if alone else g_[i:j], m=m_[i:j])
             at, h, g, m, own = (x[~crowd] for x in (at, h, g, m, own))
-            begin = _breaks(own, at - np.arange(len(at)), m)
+            begin = _breaks(own, at - np.arange(len(at)), m, np.arange(len(at)) >> 16)
             size = np.diff(np.r_[begin, len(at)])
             bucket = self._bucket(m[begin])
             by = np.argsort(bucket, kind="stable")
-            ids = np.array([p[0] for p in parts], np.int64)[own[begin]] if len(begin) else np.zeros((0, 3), np.int64)
-            owners = np.c_[ids, at[begin] << 32 | size, m[begin].view(np.int64)][by]
             pick = _spread(begin[by], size[by])
-            cut = _breaks(bucket[by])
-            ends = np.r_[0, np.cumsum(size[by])]
+            begin, ends, bucket = begin[by], np.r_[0, np.cumsum(size[by])], bucket[by]
+            ids = np.array([p[0][0] for p in parts], np.int64)[own[begin]]
+            least = None if alone else np.array([p[0][1] for p in parts], np.int64)[own[begin]]
+            size, start, low = (size[by] - 1).astype(np.uint16), at[begin].astype(np.uint32), m[begin]
+            cut = _breaks(bucket)
             for i, j in zip(cut, np.r_[cut[1:], len(by)]):
-                mine = pick[ends[i] : ends[j]]
-                row(int(bucket[by[i]]), owners=owners[i:j].tobytes(), h=h[mine].tobytes(), g=None if parts[0][3] is None else g[mine].tobytes())
+                mine = h[pick[ends[i] : ends[j]]]
+                high = (mine >> np.uint64(32)).astype(np.uint16 if alone else np.uint32)
+                second = None if alone else g[pick[ends[i] : ends[j]]]
+                row(int(bucket[i]), owners=ids[i:j], leasts=None if alone else least[i:j], at=start[i:j], size=size[i:j], m=low[i:j], h=mine.astype(np.uint32), high=high, g=second)
         return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(out, _KINDS)], names=_NAMES)
 
     def _bucket(self, m: np.ndarray) -> np.ndarray:
-        return (_mixed(m, 0x9FB21C651E98DF25) >> np.uint64(24)).astype(np.int64) % self.buckets
+        return (_mixed(m.astype(np.uint64), 0x9FB21C651E98DF25) >> np.uint64(24)).astype(np.int64) % self.buckets
 
     def _crowded(self, own, h, g) -> np.ndarray:
         """Marks the windows that ``_CROWD`` or more classes of this flush have."""
@@ -186,7 +190,7 @@ def _least(codes: np.ndarray, width: int, powers: _Powers) -> np.ndarray:
     while have < want:  # sliding minimum by doubling
         step = min(have, want - have)
         low, have = np.minimum(low[:-step], low[step:]), have + step
-    return low
+    return (low >> np.uint64(32)).astype(np.uint32)
 
 
 def _survey(width: int, start: int, buckets: int, most: int):
@@ -205,11 +209,11 @@ def _survey(width: int, start: int, buckets: int, most: int):
                     if len(met) < 200_000:
                         met.add((k1, k2))
                     codes = np.fromiter(map(cache.__getitem__, words), np.uint64, len(words))
-                    h = _windows(codes, start, powers)
-                    yield from dealer.add((k1, k2, 0), np.arange(len(h)), h, None, _least(codes, start, powers))
+                    h = _windows(codes, start, powers) >> np.uint64(16)
+                    yield from dealer.add((k1, None), np.arange(len(h)), h, None, _least(codes, start, powers))
             n = len(rows[0])
             none = pa.nulls(n, pa.binary())
-            yield pa.RecordBatch.from_arrays([pa.array((np.arange(n) + nr) % buckets, pa.int32()), *[pa.array(c, k) for c, k in zip(rows, _KINDS[1:6])], pa.nulls(n, pa.int64()), *[none] * 6], names=_NAMES)
+            yield pa.RecordBatch.from_arrays([pa.array((np.arange(n) + nr) % buckets, pa.int32()), *[pa.array(c, k) for c, k in zip(rows, _KINDS[1:6])], pa.nulls(n, pa.int64()), *[none] * 9], names=_NAMES)
             nr += n
         yield dealer.flush()
 
@@ -228,13 +232,15 @@ def _repeated(t: pa.Table) -> pa.Table:
     if not held.num_rows:
         return passed
     join = lambda t, name, kind: np.concatenate([np.zeros(0, kind), *[np.frombuffer(x.as_py(), kind) for x in t.column(name)]])
-    runs = join(held, "owners", np.int64).reshape(-1, 5)
-    size = runs[:, 3] & 0xFFFFFFFF
-    h = join(held, "h", np.uint64)
-    g = h if held.column("g")[0].as_py() is None else join(held, "g", np.uint64)
-    classes, number = np.unique(runs[:, :3], axis=0, return_inverse=True)
+    k1, start, low = (join(held, n, kind) for n, kind in (("owners", np.int64), ("at", np.uint32), ("m", np.uint32)))
+    size = join(held, "size", np.uint16).astype(np.int64) + 1
+    alone = held.column("g")[0].as_py() is None
+    h = join(held, "h", np.uint32).astype(np.uint64) | join(held, "high", np.uint16 if alone else np.uint32).astype(np.uint64) << np.uint64(32)
+    g = h if alone else join(held, "g", np.uint64)
+    least = np.zeros(len(k1), np.int64) if alone else join(held, "leasts", np.int64)
+    classes, number = np.unique(np.c_[k1, least], axis=0, return_inverse=True)
     own = np.repeat(number.ravel(), size)
-    by = np.argsort(h, kind="stable") if g is h else np.lexsort((g, h))
+    by = np.argsort(h, kind="stable") if alone else np.lexsort((g, h))
     begin = _breaks(h[by], g[by])
     many = np.diff(np.r_[begin, len(h)])
     two = np.minimum.reduceat(own[by], begin) != np.maximum.reduceat(own[by], begin)
@@ -245,8 +251,8 @@ def _repeated(t: pa.Table) -> pa.Table:
     keep = np.sort(by[np.repeat(two, many)])
     if not len(keep):
         return passed
-    at = _spread(runs[:, 3] >> 32, size)[keep]
-    h, g, own, m = h[keep], g[keep], own[keep], np.repeat(runs[:, 4], size)[keep]
+    at = _spread(start.astype(np.int64), size)[keep]
+    h, g, own, m = h[keep], g[keep], own[keep], np.repeat(low, size)[keep]
     by = np.lexsort((at, own))
     by = by[_breaks(own[by], at[by])]  # copies met by several tasks
     at, h, g, own, m = at[by], h[by], g[by], own[by], m[by]
@@ -254,7 +260,7 @@ def _repeated(t: pa.Table) -> pa.Table:
     cut = lambda x: pa.array([x[i:j].tobytes() for i, j in zip(begin, np.r_[begin[1:], len(x)])], pa.binary())
     k = classes[own[begin]]
     none = pa.nulls(len(k), pa.int64())
-    found = [none, none, pa.array(k[:, 0]), pa.array(k[:, 1]), pa.nulls(len(k), pa.string()), pa.array(k[:, 2]), cut(at.astype(np.uint32)), cut(h), cut(g), cut(m)]
+    found = [none, none, pa.array(k[:, 0]), none, pa.nulls(len(k), pa.string()), none if alone else pa.array(k[:, 1]), cut(at.astype(np.uint32)), cut(h), pa.nulls(len(k), pa.binary()) if alone else cut(g), cut(m)]
     return pa.concat_tables([passed, pa.table(found, schema=passed.schema)])
 
 
@@ -263,17 +269,18 @@ def _by_class(batches):
     now, parts = None, []
 
     def one():
-        at, h, g, m = (np.concatenate([np.frombuffer(p[i], kind) for p in parts]) for i, kind in enumerate((np.uint32, np.uint64, np.uint64, np.uint64)))
+        at, h, m = (np.concatenate([np.frombuffer(p[i], kind) for p in parts]) for i, kind in ((0, np.uint32), (1, np.uint64), (3, np.uint32)))
+        g = h if parts[0][2] is None else np.concatenate([np.frombuffer(p[2], np.uint64) for p in parts])
         by = np.argsort(at, kind="stable")
         by = by[_breaks(at[by])]  # a window may be known to one task and found in a bucket by another
         return now, at[by].astype(np.int64), h[by], g[by], m[by]
 
     for b in batches:
-        for k1, k2, least, *rest in zip(*(c.to_pylist() for c in b.columns)):
-            if (k1, k2, least) != now:
+        for k1, least, *rest in zip(*(c.to_pylist() for c in b.columns)):
+            if (k1, least) != now:
                 if parts:
                     yield one()
-                now, parts = (k1, k2, least), []
+                now, parts = (k1, least), []
             parts.append(rest)
     if parts:
         yield one()
@@ -302,8 +309,8 @@ def _places(batches):
 
     def rows():
         n = [len(x[1]) for x in held]
-        columns = [*(np.concatenate([x[i] for x in held]).view(np.int64) for i in (2, 3)), *(np.repeat([x[0][i] for x in held], n) for i in range(3))]
-        return pa.RecordBatch.from_arrays([*map(pa.array, columns), pa.array(np.concatenate([x[1] for x in held]).astype(np.int32))], names=["h", "g", "k1", "k2", "least", "at"])
+        columns = [*(np.concatenate([x[i] for x in held]).view(np.int64) for i in (2, 3)), *(np.repeat([x[0][i] for x in held], n) for i in range(2))]
+        return pa.RecordBatch.from_arrays([*map(pa.array, columns), pa.array(np.concatenate([x[1] for x in held]).astype(np.int32))], names=["h", "g", "k1", "least", "at"])
 
     for one in _by_class(batches):
         held.append(one)
@@ -321,7 +328,7 @@ def _covered(width: int):
     def kernel(batches):
         for b in batches:
             out = []
-            for x in b.column(3):
+            for x in b.column(2):
                 at = np.array(sorted((m["nr"], m["mask"]) for m in x.as_py()), np.int64)
                 bits = np.unpackbits(at[:, 1:].copy().view(np.uint8), axis=1, bitorder="little")
                 row, bit = np.nonzero(bits)
@@ -329,7 +336,7 @@ def _covered(width: int):
                 begin = np.flatnonzero(np.r_[True, at[1:] > at[:-1] + width])
                 last = np.r_[begin[1:], len(at)] - 1
                 out.append(np.c_[at[begin], at[last] + width].ravel().tolist())
-            yield pa.RecordBatch.from_arrays([*b.columns[:3], pa.array(out, pa.list_(pa.int64()))], names=["k1", "k2", "least", "ranges"])
+            yield pa.RecordBatch.from_arrays([*b.columns[:2], pa.array(out, pa.list_(pa.int64()))], names=["k1", "least", "ranges"])
 
     return kernel
 
@@ -354,8 +361,11 @@ def _cut(with_text: bool):
     return kernel
 
 
-def _levels(docs: DataFrame, id_col: str, text_col: str, width: int, halvings: int):
-    """The rows of the texts, the least id by class, by class the word ranges to remove, and the levels reached."""
+def _levels(docs: DataFrame, id_col: str, text_col: str, width: int, halvings: int, beyond: bool):
+    """The rows of the texts, the least id by class, by class the word ranges to remove, and the levels reached from ``width`` on.
+
+    Levels end when no window survives, or, unless ``beyond``, at ``width``.
+    """
     small_batches(docs.sparkSession)
     src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(_LAST_ID)).alias("doc_id"), text_bytes(text_col).alias("t"))
     total = (src.agg(F.sum(F.octet_length("t").cast("long"))).first()[0] or 0) // 5
@@ -367,20 +377,21 @@ def _levels(docs: DataFrame, id_col: str, text_col: str, width: int, halvings: i
     state = save(dealt.groupBy("bucket").applyInArrow(_repeated, _ALIVE), "windows")
     seen = state.where("doc_id is not null").select("doc_id", "n_words", "k1", "k2", F.col("sha").alias("kept_sha256"))
     first = save(seen.where(F.col("n_words") >= width).groupBy("k1", "k2").agg(F.min("doc_id").alias("least")), "first")
-    alive = state.where("doc_id is null").drop("least").join(first, ["k1", "k2"])
-    columns = ["k1", "k2", "least", "at", "h", "g", "m"]
+    alive = state.where("doc_id is null").drop("least").join(first.select("k1", "least"), "k1")
     ranges, longest, now = None, [], None
     while alive.limit(1).count():
-        by_class = alive.select(*columns).repartition("k1", "k2").sortWithinPartitions("k1", "k2", "least")
+        by_class = alive.select("k1", "least", "at", "h", "g", "m").repartition("k1").sortWithinPartitions("k1", "least")
         if level == width:  # the one level at which it matters which text has the smallest id
-            rows = save(by_class.mapInArrow(_places, "h long, g long, k1 long, k2 long, least long, at int"), "rows")
+            rows = save(by_class.mapInArrow(_places, "h long, g long, k1 long, least long, at int"), "rows")
             low = save(rows.groupBy("h", "g").agg(F.min("least").alias("lo"), F.max("least").alias("hi")).where("lo < hi").drop("hi"), "low")
-            gone = rows.join(low, ["h", "g"]).where("least > lo").groupBy("k1", "k2", "least", F.expr("at div 64").alias("nr")).agg(F.expr("bit_or(shiftleft(1L, at % 64))").alias("mask"))
-            gone = gone.groupBy("k1", "k2", "least").agg(F.collect_list(F.struct("nr", "mask")).alias("starts"))
-            ranges = save(gone.mapInArrow(_covered(width), "k1 long, k2 long, least long, ranges array<long>"), "ranges")
+            gone = rows.join(low, ["h", "g"]).where("least > lo").groupBy("k1", "least", F.expr("at div 64").alias("nr")).agg(F.expr("bit_or(shiftleft(1L, at % 64))").alias("mask"))
+            gone = gone.groupBy("k1", "least").agg(F.collect_list(F.struct("nr", "mask")).alias("starts"))
+            ranges = save(gone.mapInArrow(_covered(width), "k1 long, least long, ranges array<long>"), "ranges")
             forget(rows, low)
+            if not beyond:
+                break
         if level >= width:
-            longest.append(save(alive.select("k1", "k2").distinct().withColumn("level", F.lit(level).cast("long")), "level"))
+            longest.append(save(alive.select("k1").distinct().withColumn("level", F.lit(level).cast("long")), "level"))
         longer = 2 * level if level >= width else -(-width // (1 << (halvings - 1)))
         halvings -= 1
         dealt = by_class.mapInArrow(_lengthen(longer - level, buckets, most), _DEALT)
@@ -391,60 +402,57 @@ def _levels(docs: DataFrame, id_col: str, text_col: str, width: int, halvings: i
     return src, seen, first, ranges, longest
 
 
-def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 50, with_text: bool = False, halvings: int = 1) -> DataFrame:
-    """Per row ``doc_id, n_words, n_removed, kept_sha256, longest_repeat`` (and ``cut_text``, null where
+def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 50, with_text: bool = False, halvings: int = 2) -> DataFrame:
+    """Per row ``doc_id, n_words, n_removed, kept_sha256`` (and ``cut_text``, null where
     nothing goes, on request).
 
     A word goes if a window of ``width`` words that covers it also starts in a document
-    with a smaller id. Windows are judged on the input. ``longest_repeat`` is the largest of width, 2 width,
-    4 width .. at which a window of the row is also in another document, 0 if none. Null texts have no words; texts
+    with a smaller id. Windows are judged on the input. Null texts have no words; texts
     shorter than a window keep all. Null ids count as larger than all others. Rows with
     equal id and text get equal results; extra columns are ignored.
 
     Documents with equal word sequences are one class: only its smallest id keeps words. Levels start at
-    ``width / 2^halvings`` words. Only texts that lose words are read a second time.
+    ``width / 2^halvings`` words and end when no window survives or ``width`` is reached: longer windows
+    remove nothing more. Only texts that lose words are read a second time.
     """
-    src, seen, first, ranges, longest = _levels(docs, id_col, text_col, width, halvings)
+    src, seen, first, ranges, _ = _levels(docs, id_col, text_col, width, halvings, False)
     removed = F.aggregate(F.sequence(F.lit(0), F.size("ranges") - 1), F.lit(0).cast("long"), lambda s, i: F.when(i % 2 == 1, s + F.get("ranges", i)).otherwise(s - F.get("ranges", i)))
-    out = _with_longest(seen, longest, width).join(first, ["k1", "k2"], "left")
+    out = seen.join(first, ["k1", "k2"], "left")
     if ranges is None:
         out = out.withColumns({"gone": F.lit(0).cast("long"), "cut_sha": F.lit(None).cast("string"), "kept": F.lit(None).cast("string")})
     else:
-        hit = ranges.select(F.col("least").alias("doc_id"), "k1", "k2", "ranges", removed.alias("gone"))
+        hit = ranges.select(F.col("least").alias("doc_id"), "k1", "ranges", removed.alias("gone"))
         if _repeated_ids(seen):  # the class key tells rows of one id apart where the text is read again
             keyed = src.join(hit.select("doc_id").distinct(), "doc_id", "left_semi").mapInArrow(_keyed, "doc_id long, k1 long, t binary")
             texts = keyed.join(hit, ["doc_id", "k1"]).select("doc_id", "k1", "ranges", "t").dropDuplicates(["doc_id", "k1"])
         else:
             texts = src.join(hit, "doc_id").select("doc_id", "k1", "ranges", "t")
         cut = save(texts.mapInArrow(_cut(with_text), "doc_id long, k1 long, cut_sha string, kept string"), "cut")
-        out = out.join(cut.join(hit.drop("ranges", "k2"), ["doc_id", "k1"]), ["doc_id", "k1"], "left")
+        out = out.join(cut.join(hit.drop("ranges"), ["doc_id", "k1"]), ["doc_id", "k1"], "left")
     copy = F.coalesce(F.col("least") < F.col("doc_id"), F.lit(False))
     cols = [
         F.nullif("doc_id", F.lit(_LAST_ID)).alias("doc_id"),
         "n_words",
         F.when(copy, F.col("n_words")).otherwise(F.coalesce("gone", F.lit(0))).alias("n_removed"),
         F.when(copy, F.lit(hashlib.sha256(b"").hexdigest())).otherwise(F.coalesce("cut_sha", "kept_sha256")).alias("kept_sha256"),
-        "longest_repeat",
     ]
     if with_text:
         cols.append(F.when(copy, "").otherwise(F.col("kept")).alias("cut_text"))
     return out.select(*cols)
 
 
-def _with_longest(seen: DataFrame, longest: list[DataFrame], width: int) -> DataFrame:
-    """``seen`` with the longest level; a class of several ids repeats as a whole."""
+def longest_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 50, halvings: int = 0) -> DataFrame:
+    """``doc_id, longest``: the largest of width, 2 width, 4 width .. at which a window of the row is also in another document; 0 if none.
+
+    A class of several ids repeats as a whole; levels go on until no window survives.
+    """
+    _, seen, _, _, longest = _levels(docs, id_col, text_col, width, halvings, True)
     many = seen.where(F.col("n_words") >= width).groupBy("k1", "k2").agg(F.min("doc_id").alias("lo"), F.max("doc_id").alias("hi"), F.max("n_words").alias("n")).where("lo < hi")
-    best = many.select("k1", "k2", (F.pow(F.lit(2.0), F.floor(F.log2(F.col("n") / width))) * width).cast("long").alias("level"))
+    best = many.select("k1", (F.pow(F.lit(2.0), F.floor(F.log2(F.col("n") / width))) * width).cast("long").alias("level"))
     for level in longest:
         best = best.union(level)
-    best = save(best.groupBy("k1", "k2").agg(F.max("level").alias("level")), "longest")
-    return seen.join(best, ["k1", "k2"], "left").withColumn("longest_repeat", F.coalesce("level", F.lit(0).cast("long"))).drop("level")
-
-
-def longest_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", width: int = 50, halvings: int = 0) -> DataFrame:
-    """``doc_id, longest``: the largest of width, 2 width, 4 width .. at which a window of the row is also in another document; 0 if none."""
-    _, seen, _, _, longest = _levels(docs, id_col, text_col, width, halvings)
-    return _with_longest(seen, longest, width).select(F.nullif("doc_id", F.lit(_LAST_ID)).alias("doc_id"), F.col("longest_repeat").alias("longest"))
+    best = save(best.groupBy("k1").agg(F.max("level").alias("level")), "longest")
+    return seen.join(best, "k1", "left").select(F.nullif("doc_id", F.lit(_LAST_ID)).alias("doc_id"), F.coalesce("level", F.lit(0).cast("long")).alias("longest"))
 
 
 def _keyed(batches):
@@ -457,22 +465,13 @@ def _repeated_ids(seen: DataFrame) -> bool:
     return bool(seen.groupBy("doc_id").count().where("count > 1").limit(1).count())
 
 
-def oracle(levels: int = 9) -> str:
-    """SQL for the same rows; ``longest_repeat`` follows ``levels`` doublings, enough for texts below 25,600 words."""
-    parts = [
-        r"""WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents)""",
-        "s AS (SELECT doc_id, unnest(range(len(w) - 49)) AS p, w FROM d WHERE len(w) >= 50)",
-        "h0 AS (SELECT doc_id, p, md5(array_to_string(w[p + 1 : p + 50], ' ')) AS h FROM s)",
-    ]
-    for k in range(levels):
-        parts.append(f"m{k} AS (SELECT h, min(doc_id) AS lo FROM h{k} GROUP BY h HAVING min(doc_id) < max(doc_id))")
-        parts.append(f"r{k} AS (SELECT doc_id, p, h, lo FROM h{k} JOIN m{k} USING (h))")
-        parts.append(f"h{k + 1} AS (SELECT a.doc_id, a.p, md5(a.h || b.h) AS h FROM r{k} a JOIN r{k} b ON a.doc_id = b.doc_id AND b.p = a.p + {50 << k})")
-    parts.append("b AS (SELECT doc_id, max(n) AS n FROM (" + " UNION ALL ".join(f"SELECT doc_id, {50 << k} AS n FROM r{k}" for k in range(levels)) + ") GROUP BY doc_id)")
-    parts.append("g AS (SELECT DISTINCT doc_id, p + i AS place FROM r0, range(50) x(i) WHERE doc_id > lo)")
-    parts.append("t AS (SELECT doc_id, unnest(w) AS word, unnest(range(len(w))) AS place FROM d)")
-    parts.append("k AS (SELECT doc_id, count(*) FILTER (WHERE g.place IS NOT NULL) AS gone, string_agg(word, ' ' ORDER BY t.place) FILTER (WHERE g.place IS NULL) AS kept FROM t LEFT JOIN g USING (doc_id, place) GROUP BY doc_id)")
-    return ",\n".join(parts) + "\nSELECT doc_id, len(w)::BIGINT AS n_words, coalesce(gone, 0)::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256, coalesce(n, 0)::BIGINT AS longest_repeat FROM d LEFT JOIN k USING (doc_id) LEFT JOIN b USING (doc_id)"
-
-
-ORACLE = oracle()
+ORACLE = r"""
+WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS (SELECT doc_id, unnest(range(len(w) - 49)) AS p, w FROM d WHERE len(w) >= 50),
+h AS (SELECT doc_id, p, md5(array_to_string(w[p + 1 : p + 50], ' ')) AS h FROM s),
+m AS (SELECT h, min(doc_id) AS lo FROM h GROUP BY h HAVING min(doc_id) < max(doc_id)),
+g AS (SELECT DISTINCT doc_id, p + i AS place FROM h JOIN m USING (h), range(50) x(i) WHERE doc_id > lo),
+t AS (SELECT doc_id, unnest(w) AS word, unnest(range(len(w))) AS place FROM d),
+k AS (SELECT doc_id, count(*) FILTER (WHERE g.place IS NOT NULL) AS gone, string_agg(word, ' ' ORDER BY t.place) FILTER (WHERE g.place IS NULL) AS kept FROM t LEFT JOIN g USING (doc_id, place) GROUP BY doc_id)
+SELECT doc_id, len(w)::BIGINT AS n_words, coalesce(gone, 0)::BIGINT AS n_removed, sha256(coalesce(kept, '')) AS kept_sha256 FROM d LEFT JOIN k USING (doc_id)
+"""
