@@ -7,6 +7,7 @@ import tempfile
 import uuid
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -113,3 +114,53 @@ def fresh(df: DataFrame, *names: str) -> list[str]:
 def tasks_for(spark: SparkSession, units: int, per_task: int) -> int:
     """Tasks for so many units of work; not below what the session's shuffles use by default."""
     return max(1, -(-units // per_task), min(units, int(spark.conf.get("spark.sql.shuffle.partitions"))))
+
+
+class Bloom:
+    """A Bloom filter of 64-bit keys: 32 bits a key and 6 probes, 2^31 bits at most; without keys it holds nothing."""
+
+    PROBES, MOST, BLOB = 6, 1 << 31, 1 << 19  # the last: bits in one row while it is built
+
+    def __init__(self, keys: DataFrame, n: int):
+        self.size = 1 << max(19, min((32 * n).bit_length(), self.MOST.bit_length() - 1))
+        self.bits = None
+        if not n:
+            return
+        size = self.size
+
+        def probes(batches):
+            for b in batches:
+                at = np.unique(Bloom._places(b.column(0).to_numpy(), size))
+                yield pa.RecordBatch.from_arrays([pa.array(at // Bloom.BLOB), pa.array(at % Bloom.BLOB)], names=["blob", "bit"])
+
+        def packed(t: pa.Table) -> pa.Table:
+            bits = np.zeros(Bloom.BLOB, np.uint8)
+            bits[t.column("bit").to_numpy()] = 1
+            return pa.table({"blob": [t.column("blob")[0].as_py()], "bits": pa.array([np.packbits(bits).tobytes()], pa.binary())})
+
+        blobs = keys.mapInArrow(probes, "blob long, bit long").distinct().groupBy("blob").applyInArrow(packed, "blob long, bits binary")
+        self.bits = np.zeros(size // 8, np.uint8)
+        for r in blobs.toLocalIterator():
+            self.bits[r["blob"] * Bloom.BLOB // 8 : (r["blob"] + 1) * Bloom.BLOB // 8] = np.frombuffer(r["bits"], np.uint8)
+
+    @staticmethod
+    def _places(keys: np.ndarray, size: int) -> np.ndarray:
+        h = keys.view(np.uint64)
+        step = (h * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(7)) | np.uint64(1)
+        return np.concatenate([((h + np.uint64(k) * step) & np.uint64(size - 1)).astype(np.int64) for k in range(Bloom.PROBES)])
+
+    def holds(self, keys: np.ndarray) -> np.ndarray:
+        if self.bits is None:
+            return np.zeros(len(keys), bool)
+        at = self._places(keys, self.size)
+        return ((self.bits[at >> 3] >> (7 - (at & 7))) & 1).reshape(self.PROBES, -1).all(0)
+
+
+def held(bloom, keep: bool):
+    """A mapInArrow kernel for rows with a key first: those whose key the broadcast filter holds, or does not hold."""
+
+    def kernel(batches):
+        for b in batches:
+            yield b.filter(pa.array(bloom.value.holds(b.column(0).to_numpy()) == keep))
+
+    return kernel

@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import forget, save, small_batches, text_bytes
+from .common import Bloom, forget, held, save, small_batches, text_bytes
 
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
@@ -422,6 +422,9 @@ def repeated_windows(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
         out = out.withColumns({"gone": F.lit(0).cast("long"), "cut_sha": F.lit(None).cast("string"), "kept": F.lit(None).cast("string")})
     else:
         hit = ranges.select(F.col("least").alias("doc_id"), "k1", "ranges", removed.alias("gone"))
+        # only texts that lose words (and a filter's few false positives) are shuffled
+        some = src.sparkSession.sparkContext.broadcast(Bloom(hit.select("doc_id").distinct(), ranges.count()))
+        src = src.mapInArrow(held(some, True), src.schema)
         if _repeated_ids(seen):  # the class key tells rows of one id apart where the text is read again
             keyed = src.join(hit.select("doc_id").distinct(), "doc_id", "left_semi").mapInArrow(_keyed, "doc_id long, k1 long, t binary")
             texts = keyed.join(hit, ["doc_id", "k1"]).select("doc_id", "k1", "ranges", "t").dropDuplicates(["doc_id", "k1"])

@@ -16,17 +16,15 @@ import uuid
 import zlib
 from datetime import datetime, timezone
 
-import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import _written, forget, save, shared_dir, small_batches
+from .common import Bloom, _written, forget, held, save, shared_dir, small_batches
 
 _BETWEEN = gzip.compress(b"", 9, mtime=0)
 #: Payload sizes that share a file, and the rows a file of each may hold: no file passes 256 MB of payload (one larger payload is a file).
 _TIERS = ((16 << 10, 16384), (256 << 10, 1024), (4 << 20, 64), (64 << 20, 4), (None, 1))
-_BLOB = 1 << 19  # bits of the filter in one row
 
 
 def _clean(url) -> str:
@@ -65,60 +63,10 @@ def _member(page_id, url, kind, digest, refers_to, refers_url, payload, date) ->
     return gzip.compress("\r\n".join(lines).encode() + block + b"\r\n\r\n", 6, mtime=0)
 
 
-class _Bloom:
-    """A Bloom filter of 64-bit keys: 32 bits a key and 6 probes, 2^31 bits at most; without keys it holds nothing."""
-
-    PROBES, MOST = 6, 1 << 31
-
-    def __init__(self, keys: DataFrame, n: int):
-        self.size = 1 << max(19, min((32 * n).bit_length(), self.MOST.bit_length() - 1))
-        self.bits = None
-        if not n:
-            return
-        size = self.size
-
-        def probes(batches):
-            for b in batches:
-                at = np.unique(_Bloom._places(b.column(0).to_numpy(), size))
-                yield pa.RecordBatch.from_arrays([pa.array(at // _BLOB), pa.array(at % _BLOB)], names=["blob", "bit"])
-
-        def packed(t: pa.Table) -> pa.Table:
-            bits = np.zeros(_BLOB, np.uint8)
-            bits[t.column("bit").to_numpy()] = 1
-            return pa.table({"blob": [t.column("blob")[0].as_py()], "bits": pa.array([np.packbits(bits).tobytes()], pa.binary())})
-
-        blobs = keys.mapInArrow(probes, "blob long, bit long").distinct().groupBy("blob").applyInArrow(packed, "blob long, bits binary")
-        self.bits = np.zeros(size // 8, np.uint8)
-        for r in blobs.toLocalIterator():
-            self.bits[r["blob"] * _BLOB // 8 : (r["blob"] + 1) * _BLOB // 8] = np.frombuffer(r["bits"], np.uint8)
-
-    @staticmethod
-    def _places(keys: np.ndarray, size: int) -> np.ndarray:
-        h = keys.view(np.uint64)
-        step = (h * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(7)) | np.uint64(1)
-        return np.concatenate([((h + np.uint64(k) * step) & np.uint64(size - 1)).astype(np.int64) for k in range(_Bloom.PROBES)])
-
-    def holds(self, keys: np.ndarray) -> np.ndarray:
-        if self.bits is None:
-            return np.zeros(len(keys), bool)
-        at = self._places(keys, self.size)
-        return ((self.bits[at >> 3] >> (7 - (at & 7))) & 1).reshape(self.PROBES, -1).all(0)
-
-
 def _key(id_col: str):
     return F.xxhash64("payload_digest", F.coalesce(F.col(id_col), F.lit(-1)), F.col(id_col).isNull())
 
 
-def _held(bloom, keep: bool):
-    """Rows (key first) that the filter holds, or does not hold."""
-
-    def kernel(batches):
-        for b in batches:
-            yield b.filter(pa.array(bloom.value.holds(b.column(0).to_numpy()) == keep))
-
-    return kernel
-
-
 def _responses(date: str):
     def kernel(batches):
         for b in batches:
@@ -157,7 +105,7 @@ def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col
     n = revisits.count()
     if n:
         _write(revisits.mapInArrow(visits, "value binary"), f"{path}/revisits", _TIERS[0][1])
-    bloom = spark.sparkContext.broadcast(_Bloom(revisits.select("key").distinct(), n))
+    bloom = spark.sparkContext.broadcast(Bloom(revisits.select("key").distinct(), n))
     payload = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
     size, kind = F.octet_length(payload), "key long, page_id long, url string, payload_digest string, payload binary"
     rows = pages.select(F.col(id_col).cast("long").alias("page_id"), F.col(url_col).cast("string").alias("url"), payload.alias("payload"), F.sha1(payload).alias("payload_digest"), size.alias("size"))
@@ -166,15 +114,15 @@ def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col
     tier = lambda c: sum((F.when(F.col(c) > e, 1).otherwise(0) for e in edges), F.lit(0))
     used = [r["t"] for r in heads.select(tier("payload_bytes").alias("t")).distinct().collect()]
     for t in sorted(used) or [0]:
-        mine = rows.where(tier("size") == t).drop("size").mapInArrow(_held(bloom, False), kind)
+        mine = rows.where(tier("size") == t).drop("size").mapInArrow(held(bloom, False), kind)
         _write(mine.mapInArrow(_responses(date), "value binary"), f"{path}/responses-{t}", _TIERS[t][1])
     if n:  # responses that the filter took for revisits
-        again = heads.select(_key("page_id").alias("key"), "page_id", "payload_digest").mapInArrow(_held(bloom, True), "key long, page_id long, payload_digest string")
+        again = heads.select(_key("page_id").alias("key"), "page_id", "payload_digest").mapInArrow(held(bloom, True), "key long, page_id long, payload_digest string")
         wrong = save(again.join(revisits.select("key"), "key", "left_anti").select("key").distinct(), "wrong")
         m = wrong.count()
         if m:
-            second = spark.sparkContext.broadcast(_Bloom(wrong, m))
-            mine = rows.drop("size").mapInArrow(_held(second, True), kind).join(wrong, "key", "left_semi")
+            second = spark.sparkContext.broadcast(Bloom(wrong, m))
+            mine = rows.drop("size").mapInArrow(held(second, True), kind).join(wrong, "key", "left_semi")
             _write(mine.mapInArrow(_responses(date), "value binary"), f"{path}/responses-again", 1)
     forget(best, revisits, heads)
 

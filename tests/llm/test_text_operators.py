@@ -10,7 +10,7 @@ import pytest
 import xxhash
 from pyspark.sql import functions as F
 
-from distindex.llm import mixing, packing, queries, secrets, simhash, substring, warc
+from distindex.llm import common, mixing, packing, queries, secrets, simhash, substring, warc
 
 DATA = "/root/testdata/sf0.001"
 SPACE = re.compile(r"[^\x20\x09-\x0D]+")
@@ -319,14 +319,14 @@ def test_warc(spark, tmp_path):
 
 
 def test_warc_false_positives_are_written(spark, tmp_path, monkeypatch):
-    real = warc._Bloom.__init__
+    real = common.Bloom.__init__
 
     def loose(self, keys, n):
         real(self, keys, n)
         if n:
             self.bits[: len(self.bits) * 9 // 10] = 255  # wrong for about half of all rows
 
-    monkeypatch.setattr(warc._Bloom, "__init__", loose)
+    monkeypatch.setattr(common.Bloom, "__init__", loose)
     rows = [(i, "u", "z" * 2000) for i in range(5)] + [(i, "u", str(i) * 1500) for i in range(5, 60)]
     got = warc.round_trip(spark.createDataFrame(rows, "page_id long, url string, html string"), str(tmp_path / "f")).collect()
     assert sorted(r["page_id"] for r in got if r["record_type"] == "response") == list(range(4, 60)) and len(got) == 60
