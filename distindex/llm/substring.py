@@ -371,7 +371,7 @@ def _levels(docs: DataFrame, id_col: str, text_col: str, width: int, halvings: i
     total = (src.agg(F.sum(F.octet_length("t").cast("long"))).first()[0] or 0) // 5
     per_bucket = max(1 << 20, math.isqrt(4 * total))
     buckets = max(1, -(-total // per_bucket))
-    most = max(1 << 20, min(1 << 23, 16 * buckets))
+    most = max(1 << 19, min(1 << 23, 16 * buckets))
     level = -(-width // (1 << halvings))
     dealt = src.mapInArrow(_survey(width, level, buckets, most), _DEALT)
     state = save(dealt.groupBy("bucket").applyInArrow(_repeated, _ALIVE), "windows")
