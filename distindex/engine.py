@@ -55,40 +55,38 @@ class Index:
         how = Exec(exec) if exec != "auto" else Exec.ADAPTIVE if self.layout is Layout.GLOBAL else Exec.LOCAL_AND
         more = {}
         if how is Exec.ADAPTIVE:
-            tokens, docs = c.vocab.agg(F.sum("cf")).first()[0], c.docs.select("doc_id").distinct().count()
-            more = {"words": tokens / docs, "documents": docs, "tokens": tokens}
-        return search.run(how, c.lists, queries, c.vocab, self.layout, self.topo, self.cost, **more)
+            more = {"words": c.tokens / max(1, c.documents), "documents": c.documents, "tokens": c.tokens}
+        return search.run(how, c.index(self.layout, self.topo), queries, c.vocab, self.layout, self.topo, self.cost, **more)
 
     def _ranks(self, words: set[str]) -> dict[str, int]:
         rows = self.corpus.vocab.where(F.col("word").isin(sorted(words))).select("word", "rank").collect()
         return {r["word"]: r["rank"] for r in rows}
 
     def _search_texts(self, texts: list[str]) -> search.Result:
+        """All clauses of a kind run as one table of queries, whatever the number of texts."""
         trees = [lang.parse(t) for t in texts]
         clauses = [(i, c) for i, t in enumerate(trees) for c in (t.clauses if isinstance(t, lang.Or) else (t,))]
         words = {w for _, c in clauses for w in ((c.a, c.b) if isinstance(c, lang.Near) else (*c.words, *getattr(c, "without", ())))}
         rank, spark, c = self._ranks(words), self.corpus.spark, self.corpus
-        parts, trace = [], None
-        for i, clause in clauses:
-            rows = lambda ws, i=i: spark.createDataFrame([(i, rank.get(w, -1 - n)) for n, w in enumerate(ws)], "query_id long, rank long")
-            if isinstance(clause, lang.And):
-                r = self.search(rows(clause.words))
-                found = r.answers
-                trace = r.trace if trace is None else trace.unionByName(r.trace)
-                if clause.without:
-                    bad = c.lists.join(rows(clause.without), "rank").select("query_id", "doc_id")
-                    found = found.join(bad, ["query_id", "doc_id"], "left_anti")
-            elif isinstance(clause, lang.Near):
-                pair = spark.createDataFrame([(i, rank.get(clause.a, -1), rank.get(clause.b, -2), clause.distance)], "query_id long, rank_a long, rank_b long, distance int")
-                found = search.near(c.flat, pair)
-            else:
-                found = search.phrase(c.flat, spark.createDataFrame([(i, n, rank.get(w, -1 - n)) for n, w in enumerate(clause.words)], "query_id long, i int, rank long"))
-            parts.append(found)
+        kinds = lambda kind: [(n, x) for n, (_, x) in enumerate(clauses) if isinstance(x, kind)]
+        table = lambda rows, schema: spark.createDataFrame(rows, schema)
+        keys = lambda ws: [rank.get(w, -1 - k) for k, w in enumerate(ws)]
+        r = self.search(table([(n, k) for n, x in kinds(lang.And) for k in keys(x.words)], "query_id long, rank long"))
+        parts = [r.answers]
+        without = [(n, k) for n, x in kinds(lang.And) for k in keys(x.without)]
+        if without:
+            bad = c.lists.join(table(without, "query_id long, rank long"), "rank").select("query_id", "doc_id")
+            parts[0] = parts[0].join(bad, ["query_id", "doc_id"], "left_anti")
+        if kinds(lang.Near):
+            parts.append(search.near(c.flat, table([(n, rank.get(x.a, -1), rank.get(x.b, -2), x.distance) for n, x in kinds(lang.Near)], "query_id long, rank_a long, rank_b long, distance int")))
+        if kinds(lang.Phrase):
+            parts.append(search.phrase(c.flat, table([(n, i, k) for n, x in kinds(lang.Phrase) for i, k in enumerate(keys(x.words))], "query_id long, i int, rank long")))
         answers = parts[0]
-        for p in parts[1:]:
-            answers = answers.unionByName(p)
-        empty = self.search(spark.createDataFrame([], "query_id long, rank long")).trace if trace is None else trace
-        return search.Result(answers.distinct() if len(parts) > 1 else answers, empty)
+        for part in parts[1:]:
+            answers = answers.unionByName(part)
+        owner = table([(n, i) for n, (i, _) in enumerate(clauses)], "clause long, of long")
+        named = lambda df: df.join(owner, F.col("query_id") == F.col("clause")).withColumn("query_id", F.col("of")).drop("clause", "of")
+        return search.Result(named(answers).distinct(), named(r.trace))
 
     def explain(self, query: str) -> DataFrame:
         """Where a text's keywords live: ``word, rank, cf, df, host, list_disk`` in the global layout."""
@@ -99,12 +97,15 @@ class Index:
         return v.select("word", "rank", "cf", "df", place.host_of(disk, self.topo).alias("host"), disk.alias("list_disk"))
 
     def views(self) -> None:
-        """``postings, lists, vocab, topology`` as temporary views, and ``parse_query`` for SQL."""
+        """``postings, lists, vocab, owners, topology`` as temporary views, and ``parse_query``, ``search_docs`` and ``plan_subqueries`` for SQL."""
         self.postings.createOrReplaceTempView("postings")
         self.corpus.index(self.layout, self.topo).createOrReplaceTempView("lists")
         self.corpus.vocab.createOrReplaceTempView("vocab")
+        disk = place.list_disk(Layout.GLOBAL, F.lit(0), "rank", self.topo)
+        self.corpus.vocab.select("word", "rank", "df", place.host_of(disk, self.topo).alias("host")).createOrReplaceTempView("owners")
         place.disks(self.corpus.spark, self.topo).createOrReplaceTempView("topology")
         lang.register(self.corpus.spark)
+        lang.register_search(self.corpus.spark)
 
 
 def recommended(corpus: Corpus, topo: Topology = Topology(), stripe_frac: float = 0.01) -> Index:

@@ -2,16 +2,17 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+import uuid
+from dataclasses import dataclass, field
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ..functions.text import tokenize
+from ..functions.text import tokenize, words
 from ..params import CostParams, Layout, Topology
 from ..plans import layout as place
-from ..storage import keep, ranked
+from ..storage import forget, fresh_path, keep, ranked
 
 
 def vocabulary(tokens: DataFrame, min_cf: int = 1) -> DataFrame:
@@ -21,13 +22,30 @@ def vocabulary(tokens: DataFrame, min_cf: int = 1) -> DataFrame:
     ``min_cf`` leaves out the tail.
     """
     per_doc = tokens.groupBy("word", "doc_id").agg(F.count("*").alias("tf"))
-    counts = per_doc.groupBy("word").agg(F.sum("tf").alias("cf"), F.count("*").alias("df")).where(F.col("cf") >= min_cf)
-    return ranked(counts, [F.desc("cf"), F.asc("word")]).select("word", "rank", "cf", "df")
+    return _ranked_words(per_doc.groupBy("word").agg(F.sum("tf").alias("cf"), F.count("*").alias("df")), min_cf)
 
 
-def postings(tokens: DataFrame, vocab: DataFrame) -> DataFrame:
-    """``rank, doc_id, pos`` of every occurrence, one flat row each."""
-    return tokens.join(vocab.select("word", "rank"), "word").select("rank", "doc_id", "pos")
+def text_vocabulary(docs: DataFrame, text: str = "text", min_cf: int = 1) -> DataFrame:
+    """:func:`vocabulary` of whole texts with one shuffle: a document's words are sorted in its row, where a change marks a new word."""
+    rows = docs.select(F.array_sort(words(text)).alias("w"))
+    seen = rows.select(F.inline(F.transform("w", lambda x, i: F.struct(x.alias("word"), ((i == 0) | (F.get("w", i - 1) != x)).cast("long").alias("first")))))
+    return _ranked_words(seen.groupBy("word").agg(F.count("*").alias("cf"), F.sum("first").alias("df")), min_cf)
+
+
+def _ranked_words(counts: DataFrame, min_cf: int) -> DataFrame:
+    return ranked(counts.where(F.col("cf") >= min_cf), [F.desc("cf"), F.asc("word")]).select("word", "rank", "cf", "df")
+
+
+def postings(tokens: DataFrame, vocab: DataFrame, head: int = 65_536) -> DataFrame:
+    """``rank, doc_id, pos`` of every occurrence, one flat row each.
+
+    The ``head`` most frequent words (a fixed bound) are looked up by broadcast, so no frequent word is a hot key;
+    only the occurrences of the others are shuffled to meet the vocabulary.
+    """
+    v = vocab.select("word", "rank")
+    looked = keep(tokens.join(F.broadcast(v.where(F.col("rank") < head)), "word", "left").select("doc_id", "pos", "rank", F.when(F.col("rank").isNull(), F.col("word")).alias("word")), "tokens")
+    tail = looked.where("rank is null").drop("rank").join(v.where(F.col("rank") >= head), "word")
+    return looked.where("rank is not null").select("rank", "doc_id", "pos").unionByName(tail.select("rank", "doc_id", "pos"))
 
 
 def document_lists(flat: DataFrame) -> DataFrame:
@@ -42,21 +60,44 @@ def sharded(flat: DataFrame, layout: Layout, topo: Topology, how: str = "round_r
     return s.withColumn("list_disk", place.list_disk(layout, "shard", "rank", topo))
 
 
-def write_index(index: DataFrame, path: str, per_file: int | None = None) -> DataFrame:
-    """Index files by shard, sorted by list inside, so row groups can be skipped by rank.
+def write_index(index: DataFrame, layout: Layout, topo: Topology, path: str | None = None) -> DataFrame:
+    """An index in files of its own: a folder per disk, and in it the lists that live there, by word and document.
 
-    Rows are range-partitioned on all of shard, rank and document: a frequent word spreads over files.
+    A word's list is in the folder of its home disk, so a query reads only the folders of its keywords. In the
+    document-partitioned layouts a bucket is a shard: the lists of all disks of a shard meet in one task, and
+    AND queries on them need no exchange. Rows are range-partitioned on disk, word and document: a
+    frequent word spreads over files.
     """
-    laid = index.repartitionByRange("shard", "rank", "doc_id").sortWithinPartitions("shard", "rank", "doc_id")
-    writer = laid.write.partitionBy("shard")
-    (writer.option("maxRecordsPerFile", per_file) if per_file else writer).parquet(path)
-    return index.sparkSession.read.parquet(path)
+    spark, path = index.sparkSession, path or fresh_path(index.sparkSession, f"index-{layout.value}")
+    laid = index.repartitionByRange("list_disk", "rank", "doc_id").sortWithinPartitions("list_disk", "rank", "doc_id")
+    if layout is Layout.GLOBAL:
+        laid.write.partitionBy("list_disk").parquet(path)
+        return spark.read.schema(index.schema).parquet(path)
+    name = f"distindex_{layout.value}_{uuid.uuid4().hex}"
+    laid.write.partitionBy("list_disk").bucketBy(layout.shards(topo), "shard").sortBy("rank", "doc_id").option("path", path).saveAsTable(name)
+    return spark.table(name)
+
 
+def pruned(index: DataFrame, ranks: list[int] | None, layout: Layout | None = None, topo: Topology | None = None) -> DataFrame:
+    """``index`` with filters that skip files and row groups without any of ``ranks`` (None: all are wanted).
 
-def write_bucketed(index: DataFrame, table: str, buckets: int) -> DataFrame:
-    """Index as a table bucketed by document: AND queries on it need no exchange."""
-    index.write.bucketBy(buckets, "doc_id").sortBy("rank", "doc_id").mode("overwrite").saveAsTable(table)
-    return index.sparkSession.table(table)
+    Up to 300 ranks are pushed to the files as they are, in groups that Spark pushes exactly; more as their range. The
+    home disks of the ranks select folders.
+    """
+    if ranks is None:
+        return index
+    if not ranks:
+        return index.where(F.lit(False))
+    ranks = sorted(set(ranks))
+    if "list_disk" in index.columns and layout is not None:
+        x = layout.span(topo)
+        turns = {r % x for r in ranks}
+        if len(turns) < x:
+            index = index.where(F.col("list_disk").isin([s * x + t for s in range(layout.shards(topo)) for t in turns]))
+    if len(ranks) <= 300:
+        groups = [F.col("rank").isin(ranks[i : i + 10]) for i in range(0, len(ranks), 10)]
+        return index.where(reduce(lambda a, b: a | b, groups))
+    return index.where(F.col("rank").between(ranks[0], ranks[-1]))
 
 
 def as_lists(index: DataFrame, vocab: DataFrame, most: int = 100_000) -> DataFrame:
@@ -90,10 +131,24 @@ def shard_skew(stats: DataFrame, shards: int) -> DataFrame:
     return sums.select("rank", mean.alias("mean"), sd.alias("stddev"), (F.col("most") / mean).alias("peak"))
 
 
+def _chunked(index: DataFrame) -> DataFrame:
+    return index.withColumn("__chunk", F.floor(F.col("doc_id") / 65536))
+
+
 def gaps(index: DataFrame) -> DataFrame:
-    """``index`` with ``gap``: the difference to the document before in the list (the first document + 1; 0 inside one document)."""
-    w = Window.partitionBy("shard", "rank").orderBy(*[c for c in ("doc_id", "pos") if c in index.columns])
-    return index.withColumn("gap", F.col("doc_id") - F.coalesce(F.lag("doc_id").over(w), F.lit(-1)))
+    """``index`` with ``gap``: the difference to the document before in the list (the first document + 1; 0 inside one document).
+
+    Gaps are taken inside ranges of documents; a range's first row takes the last document of the ranges before it, so
+    the list of a frequent word is not one task.
+    """
+    rows = _chunked(index)
+    w = Window.partitionBy("shard", "rank", "__chunk").orderBy(*[c for c in ("doc_id", "pos") if c in index.columns])
+    lasts = rows.groupBy("shard", "rank", "__chunk").agg(F.max("doc_id").alias("__last"))
+    before = F.lag("__last").over(Window.partitionBy("shard", "rank").orderBy("__chunk"))
+    lasts = lasts.select(F.col("shard").alias("__s"), F.col("rank").alias("__r"), F.col("__chunk").alias("__c"), before.alias("__before"))
+    rows = rows.withColumn("__prev", F.lag("doc_id").over(w))
+    rows = rows.join(lasts, (F.col("shard") == F.col("__s")) & (F.col("rank") == F.col("__r")) & (F.col("__chunk") == F.col("__c")))
+    return rows.withColumn("gap", F.col("doc_id") - F.coalesce("__prev", "__before", F.lit(-1))).drop("__chunk", "__s", "__r", "__c", "__before", "__prev")
 
 
 def code_bits(gap, code: str):
@@ -118,7 +173,7 @@ def pack_blocks(index: DataFrame, cost: CostParams = CostParams()) -> DataFrame:
     of a frequent word is not numbered in one task.
     """
     per_block = max(1, int(cost.block_size * 8 / (cost.entry_bits * cost.compress)))
-    chunked = index.withColumn("__chunk", F.floor(F.col("doc_id") / 65536))
+    chunked = _chunked(index)
     sizes = chunked.groupBy("shard", "rank", "__chunk").agg(F.count("*").alias("__n"))
     w = Window.partitionBy("shard", "rank").orderBy("__chunk").rowsBetween(Window.unboundedPreceding, -1)
     ahead = sizes.select(F.col("shard").alias("s"), F.col("rank").alias("r"), F.col("__chunk").alias("c"), F.coalesce(F.sum("__n").over(w), F.lit(0)).alias("ahead"))
@@ -147,42 +202,69 @@ class Corpus:
     """A corpus with its vocabulary and postings, written once."""
 
     spark: SparkSession
-    docs: DataFrame
     vocab: DataFrame
     flat: DataFrame  # rank, doc_id, pos
     lists: DataFrame  # rank, doc_id, tf
     words: int  # distinct words
+    documents: int
+    tokens: int
+    layouts: dict = field(default_factory=dict)
 
     @classmethod
     def build(cls, docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> "Corpus":
         spark = docs.sparkSession
-        tokens = tokenize(docs, doc_id, text)
-        vocab = keep(vocabulary(tokens), "vocab")
-        flat = postings(tokens, vocab).repartitionByRange("rank", "doc_id").sortWithinPartitions("rank", "doc_id", "pos")
-        return cls._of(spark, docs, vocab, flat)
+        if int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) < 1 << 30:
+            docs = docs.repartition(spark.sparkContext.defaultParallelism)  # a small table may be one row group, that is one task
+        vocab = keep(text_vocabulary(docs, text), "vocab")
+        return cls._of(spark, docs.select(F.col(doc_id).alias("doc_id")).distinct().count(), vocab, postings(tokenize(docs, doc_id, text), vocab))
 
     @classmethod
     def from_postings(cls, raw: DataFrame) -> "Corpus":
         """From ``word, doc_id, pos`` rows that exist already, such as order lines."""
         vocab = keep(vocabulary(raw), "vocab")
-        return cls._of(raw.sparkSession, raw, vocab, postings(raw, vocab).repartitionByRange("rank", "doc_id").sortWithinPartitions("rank", "doc_id", "pos"))
+        return cls._of(raw.sparkSession, raw.select("doc_id").distinct().count(), vocab, postings(raw, vocab))
 
     @classmethod
-    def _of(cls, spark, docs, vocab, flat) -> "Corpus":
-        flat = keep(flat, "postings")
+    def _of(cls, spark, documents, vocab, flat) -> "Corpus":
+        flat = keep(flat.repartitionByRange("rank", "doc_id").sortWithinPartitions("rank", "doc_id", "pos"), "postings")
         lists = keep(document_lists(flat).repartitionByRange("rank", "doc_id").sortWithinPartitions("rank", "doc_id"), "lists")
-        return cls(spark, docs, vocab, flat, lists, vocab.count())
+        n, tokens = vocab.agg(F.count("*"), F.coalesce(F.sum("cf"), F.lit(0))).first()
+        return cls(spark, vocab, flat, lists, n, documents, tokens)
 
     @classmethod
     def from_table(cls, spark: SparkSession, sf_dir: str, name: str = "documents", id: str = "doc_id", text: str = "text") -> "Corpus":
-        """The corpus of a table; one per session and folder."""
-        key = (spark.sparkContext.applicationId, sf_dir, name)
+        """The corpus of a table; one per session, folder and state of its files."""
+        path = f"{sf_dir}/{name}.parquet"
+        key = (spark.sparkContext.applicationId, path, id, text, _state(spark, path))
         if key not in _known:
-            _known[key] = cls.build(spark.read.parquet(f"{sf_dir}/{name}.parquet").select(id, text), id, text)
+            _known[key] = cls.build(spark.read.parquet(path).select(id, text), id, text)
         return _known[key]
 
+    def close(self) -> None:
+        """Forget this corpus and delete its tables."""
+        for key in [k for k, c in _known.items() if c is self]:
+            del _known[key]
+        forget(self.vocab, self.flat, self.lists)
+
     def index(self, layout: Layout, topo: Topology = Topology(), positions: bool = False) -> DataFrame:
-        return sharded(self.flat if positions else self.lists, layout, topo)
+        """The index in its own files (written when first asked for), or with positions as a view of the postings."""
+        if positions:
+            return sharded(self.flat, layout, topo)
+        if (layout, topo) not in self.layouts:
+            self.layouts[layout, topo] = write_index(sharded(self.lists, layout, topo), layout, topo)
+        return self.layouts[layout, topo]
+
+    def blocks(self, layout: Layout, topo: Topology = Topology(), cost: CostParams = CostParams()) -> DataFrame:
+        """The block directory of an index, written with it when first asked for."""
+        if (layout, topo, cost) not in self.layouts:
+            self.layouts[layout, topo, cost] = keep(pack_blocks(self.index(layout, topo), cost).repartitionByRange("rank", "shard").sortWithinPartitions("rank", "shard"), "blocks")
+        return self.layouts[layout, topo, cost]
+
+    def conjunction(self, queries: DataFrame) -> DataFrame:
+        """Plain AND on the lists."""
+        from .search import conjunction
+
+        return conjunction(self.lists, queries)
 
     def query_words(self, u: float) -> int:
         return max(1, int(u * self.words + 1e-9))
@@ -191,6 +273,14 @@ class Corpus:
 _known: dict[tuple, Corpus] = {}
 
 
+def _state(spark: SparkSession, path: str) -> str:
+    """Sizes and times of the files of a table: changed files are another table."""
+    jvm = spark.sparkContext._jvm
+    at = jvm.org.apache.hadoop.fs.Path(path)
+    found = at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).globStatus(jvm.org.apache.hadoop.fs.Path(path + "{,/*}"))
+    return ",".join(sorted(f"{f.getPath().getName()}:{f.getLen()}:{f.getModificationTime()}" for f in found or []))
+
+
 def union_layouts(make, layouts=tuple(Layout)) -> DataFrame:
     """One table over all layouts, with a ``layout`` column."""
     return reduce(DataFrame.unionByName, [make(x).withColumn("layout", F.lit(x.value)) for x in layouts])

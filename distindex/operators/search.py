@@ -1,8 +1,9 @@
 """Search strategies over document- and term-partitioned indexes.
 
 Every strategy takes a table of queries ``query_id, rank`` and gives the same answers
-``query_id, doc_id``, and a trace of what crossed the LAN and what was fetched. Small
-sides are left for Spark to broadcast by their measured size.
+``query_id, doc_id``, and a trace of what crossed the LAN and what was fetched. A batch of queries up to
+``MOST`` keywords is settled as local rows: its ranks are pushed to the files, and joins with it need no
+exchange. A larger batch runs the same plans on tables. Small sides are left for Spark to broadcast by their measured size.
 """
 
 from __future__ import annotations
@@ -15,6 +16,10 @@ from pyspark.sql import functions as F
 from ..params import CostParams, Exec, Layout, Topology
 from ..plans import layout as place
 from ..plans import router
+from ..storage import keep, settled
+from .index import pruned
+
+MOST = 20_000
 
 
 @dataclass
@@ -23,6 +28,13 @@ class Result:
     trace: DataFrame  # query_id, phase, src_host, dst_host, kind, keywords, docs, bytes, fetches
 
 
+def _settled(queries: DataFrame) -> tuple[DataFrame, list[int] | None]:
+    """Distinct keywords of the queries, and their ranks if they are few."""
+    columns = [c for c in ("query_id", "clause_id", "rank", "k") if c in queries.columns]
+    q, rows = settled(queries.select(*columns).distinct(), MOST)
+    return q, None if rows is None else [r["rank"] for r in rows if r["rank"] is not None]
+
+
 def _needed(queries: DataFrame) -> DataFrame:
     """``query_id, k``: distinct keywords asked for, known or not."""
     if "k" in queries.columns:
@@ -30,14 +42,16 @@ def _needed(queries: DataFrame) -> DataFrame:
     return queries.groupBy("query_id").agg(F.countDistinct("rank").alias("k"))
 
 
-def _hits(lists: DataFrame, queries: DataFrame) -> DataFrame:
-    return lists.join(queries.where("rank is not null").select("query_id", "rank").distinct(), "rank")
+def _hits(lists: DataFrame, queries: DataFrame, ranks: list[int] | None, layout: Layout | None = None, topo: Topology | None = None) -> DataFrame:
+    return pruned(lists, ranks, layout, topo).join(queries.where("rank is not null").select("query_id", "rank"), "rank")
 
 
 def conjunction(lists: DataFrame, queries: DataFrame) -> DataFrame:
     """Plain AND over ``rank, doc_id`` rows: documents met by as many keywords as asked."""
-    met = _hits(lists, queries).groupBy("query_id", "doc_id").agg(F.count("*").alias("c"))
-    return met.join(_needed(queries), "query_id").where("c = k").select("query_id", "doc_id")
+    q, ranks = _settled(queries)
+    need = settled(_needed(q), MOST)[0]
+    met = _hits(lists, q, ranks).groupBy("query_id", "doc_id").agg(F.count("*").alias("c"))
+    return met.join(need, "query_id").where("c = k").select("query_id", "doc_id")
 
 
 def _trace(df: DataFrame) -> DataFrame:
@@ -47,12 +61,17 @@ def _trace(df: DataFrame) -> DataFrame:
 def local_and(lists: DataFrame, queries: DataFrame, layout: Layout, topo: Topology = Topology(), cost: CostParams = CostParams()) -> Result:
     """Every host gets the whole query, intersects in each of its shards and returns what matches.
 
-    Shards only split documents, so counting by shard and document needs no more than one
-    exchange, and none on files bucketed by document.
+    ``lists`` is the index of the layout, whose buckets are shards: documents are counted where their shard
+    is read, without an exchange. Plain lists are given their shards here and need one.
     """
-    placed = _hits(lists, queries).withColumn("disk", place.document_disk("doc_id", topo))
-    met = placed.groupBy("query_id", place.shard_of(layout, "disk", topo).alias("shard"), place.host_of("disk", topo).alias("host"), "doc_id").agg(F.count("*").alias("c"))
-    matched = met.join(_needed(queries), "query_id").where("c = k").select("query_id", "host", "doc_id")
+    q, ranks = _settled(queries)
+    need = settled(_needed(q), MOST)[0]
+    if "shard" not in lists.columns:
+        lists = lists.withColumn("shard", place.shard_of(layout, place.document_disk("doc_id", topo), topo))
+    met = _hits(lists, q, ranks, layout, topo).groupBy("query_id", "shard", "doc_id").agg(F.count("*").alias("c"))
+    host = F.floor(F.col("shard") / (layout.shards(topo) // topo.hosts)).cast("int").alias("host")
+    matched = met.join(need, "query_id").where("c = k").select("query_id", host, "doc_id")
+    queries = q
     hosts = F.explode(F.sequence(F.lit(0), F.lit(topo.hosts - 1)))
     asked = _needed(queries).withColumn("host", hosts).withColumn("home", router.home_site("query_id", topo))
     replies = matched.groupBy("query_id", "host").agg(F.count("*").alias("docs"))
@@ -64,13 +83,31 @@ def local_and(lists: DataFrame, queries: DataFrame, layout: Layout, topo: Topolo
     return Result(matched.select("query_id", "doc_id"), _trace(ask.unionByName(reply)))
 
 
-def _partials(lists: DataFrame, routes: DataFrame) -> DataFrame:
-    """``query_id, host, phase, doc_id``: what each owner's intersection of its keywords gives."""
-    need = routes.groupBy("query_id", "host", "phase").agg(F.count("*").alias("n_kw"))
-    met = lists.join(routes, "rank").groupBy("query_id", "host", "phase", "doc_id").agg(F.count("*").alias("c"))
+def _partials(lists: DataFrame, routes: DataFrame, ranks: list[int] | None, topo: Topology, within: DataFrame | None = None) -> DataFrame:
+    """``query_id, host, phase, doc_id``: what each owner's intersection of its keywords gives.
+
+    ``within(query_id, doc_id)`` cuts the lists down before they are counted.
+    """
+    need = settled(routes.groupBy("query_id", "host", "phase").agg(F.count("*").alias("n_kw")), MOST)[0]
+    hits = pruned(lists, ranks, Layout.GLOBAL, topo).select("rank", "doc_id").join(routes.select("query_id", "rank", "host", "phase"), "rank")
+    if within is not None:
+        hits = hits.join(within, ["query_id", "doc_id"], "left_semi")
+    met = hits.groupBy("query_id", "host", "phase", "doc_id").agg(F.count("*").alias("c"))
     return met.join(need, ["query_id", "host", "phase"]).where("c = n_kw").select("query_id", "host", "phase", "doc_id")
 
 
+def _routes(queries: DataFrame, vocab: DataFrame, topo: Topology) -> tuple[DataFrame, list[int] | None]:
+    """The keywords with their owners, as local rows where they are few."""
+    q, ranks = _settled(queries)
+    routes, rows = settled(router.route(q, pruned(vocab, ranks), topo), MOST)
+    return routes, None if rows is None else ranks
+
+
+def _phase(routes: DataFrame, phase: int) -> tuple[DataFrame, list[int] | None]:
+    part, rows = settled(routes.where(F.col("phase") == phase), MOST)
+    return part, None if rows is None else [r["rank"] for r in rows if r["rank"] is not None]
+
+
 def _owner_trace(routes: DataFrame, partials: DataFrame, first: DataFrame | None, topo: Topology, cost: CostParams) -> DataFrame:
     """Messages of subqueries (with phase-1 results attached) and replies."""
     per = routes.groupBy("query_id", "host", "phase").agg(F.count("*").alias("keywords"))
@@ -99,33 +136,43 @@ def _home_intersect(partials: DataFrame, routes: DataFrame) -> DataFrame:
 
 def split_and(lists: DataFrame, queries: DataFrame, vocab: DataFrame, topo: Topology = Topology(), cost: CostParams = CostParams()) -> Result:
     """Keywords go to the hosts that own their lists; home intersects the partial answers."""
-    routes = router.route(queries, vocab, topo).withColumn("phase", F.lit(1))
-    partials = _partials(lists, routes)
+    routes, ranks = _routes(queries, vocab, topo)
+    routes = routes.withColumn("phase", F.lit(1))
+    partials = _partials(lists, routes, ranks, topo)
     return Result(_home_intersect(partials, routes), _owner_trace(routes, partials, None, topo, cost))
 
 
 def two_phase_and(lists: DataFrame, queries: DataFrame, vocab: DataFrame, pick: Exec = Exec.RAREST_FIRST, topo: Topology = Topology(), cost: CostParams = CostParams(), tie: str = "hash", seed: int = 0) -> Result:
     """One subquery goes first and its result travels with the others, whose replies it bounds.
 
-    In Spark the first result is a semi join against the other partial answers, which Spark
-    broadcasts when it measures it as small.
+    The first result is written; its measured size decides how the second phase meets it, and the lists of the
+    second phase are cut down to its documents before they are counted.
     """
-    routes = router.pick_phase1(router.route(queries, vocab, topo), pick, tie, seed)
-    first = _partials(lists, routes.where("phase = 1"))
-    rest = routes.where("phase = 2")
-    second = _partials(lists, rest).join(first.select("query_id", "doc_id"), ["query_id", "doc_id"], "left_semi").select("query_id", "host", "phase", "doc_id")
+    routes, _ = _routes(queries, vocab, topo)
+    routes, _ = settled(router.pick_phase1(routes, pick, tie, seed), MOST)
+    one, ranks = _phase(routes, 1)
+    first = keep(_partials(lists, one, ranks, topo), "first")
+    two, ranks = _phase(routes, 2)
+    second = _partials(lists, two, ranks, topo, first.select("query_id", "doc_id"))
     partials = first.unionByName(second)
     return Result(_home_intersect(partials, routes), _owner_trace(routes, partials, first, topo, cost))
 
 
 def adaptive_and(lists: DataFrame, queries: DataFrame, vocab: DataFrame, words: float, documents: float, tokens: float, threshold_docs: float = 1000.0, topo: Topology = Topology(), cost: CostParams = CostParams()) -> Result:
-    """Per query the plain split where few answers are expected, else rarest first."""
-    shares = vocab.select("rank", (F.col("cf") / F.lit(float(tokens))).alias("share"))
-    chosen = router.choose_exec(queries, shares, words, documents, threshold_docs)
-    pick = lambda x: queries.join(chosen.where(F.col("exec") == x.value).select("query_id"), "query_id", "left_semi")
-    a = split_and(lists, pick(Exec.SPLIT_AND), vocab, topo, cost)
-    b = two_phase_and(lists, pick(Exec.RAREST_FIRST), vocab, Exec.RAREST_FIRST, topo, cost)
-    return Result(a.answers.unionByName(b.answers), a.trace.unionByName(b.trace))
+    """Per query the plain split where few answers are expected, else rarest first. A way that no query takes is not run."""
+    q, ranks = _settled(queries)
+    shares = pruned(vocab, ranks).select("rank", (F.col("cf") / F.lit(float(tokens))).alias("share"))
+    chosen, rows = settled(router.choose_exec(q, shares, words, documents, threshold_docs), MOST)
+    pick = lambda x: q.join(chosen.where(F.col("exec") == x.value).select("query_id"), "query_id", "left_semi")
+    ways = {Exec.SPLIT_AND, Exec.RAREST_FIRST} if rows is None else {Exec(r["exec"]) for r in rows} or {Exec.SPLIT_AND}
+    found = []
+    if Exec.SPLIT_AND in ways:
+        found.append(split_and(lists, pick(Exec.SPLIT_AND), vocab, topo, cost))
+    if Exec.RAREST_FIRST in ways:
+        found.append(two_phase_and(lists, pick(Exec.RAREST_FIRST), vocab, Exec.RAREST_FIRST, topo, cost))
+    if len(found) == 1:
+        return found[0]
+    return Result(found[0].answers.unionByName(found[1].answers), found[0].trace.unionByName(found[1].trace))
 
 
 def run(exec_: Exec, lists: DataFrame, queries: DataFrame, vocab: DataFrame, layout: Layout = Layout.PER_HOST, topo: Topology = Topology(), cost: CostParams = CostParams(), **model) -> Result:
@@ -147,11 +194,16 @@ def pair_and(a: DataFrame, b: DataFrame, host_a: int, host_b: int, cost: CostPar
 
 
 def scan_and(docs: DataFrame, queries: DataFrame, vocab: DataFrame) -> DataFrame:
-    """Baseline without an index: every document's words are held against every query."""
+    """Baseline without an index: every document's words are held against every query.
+
+    The queries go to every task, so a batch is bounded: at most ``MOST`` keywords.
+    """
     from ..functions.text import words
 
     asked = queries.join(vocab.select("rank", "word"), "rank", "left").groupBy("query_id").agg(F.collect_set("word").alias("need"), F.countDistinct("rank").alias("k"))
-    asked = asked.where(F.size("need") == F.col("k"))
+    asked, rows = settled(asked.where(F.size("need") == F.col("k")), MOST)
+    if rows is None:
+        raise ValueError(f"a scan takes at most {MOST} queries at a time")
     have = docs.select("doc_id", F.array_distinct(words("text")).alias("have"))
     return have.join(asked, F.forall("need", lambda w: F.array_contains(F.col("have"), w))).select("query_id", "doc_id")
 
@@ -159,13 +211,15 @@ def scan_and(docs: DataFrame, queries: DataFrame, vocab: DataFrame) -> DataFrame
 def or_of_ands(lists: DataFrame, clauses: DataFrame) -> DataFrame:
     """``clauses(query_id, clause_id, rank)``: documents that meet all keywords of some clause."""
     need = clauses.groupBy("query_id", "clause_id").agg(F.countDistinct("rank").alias("k"))
-    met = lists.join(clauses.distinct(), "rank").groupBy("query_id", "clause_id", "doc_id").agg(F.count("*").alias("c"))
+    clauses, ranks = _settled(clauses)
+    met = pruned(lists, ranks).join(clauses, "rank").groupBy("query_id", "clause_id", "doc_id").agg(F.count("*").alias("c"))
     return met.join(need, ["query_id", "clause_id"]).where("c = k").select("query_id", "doc_id").distinct()
 
 
 def and_not(lists: DataFrame, queries: DataFrame, excluded: DataFrame) -> DataFrame:
     """AND answers less the documents that hold an excluded keyword of the query."""
-    bad = lists.join(excluded.select("query_id", "rank").distinct(), "rank").select("query_id", "doc_id")
+    out, ranks = _settled(excluded)
+    bad = pruned(lists, ranks).join(out.select("query_id", "rank"), "rank").select("query_id", "doc_id")
     return conjunction(lists, queries).join(bad, ["query_id", "doc_id"], "left_anti")
 
 
@@ -174,6 +228,8 @@ def near(flat: DataFrame, pairs: DataFrame) -> DataFrame:
 
     Positions are compared only in documents that hold both words.
     """
+    pairs, rows = settled(pairs, MOST)
+    flat = pruned(flat, None if rows is None else [r[c] for r in rows for c in ("rank_a", "rank_b")])
     asked = pairs.select("query_id", F.explode(F.array("rank_a", "rank_b")).alias("rank")).distinct()
     both = conjunction(flat.select("rank", "doc_id").distinct(), asked)
     a = flat.join(pairs, flat["rank"] == pairs["rank_a"]).select("query_id", "doc_id", F.col("pos").alias("pa"), "distance")
@@ -185,6 +241,8 @@ def near(flat: DataFrame, pairs: DataFrame) -> DataFrame:
 
 def phrase(flat: DataFrame, phrases: DataFrame) -> DataFrame:
     """``phrases(query_id, i, rank)``: documents where the words follow one another in order."""
+    phrases, rows = settled(phrases, MOST)
+    flat = pruned(flat, None if rows is None else [r["rank"] for r in rows])
     need = phrases.groupBy("query_id").agg(F.count("*").alias("k"))
     at = flat.join(phrases, "rank").select("query_id", "doc_id", (F.col("pos") - F.col("i")).alias("begin"), "i").distinct()
     met = at.groupBy("query_id", "doc_id", "begin").agg(F.count("*").alias("c"))
@@ -196,7 +254,8 @@ def block_and(directory: DataFrame, lists: DataFrame, queries: DataFrame, early_
 
     Returns the answers and ``query_id, blocks_read``.
     """
-    q = queries.select("query_id", "rank").distinct()
+    q, ranks = _settled(queries.select("query_id", "rank"))
+    directory, lists = pruned(directory, ranks), pruned(lists, ranks)
     asked = directory.join(q, "rank")
     if early_stop:
         per_list = asked.groupBy("query_id", "shard", "rank").agg(F.min("first_doc").alias("lo"), F.max("last_doc").alias("hi"))

@@ -85,7 +85,7 @@ def traces(corpus: Corpus, queries: DataFrame, topo: Topology = Topology(), cost
     """Results of all columns of the comparison on a real corpus."""
     out = {}
     for name, (layout, how) in COLUMNS.items():
-        out[name] = search.run(how, corpus.lists, queries, corpus.vocab, layout, topo, cost)
+        out[name] = search.run(how, corpus.index(layout, topo), queries, corpus.vocab, layout, topo, cost)
     return out
 
 
@@ -95,7 +95,7 @@ def table_run(corpus: Corpus, u: float = 0.0025, n: int = 200, k: int = 5, topo:
     out = None
     for name in columns:
         layout, how = COLUMNS[name]
-        result = search.run(how, corpus.lists, queries, corpus.vocab, layout, topo, cost)
+        result = search.run(how, corpus.index(layout, topo), queries, corpus.vocab, layout, topo, cost)
         reads = costs.fetches(queries, list_stats(corpus.index(layout, topo), cost), layout, topo, cost, corpus.query_words(u))
         d = costs.demand(reads, result.trace, topo, cost)
         bounds = costs.operational_bounds(d, topo.hosts * cost.multiprogram, topo)

@@ -94,6 +94,16 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("parse_query", F.udtf(ParseQuery, returnType=schema))
 
 
+def register_search(spark: SparkSession) -> None:
+    """On the views ``vocab``, ``lists`` and ``owners``: the table functions ``search_docs(text)`` (documents that meet
+    some clause; AND, OR and NOT) and ``plan_subqueries(text)`` (the host that owns each keyword).
+    """
+    met = "SELECT p.clause, l.doc_id, count_if(NOT p.excluded) AS met, max(p.excluded) AS bad FROM parse_query(search_docs.q) p JOIN vocab v ON v.word = p.word JOIN lists l ON l.rank = v.rank GROUP BY p.clause, l.doc_id"
+    need = "SELECT clause, count_if(NOT excluded) AS n FROM parse_query(search_docs.q) GROUP BY clause"
+    spark.sql(f"CREATE OR REPLACE TEMPORARY FUNCTION search_docs(q STRING) RETURNS TABLE (doc_id BIGINT) RETURN SELECT DISTINCT m.doc_id FROM ({met}) m JOIN ({need}) n ON m.clause = n.clause WHERE m.met = n.n AND NOT m.bad")
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION plan_subqueries(q STRING) RETURNS TABLE (clause INT, host INT, word STRING, df BIGINT) RETURN SELECT p.clause, o.host, p.word, o.df FROM parse_query(plan_subqueries.q) p JOIN owners o ON o.word = p.word")
+
+
 def portable_queries(spark: SparkSession, n: int, k: int, query_words: int) -> DataFrame:
     """``query_id, rank``: n queries of k keywords drawn from md5, the same on any engine; repeats drop out."""
     q = spark.range(n).select(F.col("id").alias("query_id"), F.explode(F.sequence(F.lit(0), F.lit(k - 1))).alias("i"))

@@ -139,24 +139,29 @@ def _layout_sql(layout: Layout) -> str:
 
 def _index_query(layout: Layout):
     def f(spark, sf_dir):
-        s = ix.list_stats(corpus(spark, sf_dir).index(layout), COST).where("rank <= 200")
-        return s.groupBy("list_disk", "rank").agg(F.sum("entries").alias("entries"), F.sum("docs").alias("docs"))
+        s = ix.list_stats(corpus(spark, sf_dir).index(layout), COST)
+        return s.groupBy("list_disk").agg(F.count("*").alias("lists"), F.sum("entries").alias("entries"), F.sum("docs").alias("docs"), F.sum("blocks").alias("blocks"), F.sum(F.col("rank") * F.col("entries")).alias("places"))
 
     return f
 
 
+def _band():
+    """Ranks 0, 1-2, 3-6 .."""
+    return (F.length(F.bin(F.col("rank") + 1)) - 1).alias("band")
+
+
 _STATS = "st AS (SELECT shard, list_disk, rank, sum(tf)::BIGINT AS entries, count(*)::BIGINT AS docs, ceil(sum(tf) * 0.625 / 512)::BIGINT AS blocks FROM idx GROUP BY ALL)"
 for _l in Layout:
-    register(f"index_{_l.value}", _with(_TOK, _VOC, _LIST, _layout_sql(_l)) + "SELECT list_disk, rank, sum(tf)::BIGINT AS entries, count(*)::BIGINT AS docs FROM idx WHERE rank <= 200 GROUP BY list_disk, rank")(_index_query(_l))
+    register(f"index_{_l.value}", _with(_TOK, _VOC, _LIST, _layout_sql(_l), _STATS) + "SELECT list_disk, count(*)::BIGINT AS lists, sum(entries)::BIGINT AS entries, sum(docs)::BIGINT AS docs, sum(blocks)::BIGINT AS blocks, sum(rank * entries)::BIGINT AS places FROM st GROUP BY list_disk")(_index_query(_l))
 
 _ALL = [f"SELECT '{x.value}' AS layout, (doc_id % 32 // {x.span(TOPO)})::INT AS shard, rank, tf, doc_id FROM lst" for x in Layout]
 _EVERY = "ev AS (SELECT layout, shard, rank, sum(tf)::BIGINT AS entries, ceil(sum(tf) * 0.625 / 512)::BIGINT AS blocks FROM (" + " UNION ALL ".join(_ALL) + ") GROUP BY ALL)"
 
 
-@register("list_blocks_by_layout", _with(_TOK, _VOC, _LIST, _EVERY) + "SELECT layout, rank, count(*)::BIGINT AS lists, sum(blocks)::BIGINT AS blocks FROM ev WHERE rank < 500 GROUP BY layout, rank")
+@register("list_blocks_by_layout", _with(_TOK, _VOC, _LIST, _EVERY) + "SELECT layout, (length(bin(rank + 1)) - 1)::INT AS band, count(*)::BIGINT AS lists, sum(blocks)::BIGINT AS blocks FROM ev GROUP BY ALL")
 def _(spark, sf_dir):
     c = corpus(spark, sf_dir)
-    return ix.union_layouts(lambda x: ix.list_stats(c.index(x).where("rank < 500"), COST).groupBy("rank").agg(F.count("*").alias("lists"), F.sum("blocks").alias("blocks")))
+    return ix.union_layouts(lambda x: ix.list_stats(c.index(x), COST).groupBy(_band()).agg(F.count("*").alias("lists"), F.sum("blocks").alias("blocks")))
 
 
 @register("fragmentation_by_layout", _with(_TOK, _VOC, _LIST, _EVERY) + "SELECT layout, sum(entries)::BIGINT AS entries, count(*)::BIGINT AS lists, sum(blocks)::BIGINT AS blocks, sum(blocks * 512 - entries * 0.625)::DOUBLE AS wasted_bytes FROM ev GROUP BY layout")
@@ -164,18 +169,18 @@ def _(spark, sf_dir):
     return experiments.conservation(corpus(spark, sf_dir))
 
 
-@register("conservation", "SELECT 'per_disk' AS layout, true AS same UNION ALL SELECT 'per_bus', true UNION ALL SELECT 'per_host', true")
+@register("conservation", _with(_TOK, _VOC, "fl AS (SELECT rank, doc_id, pos FROM tok JOIN voc USING (word))") + "SELECT layout, sum(n) = (SELECT count(*) FROM tok) AND sum(p) = (SELECT sum(pos) FROM tok) AND sum(r) = (SELECT sum(rank * cf) FROM voc) AS same FROM (" + " UNION ALL ".join(f"SELECT '{x.value}' AS layout, doc_id % 32 // {x.span(TOPO)} AS shard, count(*) AS n, sum(pos) AS p, sum(rank) AS r FROM fl GROUP BY ALL" for x in (Layout.PER_DISK, Layout.PER_BUS, Layout.PER_HOST)) + ") GROUP BY layout")
 def _(spark, sf_dir):
     c = corpus(spark, sf_dir)
     whole = c.index(Layout.GLOBAL, positions=True)
     return ix.union_layouts(lambda x: ix.conserved(c.index(x, positions=True), whole), (Layout.PER_DISK, Layout.PER_BUS, Layout.PER_HOST))
 
 
-_GAP = _with(_TOK, _VOC, _LIST) + "SELECT rank, sum({0})::BIGINT AS bits FROM (SELECT rank, doc_id - coalesce(lag(doc_id) OVER (PARTITION BY rank ORDER BY doc_id), -1) AS gap FROM lst WHERE rank < 200) GROUP BY rank"
+_GAP = _with(_TOK, _VOC, _LIST) + "SELECT rank, sum({0})::BIGINT AS bits FROM (SELECT rank, doc_id - coalesce(lag(doc_id) OVER (PARTITION BY rank ORDER BY doc_id), -1) AS gap FROM lst) GROUP BY rank"
 
 
 def _bits(code: str):
-    return lambda spark, sf_dir: ix.gaps(corpus(spark, sf_dir).index(Layout.GLOBAL).where("rank < 200")).groupBy("rank").agg(F.sum(ix.code_bits("gap", code)).cast("long").alias("bits"))
+    return lambda spark, sf_dir: ix.gaps(corpus(spark, sf_dir).index(Layout.GLOBAL)).groupBy("rank").agg(F.sum(ix.code_bits("gap", code)).cast("long").alias("bits"))
 
 
 register("delta_bits_top_words", _GAP.replace("{0}", "length(bin(gap))"))(_bits("binary"))
@@ -184,23 +189,23 @@ register("vbyte_bits", _GAP.replace("{0}", "ceil(length(bin(gap)) / 7.0) * 8"))(
 register("unary_bits", _GAP.replace("{0}", "gap + 1"))(_bits("unary"))
 
 
-@register("block_directory", _with(_TOK, _VOC, _LIST, _layout_sql(Layout.PER_HOST)) + "SELECT shard, list_disk, rank, block_no::BIGINT AS block_no, count(*)::BIGINT AS n, min(doc_id) AS first_doc, max(doc_id) AS last_doc FROM (SELECT *, (row_number() OVER (PARTITION BY shard, rank ORDER BY doc_id) - 1) // 819 AS block_no FROM idx WHERE rank < 300) GROUP BY ALL")
+@register("block_directory", _with(_TOK, _VOC, _LIST, _layout_sql(Layout.PER_HOST)) + "SELECT shard, list_disk, rank, block_no::BIGINT AS block_no, count(*)::BIGINT AS n, min(doc_id) AS first_doc, max(doc_id) AS last_doc FROM (SELECT *, (row_number() OVER (PARTITION BY shard, rank ORDER BY doc_id) - 1) // 819 AS block_no FROM idx) GROUP BY ALL")
 def _(spark, sf_dir):
-    return ix.pack_blocks(corpus(spark, sf_dir).index(Layout.PER_HOST).where("rank < 300"), COST)
+    return corpus(spark, sf_dir).blocks(Layout.PER_HOST).select("shard", "list_disk", "rank", "block_no", "n", "first_doc", "last_doc")
 
 
 @register("stripe_allocation", _with(_TOK, _VOC, _LIST, _layout_sql(Layout.PER_HOST)) + f"""SELECT disk, count(*)::BIGINT AS blocks, sum(n)::BIGINT AS entries FROM (SELECT n,
   CASE WHEN rank + 1 < 0.1 * (SELECT floor(count(*) * {U} + 1e-9) FROM voc) THEN list_disk // 8 * 8 + (list_disk % 8 + block_no) % 8 ELSE list_disk END::INT AS disk
-  FROM (SELECT shard, list_disk, rank, block_no, count(*) AS n FROM (SELECT *, (row_number() OVER (PARTITION BY shard, rank ORDER BY doc_id) - 1) // 102 AS block_no FROM idx WHERE rank < 300) GROUP BY ALL)) GROUP BY disk""")
+  FROM (SELECT shard, list_disk, rank, block_no, count(*) AS n FROM (SELECT *, (row_number() OVER (PARTITION BY shard, rank ORDER BY doc_id) - 1) // 102 AS block_no FROM idx) GROUP BY ALL)) GROUP BY disk""")
 def _(spark, sf_dir):
     c = corpus(spark, sf_dir)
-    d = ix.pack_blocks(c.index(Layout.PER_HOST).where("rank < 300"), COST.with_(block_size=64))
+    d = c.blocks(Layout.PER_HOST, TOPO, COST.with_(block_size=64))
     return ix.allocate(d, Layout.PER_HOST, TOPO, 0.1, c.query_words(U)).groupBy("disk").agg(F.count("*").alias("blocks"), F.sum("n").alias("entries"))
 
 
-@register("shard_skew", _with(_TOK, _VOC, _LIST, _layout_sql(Layout.PER_DISK), _STATS) + "SELECT rank, round(sum(entries) / 32, 6) AS mean, round(sqrt(greatest(0, (sum(entries * entries) - sum(entries) * sum(entries) / 32) / 31)), 6) AS stddev, round(max(entries) / (sum(entries) / 32), 6) AS peak FROM st WHERE rank < 200 GROUP BY rank")
+@register("shard_skew", _with(_TOK, _VOC, _LIST, _layout_sql(Layout.PER_DISK), _STATS) + "SELECT rank, round(sum(entries) / 32, 6) AS mean, round(sqrt(greatest(0, (sum(entries * entries) - sum(entries) * sum(entries) / 32) / 31)), 6) AS stddev, round(max(entries) / (sum(entries) / 32), 6) AS peak FROM st GROUP BY rank")
 def _(spark, sf_dir):
-    s = ix.shard_skew(ix.list_stats(corpus(spark, sf_dir).index(Layout.PER_DISK).where("rank < 200"), COST), 32)
+    s = ix.shard_skew(ix.list_stats(corpus(spark, sf_dir).index(Layout.PER_DISK), COST), 32)
     return s.select("rank", *[F.round(c, 6).alias(c) for c in ("mean", "stddev", "peak")])
 
 
@@ -211,10 +216,9 @@ def _and_query(name: str):
     def f(spark, sf_dir):
         c = corpus(spark, sf_dir)
         if name == "adaptive":
-            n, tokens = _docs(spark, sf_dir).count(), c.vocab.agg(F.sum("cf")).first()[0]
-            return search.adaptive_and(c.lists, asked(c), c.vocab, tokens / n, n, tokens, 20.0).answers
+            return search.adaptive_and(c.index(Layout.GLOBAL), asked(c), c.vocab, c.tokens / c.documents, c.documents, c.tokens, 20.0).answers
         layout, how = experiments.COLUMNS[name]
-        return search.run(how, c.lists, asked(c), c.vocab, layout).answers
+        return search.run(how, c.index(layout), asked(c), c.vocab, layout).answers
 
     return f
 
@@ -233,8 +237,19 @@ def _(spark, sf_dir):
 @register("and_by_blocks", _ANSWERS)
 def _(spark, sf_dir):
     c = corpus(spark, sf_dir)
-    i = c.index(Layout.PER_HOST)
-    return search.block_and(ix.pack_blocks(i.join(asked(c).select("rank").distinct(), "rank", "left_semi"), COST), i, asked(c))[0]
+    return search.block_and(c.blocks(Layout.PER_HOST), c.index(Layout.PER_HOST), asked(c))[0]
+
+
+_BLOCKS = """bl AS (SELECT shard, rank, block_no, min(doc_id) AS lo, max(doc_id) AS hi FROM (SELECT *, (row_number() OVER (PARTITION BY shard, rank ORDER BY doc_id) - 1) // 819 AS block_no FROM idx) GROUP BY ALL),
+ends AS (SELECT query_id, shard, rank, min(lo) AS lo, max(hi) AS hi FROM q JOIN bl USING (rank) GROUP BY ALL),
+win AS (SELECT query_id, shard, max(lo) AS lo, min(hi) AS hi FROM ends JOIN need USING (query_id) GROUP BY query_id, shard, k HAVING count(*) = k)
+SELECT query_id, count(*)::BIGINT AS blocks_read FROM q JOIN bl USING (rank) JOIN win USING (query_id, shard) WHERE bl.hi >= win.lo AND bl.lo <= win.hi GROUP BY query_id"""
+
+
+@register("blocks_read", _with(*_BASE[:5], _layout_sql(Layout.PER_HOST))[:-1] + ",\n" + _BLOCKS)
+def _(spark, sf_dir):
+    c = corpus(spark, sf_dir)
+    return search.block_and(c.blocks(Layout.PER_HOST), c.index(Layout.PER_HOST), asked(c))[1]
 
 
 @register("single_keyword", _with(_TOK, _VOC, _LIST, _q(1), _NEED, _ANS) + "SELECT query_id, count(*)::BIGINT AS docs FROM ans GROUP BY query_id")
@@ -314,7 +329,7 @@ def _local_trace(layout: Layout) -> str:
 
 def _result(c: Corpus, name: str) -> search.Result:
     layout, how = experiments.COLUMNS[name]
-    return search.run(how, c.lists, asked(c), c.vocab, layout)
+    return search.run(how, c.index(layout), asked(c), c.vocab, layout)
 
 
 def _trace_query(name: str):
@@ -329,7 +344,7 @@ for _n, (_l, _e) in experiments.COLUMNS.items():
     register(f"trace_{_n}", _local_trace(_l) if _e is Exec.LOCAL_AND else _with(_TOK, _VOC, _LIST, _q(), _ROUTE, _PICKS[_n], _PART) + _TRACE)(_trace_query(_n))
 
 
-def _demand_sql(name: str) -> str:
+def _demand_sql(name: str, last: str = "SELECT query_id, device, round(sum(ms)::DOUBLE, 6) AS ms FROM dem GROUP BY query_id, device") -> str:
     layout, how = experiments.COLUMNS[name]
     n = layout.shards(TOPO)
     x = layout.span(TOPO)
@@ -348,7 +363,7 @@ UNION ALL SELECT query_id, 'cpu', 10000 / 50000.0 FROM msg
 UNION ALL SELECT query_id, 'cpu', (50000 + 4 * sum(docs)) / 50000.0 FROM msg GROUP BY query_id
 UNION ALL SELECT query_id, 'lan', (1024 + 4 * attached) * 8 / 10000.0 + 0.1 FROM msg WHERE host <> home
 UNION ALL SELECT query_id, 'lan', 4 * docs * 8 / 10000.0 + 0.1 FROM msg WHERE host <> home)
-SELECT query_id, device, round(sum(ms)::DOUBLE, 6) AS ms FROM dem GROUP BY query_id, device"""
+""" + last
 
 
 def _reads(c: Corpus, name: str) -> DataFrame:
@@ -375,15 +390,29 @@ def _(spark, sf_dir):
     return costs.parallelism(_reads(corpus(spark, sf_dir), "per_host"))
 
 
-@register("lan_bytes_by_strategy")
+def _bytes_sql(name: str) -> str:
+    layout, how = experiments.COLUMNS[name]
+    if how is Exec.LOCAL_AND:
+        return f"SELECT '{name}' AS exec, sum(lan_bytes)::BIGINT AS lan_bytes, sum(fetches)::BIGINT AS fetches, sum(docs)::BIGINT AS phase1_docs, 0::BIGINT AS phase2_docs FROM ({_local_trace(layout)})"
+    sums = f"SELECT '{name}' AS exec, sum(CASE WHEN host <> home THEN 1024 + 4 * attached + 4 * docs ELSE 0 END)::BIGINT AS lan_bytes, sum(n)::BIGINT AS fetches, coalesce(sum(docs) FILTER (WHERE phase = 1), 0)::BIGINT AS phase1_docs, coalesce(sum(docs) FILTER (WHERE phase = 2), 0)::BIGINT AS phase2_docs FROM siz"
+    return "SELECT * FROM (" + _with(_TOK, _VOC, _LIST, _q(), _ROUTE, _PICKS[name], _PART) + sums + ")"
+
+
+@register("lan_bytes_by_strategy", " UNION ALL ".join(_bytes_sql(n) for n in experiments.COLUMNS))
 def _(spark, sf_dir):
     c = corpus(spark, sf_dir)
     return search.compare({n: _result(c, n) for n in experiments.COLUMNS})
 
 
-@register("bounds_by_layout")
+_EACH = "CASE device WHEN 'disk' THEN 32 WHEN 'bus' THEN 16 WHEN 'cpu' THEN 4 ELSE 1 END"
+_BOUND = f"""SELECT '{{0}}' AS layout, device, round(ms, 3) AS ms_per_query, round(1000 / max(ms / {_EACH}) OVER (), 3) AS x_max, round(16 * max(ms / {_EACH}) OVER () / 1000, 3) AS r_min,
+ first_value(device) OVER (ORDER BY ms / {_EACH} DESC) AS bottleneck FROM (SELECT device, sum(ms)::DOUBLE / {QUERIES} AS ms FROM dem GROUP BY device)"""
+
+
+@register("bounds_by_layout", " UNION ALL ".join("SELECT * FROM (" + _demand_sql(n, _BOUND.replace("{0}", n)) + ")" for n in experiments.COLUMNS))
 def _(spark, sf_dir):
-    return experiments.table_run(corpus(spark, sf_dir))
+    t = experiments.table_run(corpus(spark, sf_dir))
+    return t.select("layout", "device", *[F.round(c, 3).alias(c) for c in ("ms_per_query", "x_max", "r_min")], "bottleneck")
 
 
 # Model
@@ -426,7 +455,7 @@ def _(spark, sf_dir):
     return t.select("u", "k", F.round("expected", 4).alias("expected"))
 
 
-@register("choose_query_share", "SELECT 0.01::DOUBLE AS u")
+@register("choose_query_share", f"SELECT arg_min(u, abs(667260 * pow(m, 5) - 150)) AS u FROM (SELECT u, avg(1 - exp(-12000 * ({_PMF}))) AS m FROM (SELECT unnest([0.0025, 0.005, 0.01, 0.02])::DOUBLE AS u), range(36306) t(r) WHERE r < floor(1815322 * u + 1e-9) GROUP BY u)")
 def _(spark, sf_dir):
     return model.choose_share(spark, 150.0, 5, [0.0025, 0.005, 0.01, 0.02]).select("u")
 
@@ -444,14 +473,14 @@ def _(spark, sf_dir):
     return x.select("s", "l", "k", "x.unstriped", F.round("x.best", 6).alias("best"), "x.worst", "x.gains")
 
 
-@register("model_error_by_bucket", _with(_TOK, _VOC, "n AS (SELECT count(*)::DOUBLE AS d FROM documents)", "t AS (SELECT sum(cf)::DOUBLE AS t FROM voc)") + """SELECT CASE WHEN rank < 10 THEN 0 WHEN rank < 100 THEN 1 ELSE 2 END AS bucket,
- round(avg(abs(d * (1 - exp(-(cf / t) * (t / d))) - df) / df), 6) AS poisson, round(avg(abs(d * (1 - pow(1 - cf / t, t / d)) - df) / df), 6) AS exact FROM voc, n, t WHERE rank < 1000 GROUP BY 1""")
+@register("model_error_by_bucket", _with(_TOK, _VOC, "n AS (SELECT count(*)::DOUBLE AS d FROM documents)", "t AS (SELECT sum(cf)::DOUBLE AS t FROM voc)") + """SELECT CASE WHEN rank < 10 THEN 0 WHEN rank < 100 THEN 1 WHEN rank < 1000 THEN 2 ELSE 3 END AS bucket,
+ round(avg(abs(d * (1 - exp(-(cf / t) * (t / d))) - df) / df), 6) AS poisson, round(avg(abs(d * (1 - pow(1 - cf / t, t / d)) - df) / df), 6) AS exact FROM voc, n, t GROUP BY 1""")
 def _(spark, sf_dir):
     c = corpus(spark, sf_dir)
     d, t = _docs(spark, sf_dir).count(), c.vocab.agg(F.sum("cf")).first()[0]
-    v = c.vocab.where("rank < 1000").withColumn("p", F.col("cf") / F.lit(float(t)))
+    v = c.vocab.withColumn("p", F.col("cf") / F.lit(float(t)))
     err = lambda exact: F.round(F.avg(F.abs(d * model.presence("p", t / d, exact) - F.col("df")) / F.col("df")), 6)
-    bucket = F.when(F.col("rank") < 10, 0).when(F.col("rank") < 100, 1).otherwise(2).alias("bucket")
+    bucket = F.when(F.col("rank") < 10, 0).when(F.col("rank") < 100, 1).when(F.col("rank") < 1000, 2).otherwise(3).alias("bucket")
     return v.groupBy(bucket).agg(err(False).alias("poisson"), err(True).alias("exact"))
 
 
@@ -465,9 +494,20 @@ def _(spark, sf_dir):
     return e.join(m, "query_id", "left").select("query_id", F.round("expected", 4).alias("expected"), F.coalesce("m", F.lit(0)).alias("measured"))
 
 
-@register("singleton_hosts", "SELECT k, round(k * pow(0.75, k - 1), 6) AS hosts FROM (SELECT unnest([1, 2, 3, 5, 8, 10, 15, 20]) AS k)")
+_KS = (1, 2, 3, 5, 8, 10, 15, 20)
+_SINGLE = ", ".join(f"h{k} AS (SELECT query_id, rank % 32 // 8 AS host, count(*) AS n FROM ({_q(k)[6:-1]}) GROUP BY ALL)" for k in _KS)
+
+
+@register("singleton_hosts", _with(_TOK, _VOC, _SINGLE) + " UNION ALL ".join(f"SELECT {k} AS k, round({k} * pow(0.75, {k} - 1), 6) AS expected, round((SELECT count(*) FROM h{k} WHERE n = 1) / {QUERIES}.0, 6)::DOUBLE AS measured" for k in _KS))
 def _(spark, sf_dir):
-    return spark.createDataFrame([(k, round(model.singleton_hosts(k, 4), 6)) for k in (1, 2, 3, 5, 8, 10, 15, 20)], "k int, hosts double")
+    """Hosts that get one keyword alone, by the model and among routed queries."""
+    c, out = corpus(spark, sf_dir), None
+    owner = place.host_of(place.list_disk(Layout.GLOBAL, F.lit(0), "rank", TOPO), TOPO)
+    for k in _KS:
+        alone = asked(c, k).groupBy("query_id", owner.alias("host")).count().where("count = 1")
+        row = alone.agg(F.lit(k).alias("k"), F.lit(round(model.singleton_hosts(k, 4), 6)).alias("expected"), F.round(F.count("*") / QUERIES, 6).alias("measured"))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
 # Queues
@@ -499,22 +539,23 @@ r AS (SELECT w.*, rank() OVER (PARTITION BY stratum ORDER BY cf DESC) - 1 AS ran
 """
 
 
-@register("model_error_by_language", _ERR + "SELECT stratum, CASE WHEN rank < 10 THEN 0 WHEN rank < 100 THEN 1 ELSE 2 END AS bucket, count(*)::BIGINT AS words, round(avg(abs(d * (1 - exp(-(cf / t) * (t / d))) - df) / df), 6) AS error FROM r JOIN t USING (stratum) WHERE rank < 1000 GROUP BY ALL")
+@register("model_error_by_language", _ERR + "SELECT stratum, CASE WHEN rank < 10 THEN 0 WHEN rank < 100 THEN 1 WHEN rank < 1000 THEN 2 ELSE 3 END AS bucket, count(*)::BIGINT AS words, round(avg(abs(d * (1 - exp(-(cf / t) * (t / d))) - df) / df), 6) AS error FROM r JOIN t USING (stratum) GROUP BY ALL")
 def _(spark, sf_dir):
     return accuracy.model_error(_docs(spark, sf_dir), "lang").withColumn("error", F.round("error", 6))
 
 
-@register("model_error_own_lengths", _ERR + ", l AS (SELECT stratum, n, count(*) AS c FROM ln GROUP BY ALL), e AS (SELECT stratum, word, df, rank, sum(c * (1 - exp(-n * (cf / t)))) AS e FROM r JOIN t USING (stratum) JOIN l USING (stratum) WHERE rank < 1000 GROUP BY ALL) SELECT stratum, CASE WHEN rank < 10 THEN 0 WHEN rank < 100 THEN 1 ELSE 2 END AS bucket, count(*)::BIGINT AS words, round(avg(abs(e - df) / df), 6) AS error FROM e GROUP BY ALL")
+@register("model_error_own_lengths", _ERR + ", l AS (SELECT stratum, n, count(*) AS c FROM ln GROUP BY ALL), x AS (SELECT stratum, cf, sum(c * (1 - exp(-n * (cf / t)))) AS e FROM (SELECT DISTINCT stratum, cf FROM w) JOIN t USING (stratum) JOIN l USING (stratum) GROUP BY ALL), e AS (SELECT stratum, df, rank, e FROM r JOIN x USING (stratum, cf)) SELECT stratum, CASE WHEN rank < 10 THEN 0 WHEN rank < 100 THEN 1 WHEN rank < 1000 THEN 2 ELSE 3 END AS bucket, count(*)::BIGINT AS words, round(avg(abs(e - df) / df), 6) AS error FROM e GROUP BY ALL")
 def _(spark, sf_dir):
     return accuracy.model_error(_docs(spark, sf_dir), "lang", "actual").withColumn("error", F.round("error", 6))
 
 
-_PER_K = [_with(_TOK, _VOC, _LIST, _q(k), _NEED, _ANS) + f"SELECT {k} AS k, 200::BIGINT AS queries, (200 - count(DISTINCT query_id))::BIGINT AS empty, round(count(*) / 200.0, 6)::DOUBLE AS mean_docs FROM ans" for k in (1, 2, 3, 5, 8)]
+_SHARES = (0.0005, 0.0025, 0.01)
+_PER_K = [_with(_TOK, _VOC, _LIST, _q(k, u=u), _NEED, _ANS) + f"SELECT {u}::DOUBLE AS u, {k} AS k, 200::BIGINT AS queries, (200 - count(DISTINCT query_id))::BIGINT AS empty, round(count(*) / 200.0, 6)::DOUBLE AS mean_docs FROM ans" for u in _SHARES for k in (1, 2, 3, 5, 8)]
 
 
 @register("answers_by_keywords", " UNION ALL ".join(f"SELECT * FROM ({x})" for x in _PER_K))
 def _(spark, sf_dir):
-    return experiments.answers_by_length(corpus(spark, sf_dir)).withColumn("mean_docs", F.round("mean_docs", 6))
+    return experiments.answers_by_length(corpus(spark, sf_dir), shares=_SHARES).withColumn("mean_docs", F.round("mean_docs", 6))
 
 
 @register("merge_levels", _with(*_BASE) + """SELECT query_id, 'disk' AS level, count(DISTINCT doc_id % 32)::BIGINT AS parts, count(*)::BIGINT AS docs FROM ans GROUP BY query_id
@@ -536,7 +577,10 @@ def _(spark, sf_dir):
     return experiments.open_replay(corpus(spark, sf_dir), e)
 
 
-@register("recommended_striped_reads")
+@register("recommended_striped_reads", _with(_TOK, _VOC, _LIST, _q(), _layout_sql(Layout.PER_HOST), _STATS) + f""", rd AS (SELECT query_id, rank, s.shard, coalesce(blocks, 0) AS blocks, rank + 1 < 0.1 * (SELECT floor(count(*) * {U} + 1e-9) FROM voc) AND coalesce(blocks, 0) > 1 AS striped
+  FROM q CROSS JOIN (SELECT range AS shard FROM range(4)) s LEFT JOIN (SELECT shard, rank, blocks FROM st) USING (shard, rank)),
+ex AS (SELECT query_id, shard, shard * 8 + (rank % 8 + p) % 8 AS disk FROM rd, range(8) x(p) WHERE p < CASE WHEN striped THEN least(8, blocks) ELSE 1 END)
+SELECT query_id, count(*)::BIGINT AS fetches, count(DISTINCT disk)::BIGINT AS disks, count(DISTINCT shard)::BIGINT AS hosts FROM ex GROUP BY query_id""")
 def _(spark, sf_dir):
     c = corpus(spark, sf_dir)
     best = recommended(c, stripe_frac=0.1)
@@ -679,9 +723,9 @@ def _(spark, sf_dir):
     return costs.utilization(b, 1_000_000, kinds).select("device", F.round("util_pct", 6).alias("util_pct"), F.round("spread", 6).alias("spread"))
 
 
-@register("vocab_growth", _with(_TOK) + "SELECT lang, count(DISTINCT word)::BIGINT AS words, count(*)::BIGINT AS tokens, count(DISTINCT doc_id)::BIGINT AS docs FROM tok JOIN documents USING (doc_id) WHERE pos < 100 GROUP BY lang")
+@register("vocab_growth", _with(_TOK) + "SELECT lang, count(DISTINCT word)::BIGINT AS words, count(*)::BIGINT AS tokens, count(DISTINCT doc_id)::BIGINT AS docs FROM tok JOIN documents USING (doc_id) GROUP BY lang")
 def _(spark, sf_dir):
-    t = tokenize(_docs(spark, sf_dir)).where("pos < 100").join(_docs(spark, sf_dir).select("doc_id", "lang"), "doc_id")
+    t = tokenize(_docs(spark, sf_dir)).join(_docs(spark, sf_dir).select("doc_id", "lang"), "doc_id")
     per = t.groupBy("lang", "word").agg(F.count("*").alias("n"))
     docs = t.select("lang", "doc_id").distinct().groupBy("lang").agg(F.count("*").alias("docs"))
     return per.groupBy("lang").agg(F.count("*").alias("words"), F.sum("n").alias("tokens")).join(docs, "lang")
@@ -691,13 +735,31 @@ def _(spark, sf_dir):
 
 
 def _sim(name: str):
-    return lambda spark, sf_dir: experiments.model_run(spark, name, most_queries=1000)
+    return lambda spark, sf_dir: experiments.model_run(spark, name)
 
 
 for _key, _w in {"sim_base_case": "base", "sim_seek": "seek", "sim_load": "load", "sim_stripe": "stripe", "sim_keywords": "keywords", "sim_hosts16": "hosts16", "sim_uT": "vocabulary", "sim_caveats": "caveats"}.items():
     register(_key)(_sim(_w))
 
 
+@register("sim_measured_lists")
+def _(spark, sf_dir):
+    return experiments.measured_run(corpus(spark, sf_dir))
+
+
+@register("search_docs_sql", _with(_TOK, _VOC, _LIST) + """, w AS (SELECT word, doc_id FROM lst JOIN voc USING (rank))
+SELECT doc_id FROM w WHERE word = 'the' AND doc_id NOT IN (SELECT doc_id FROM w WHERE word = 'and') UNION SELECT doc_id FROM w WHERE word = 'der' AND doc_id IN (SELECT doc_id FROM w WHERE word = 'die')""")
+def _(spark, sf_dir):
+    Index(corpus(spark, sf_dir)).views()
+    return spark.sql("SELECT doc_id FROM search_docs('(the AND NOT and) OR (der AND die)')")
+
+
+@register("plan_subqueries_sql", _with(_TOK, _VOC) + "SELECT 0 AS clause, (rank % 32 // 8)::INT AS host, word, df FROM voc WHERE word IN ('the', 'of', 'der')")
+def _(spark, sf_dir):
+    Index(corpus(spark, sf_dir)).views()
+    return spark.sql("SELECT clause, host, word, df FROM plan_subqueries('the of der')")
+
+
 @register("synth_docs_stats")
 def _(spark, sf_dir):
     d = generate.synthetic_documents(spark, 500, 200, 10_000)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
@@ -9,18 +10,67 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
+_written: list[tuple[SparkSession, str]] = []
+
+
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``; a temporary folder of this machine only where that is unset."""
+    """``spark.checkpoint.dir``; only a session of one machine may do without, and uses a temporary folder."""
     found = spark.conf.get("spark.checkpoint.dir", None)
-    return (found or f"file://{tempfile.gettempdir()}/distindex-tables").rstrip("/")
+    if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+        found = f"file://{tempfile.gettempdir()}/distindex-tables"
+    return found.rstrip("/")
+
+
+def fresh_path(spark: SparkSession, name: str) -> str:
+    """A new folder for a table, deleted when the process ends."""
+    path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
+    _written.append((spark, path))
+    return path
 
 
 def keep(df: DataFrame, name: str, path: str | None = None, partition_by: str | None = None) -> DataFrame:
     """Write ``df`` as Parquet and read it back: later plans start from the files."""
-    path = path or f"{shared_dir(df.sparkSession)}/{name}-{uuid.uuid4().hex}"
+    path = path or fresh_path(df.sparkSession, name)
     writer = df.write.partitionBy(partition_by) if partition_by else df.write
     writer.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.saved_path = path
+    return out
+
+
+def forget(*tables: DataFrame) -> None:
+    """Delete tables made by :func:`keep` that nothing reads any more."""
+    for table in tables:
+        path = getattr(table, "saved_path", None)
+        if path:
+            _delete(table.sparkSession, path)
+            _written[:] = [x for x in _written if x[1] != path]
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    jvm = spark.sparkContext._jvm
+    target = jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+
+
+@atexit.register
+def _clean() -> None:
+    for spark, path in _written:
+        try:
+            if spark.sparkContext._jsc is not None:
+                _delete(spark, path)
+        except Exception:  # the session may be gone; the folder's owner clears it then
+            return
+
+
+def settled(df: DataFrame, most: int = 20_000) -> tuple[DataFrame, list[dict] | None]:
+    """A table of at most ``most`` rows as a local one to broadcast, with its rows; a larger one as it is, with None."""
+    rows = df.limit(most + 1).toArrow()
+    if rows.num_rows > most:
+        return df, None
+    return F.broadcast(df.sparkSession.createDataFrame(rows, df.schema)), rows.to_pylist()
 
 
 def ranked(df: DataFrame, order: list, name: str = "rank", tasks: int | None = None) -> DataFrame:

@@ -39,8 +39,9 @@ def read_index(spark: SparkSession, path: str) -> DataFrame:
 
 def running_counts(docs: DataFrame) -> DataFrame:
     """``word, cf, df`` so far; for update or complete mode."""
-    per_doc = docs.select("doc_id", F.explode(F.transform(F.array_distinct(_words()), lambda w: F.struct(w.alias("word"), F.size(F.filter(_words(), lambda x: x == w)).alias("tf")))).alias("x"))
-    return per_doc.groupBy("x.word").agg(F.sum("x.tf").alias("cf"), F.count("*").alias("df"))
+    rows = docs.select(F.array_sort(_words()).alias("w"))  # in order, a change marks a word's first occurrence in its document
+    seen = rows.select(F.inline(F.transform("w", lambda x, i: F.struct(x.alias("word"), ((i == 0) | (F.get("w", i - 1) != x)).cast("long").alias("first")))))
+    return seen.groupBy("word").agg(F.count("*").alias("cf"), F.sum("first").alias("df"))
 
 
 def _words():

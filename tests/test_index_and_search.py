@@ -137,12 +137,41 @@ def test_one_bus_per_host_makes_bus_and_host_layouts_equal(real):
     assert a.exceptAll(b).count() == b.exceptAll(a).count() == 0
 
 
-def test_index_files_and_exchange_free_counting(spark, real, tmp_path):
-    i = real.index(Layout.PER_HOST).where("rank < 500")
-    back = ix.write_index(i, str(tmp_path / "i"))
-    assert back.count() == i.count() and back.where("shard = 1 and rank = 7").count() == i.where("shard = 1 and rank = 7").count()
-    plan = back.where("shard = 1 and rank = 7").select("doc_id")._jdf.queryExecution().executedPlan().toString()
-    assert "PartitionFilters: [isnotnull(shard" in plan and "EqualTo(rank,7)" in plan
+def _plan(df):
+    return df._jdf.queryExecution().executedPlan().toString()
+
+
+def test_index_files_are_read_by_disk_and_rank(real):
+    for layout in Layout:
+        i = real.index(layout)
+        assert i.count() == real.lists.count()
+        plan = _plan(ix.pruned(i, [7], layout, Topology()).select("doc_id"))
+        assert "list_disk" in plan.split("PartitionFilters")[1].split("]")[0] or layout is Layout.PER_DISK
+        assert "rank,7" in plan.split("PushedFilters")[1] or "rank, [7]" in plan.split("PushedFilters")[1]
+
+
+def test_local_search_needs_no_exchange(spark, real):
+    q = lang.portable_queries(spark, 20, 3, real.query_words(0.01))
+    for layout in (Layout.PER_DISK, Layout.PER_BUS, Layout.PER_HOST):
+        r = search.local_and(real.index(layout), q, layout)
+        plan = _plan(r.answers)
+        assert "Exchange" not in plan.replace("BroadcastExchange", "") and "HashAggregate" in plan, plan
+    split = search.split_and(real.index(Layout.GLOBAL), q, real.vocab)
+    assert "Exchange hashpartitioning" in _plan(split.answers)  # lists of several owners must meet
+
+
+def test_many_queries_are_not_settled(spark, real, monkeypatch):
+    q = lang.portable_queries(spark, 30, 3, real.query_words(0.01))
+    want = {tuple(r) for r in search.conjunction(real.lists, q).collect()}
+    monkeypatch.setattr(search, "MOST", 3)
+    for layout, how in experiments.COLUMNS.values():
+        assert {tuple(r) for r in search.run(how, real.index(layout), q, real.vocab, layout).answers.collect()} == want
+
+
+def test_gaps_across_ranges_of_documents(spark):
+    rows = [(0, 0, 5, d, 1) for d in (3, 65_535, 65_536, 200_000)] + [(0, 0, 6, 70_000, 1)]
+    got = ix.gaps(spark.createDataFrame(rows, "shard int, list_disk int, rank long, doc_id long, tf long"))
+    assert {(r["rank"], r["doc_id"]): r["gap"] for r in got.collect()} == {(5, 3): 4, (5, 65_535): 65_532, (5, 65_536): 1, (5, 200_000): 134_464, (6, 70_000): 70_001}
 
 
 def test_tokens(spark):
