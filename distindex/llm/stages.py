@@ -15,7 +15,7 @@ from . import packing as pack
 from . import secrets as scan
 from . import simhash
 from . import toxicity as tox
-from .common import id_remainder, save
+from .common import fresh, id_remainder, save
 
 
 def _measured(docs: DataFrame) -> DataFrame:
@@ -24,22 +24,32 @@ def _measured(docs: DataFrame) -> DataFrame:
 
 
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents whose score reaches the threshold of their language go."""
+    """Documents whose score reaches the threshold of their language go.
+
+    Null and empty texts score as no words; rows repeat as they are; without labels nothing goes.
+    """
     ship(spark)
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     model = tox.fit(spark.read.parquet(f"{sf_dir}/documents.parquet"), labels, only=id_remainder("doc_id", 5) != 0)
-    return tox.scored(docs, model, out="__toxic").where("not __toxic_rejects").select(*docs.columns)
+    name = "toxic"
+    while {name, f"{name}_rejects"} & {c.lower() for c in docs.columns}:
+        name = f"_{name}"
+    return tox.scored(docs, model, out=name).where(~F.col(f"{name}_rejects")).select(*docs.columns)
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each near-duplicate group stays: the one whose id names the group."""
+    """One document of each near-duplicate group stays: the one whose id names the group.
+
+    Null and empty texts are one group. Rows whose id is null stay once for each group that has no other id.
+    """
     ship(spark)
     found = save(simhash.grouped(docs), "near")
-    keep = found.where(F.col("id").eqNullSafe(F.col("component"))).select(F.col("id").alias("__id"), F.col("fp").alias("__kept"), F.col("root").alias("__root"))
+    of, kept, root, fp = fresh(docs, "of", "kept", "root", "fp")
+    keep = found.where(F.col("id").eqNullSafe(F.col("component"))).select(F.col("id").alias(of), F.col("fp").alias(kept), F.col("root").alias(root))
     if not found.groupBy("id").count().where("count > 1").limit(1).count():
-        return docs.join(keep.select("__id"), F.col("doc_id").eqNullSafe(F.col("__id")), "left_semi")
+        return docs.join(keep.select(of), F.col("doc_id").eqNullSafe(F.col(of)), "left_semi")
     # ids that stand for several rows: decide by id and fingerprint, and keep one row of each group
-    schema = docs.select("*", F.lit(0).cast("long").alias("__fp")).schema
+    schema = docs.select("*", F.lit(0).cast("long").alias(fp)).schema
     at = docs.columns.index("text")
 
     def kernel(batches):
@@ -49,21 +59,21 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(signed, pa.int64())], names=schema.names)
 
     wide = docs.mapInArrow(kernel, schema)
-    same = F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__fp") == F.col("__kept"))
-    return wide.join(keep.distinct(), same).dropDuplicates(["__root"]).select(*docs.columns)
+    same = F.col("doc_id").eqNullSafe(F.col(of)) & (F.col(fp) == F.col(kept))
+    return wide.join(keep.distinct(), same).dropDuplicates([root]).select(*docs.columns)
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Secrets are masked in place; every document stays."""
+    """Secrets are masked in place; every document stays, null texts as they are."""
     return _measured(scan.redact(docs))
 
 
 def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Sources to their target weights: rows repeat by epoch and end at the budget."""
+    """Sources to their target weights: rows repeat by epoch and end at the budget; empty texts have nothing to take."""
     return _measured(mix.mixed(docs))
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Pieces of all documents in sequences of at most 1024 tokens."""
+    """Pieces of all documents in sequences of at most 1024 tokens; null texts are an end token alone."""
     ship(spark)
     return pack.pack(docs)

@@ -108,7 +108,7 @@ def test_whole_run(spark, docs):
 
 
 def test_clashing_columns_pass_through(spark, docs):
-    names = "id fp component target taken source_size ahead words key size t w toxic_score score row rank node label".split()
+    names = "id fp component target taken source_size ahead words key size t w toxic_score score row rank node label toxic toxic_rejects of kept root epoch base runs known found_hex __id __kept __fp __source __spans".split()
     wide = docs.select("*", *[F.lit(n).alias(n) for n in names])
     wide = wide.union(wide.where("doc_id in (3, 4)"))
     for name, stage in corpus_pipeline.STAGES:
