@@ -233,7 +233,8 @@ def redact(docs: DataFrame, text_col: str = "text", mark: str = "[SECRET]", shor
     wide = save(wide.select(*docs.columns, F.concat(*[held[k] for k, *_ in BASE]).alias(base), free.alias(runs), random.alias(known)), "scan")
     models = learned(docs.sparkSession, corpus_samples(wide.select(F.col(known).alias("known"), F.col(runs).alias("runs"))))
     plain = lambda c: F.transform(c, lambda x: F.struct(x["s"].alias("s"), x["e"].alias("e")))
-    spans = F.array_sort(F.concat(plain(F.col(base)), plain(_added(F.col(runs), models))))
+    (spans,) = fresh(wide, "spans")
+    wide = wide.withColumn(spans, F.array_sort(F.concat(plain(F.col(base)), plain(_added(F.col(runs), models)))))
 
     def replaced(m: Column) -> Column:
         """The gap before each span and a mark, less where an earlier span reaches over its start; then the rest."""
@@ -246,6 +247,5 @@ def redact(docs: DataFrame, text_col: str = "text", mark: str = "[SECRET]", shor
 
         return _let(_scan(F.transform(m, lambda x: x["e"]), F.greatest, 0), masked)
 
-    masked = _let(spans, replaced)
-    out = F.when((F.size(base) > 0) | (F.size(_added(F.col(runs), models)) > 0), masked).otherwise(F.col(text_col))
+    out = F.when(F.size(spans) > 0, _let(F.col(spans), replaced)).otherwise(F.col(text_col))
     return wide.withColumn(text_col, out).select(*docs.columns)

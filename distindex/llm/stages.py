@@ -5,6 +5,8 @@ Documents have at least doc_id, text, lang, source and n_chars; other columns pa
 
 from __future__ import annotations
 
+import gc
+
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -23,12 +25,19 @@ def _measured(docs: DataFrame) -> DataFrame:
     return docs.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else docs
 
 
+def _begin(spark: SparkSession) -> None:
+    """Ship the package, and let the driver collect its garbage, so that Spark's cleaner drops shuffles and broadcasts of the stage before."""
+    ship(spark)
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose score reaches the threshold of their language go.
 
     Null and empty texts score as no words; rows repeat as they are; without labels nothing goes.
     """
-    ship(spark)
+    _begin(spark)
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     model = tox.fit(spark.read.parquet(f"{sf_dir}/documents.parquet"), labels, only=id_remainder("doc_id", 5) != 0)
     name = "toxic"
@@ -42,7 +51,7 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
     Null and empty texts are one group. Rows whose id is null stay once for each group that has no other id.
     """
-    ship(spark)
+    _begin(spark)
     found = save(simhash.grouped(docs), "near")
     of, kept, root, fp = fresh(docs, "of", "kept", "root", "fp")
     keep = found.where(F.col("id").eqNullSafe(F.col("component"))).select(F.col("id").alias(of), F.col("fp").alias(kept), F.col("root").alias(root))
@@ -65,6 +74,7 @@ def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Secrets are masked in place; every document stays, null texts as they are."""
+    _begin(spark)
     return _measured(scan.redact(docs))
 
 
@@ -75,5 +85,5 @@ def mixing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pieces of all documents in sequences of at most 1024 tokens; null texts are an end token alone."""
-    ship(spark)
+    _begin(spark)
     return pack.pack(docs)
