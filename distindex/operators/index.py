@@ -81,7 +81,7 @@ def write_index(index: DataFrame, layout: Layout, topo: Topology, path: str | No
 def pruned(index: DataFrame, ranks: list[int] | None, layout: Layout | None = None, topo: Topology | None = None) -> DataFrame:
     """``index`` with filters that skip files and row groups without any of ``ranks`` (None: all are wanted).
 
-    Up to 300 ranks are pushed to the files as they are, in groups that Spark pushes exactly; more as their range. The
+    Up to 50 ranks are pushed to the files as they are, in groups that Spark pushes exactly; more as their range. The
     home disks of the ranks select folders.
     """
     if ranks is None:
@@ -94,7 +94,7 @@ def pruned(index: DataFrame, ranks: list[int] | None, layout: Layout | None = No
         turns = {r % x for r in ranks}
         if len(turns) < x:
             index = index.where(F.col("list_disk").isin([s * x + t for s in range(layout.shards(topo)) for t in turns]))
-    if len(ranks) <= 300:
+    if len(ranks) <= 50:
         groups = [F.col("rank").isin(ranks[i : i + 10]) for i in range(0, len(ranks), 10)]
         return index.where(reduce(lambda a, b: a | b, groups))
     return index.where(F.col("rank").between(ranks[0], ranks[-1]))
