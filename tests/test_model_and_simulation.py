@@ -121,3 +121,34 @@ def test_keywords_and_striping(spark):
     one = Topology(16, 1, 2)
     bus, host = (run(layout=x, topo=one)["response_s"] for x in (Layout.PER_BUS, Layout.PER_HOST))
     assert bus == host
+
+
+def _ended(**k):
+    r = Run(Config("x", **k), 1).run()
+    assert r.stopped == "interval"
+    return r.measure()
+
+
+def test_striping_against_published_gains():
+    """1 % of the query words striped lifts the per-host layout by about 60 %; as all are, layouts approach the per-disk one."""
+    thr = lambda layout, frac, lan=10.0: _ended(layout=layout, exec=Exec.SPLIT_AND if layout is Layout.GLOBAL else Exec.LOCAL_AND, cost=CostParams(stripe_frac=frac, lan_mbits=lan))["throughput"]
+    assert 1.4 < thr(Layout.PER_HOST, 0.01) / thr(Layout.PER_HOST, 0) < 1.75
+    assert 1.4 < thr(Layout.GLOBAL, 0.01, 100.0) / thr(Layout.GLOBAL, 0, 100.0) < 1.9
+    assert thr(Layout.GLOBAL, 0.01) / thr(Layout.GLOBAL, 0) < 1.2
+    limit = thr(Layout.PER_DISK, 1.0)
+    assert all(abs(thr(x, 1.0) / limit - 1) < 0.05 for x in (Layout.PER_BUS, Layout.PER_HOST))
+
+
+def test_slow_seeks_on_sixteen_hosts_against_published_responses():
+    cost, topo = CostParams(lan_mbits=100.0, seek_ms=80.0), Topology(16, 1, 2)
+    want = {"per_disk": 27.1, "per_bus": 15.0, "per_host": 15.0, "global": 10.8, "rarest_first": 10.2}
+    for name, published in want.items():
+        layout, how = experiments.COLUMNS[name]
+        m = _ended(layout=layout, exec=how, topo=topo, cost=cost)
+        assert abs(m["response_s"] / published - 1) < 0.15 and m["hosts_touched"] <= 16, name
+        assert max(m[f"{d}_util"] for d in ("disk", "bus", "cpu", "lan")) <= 100.0001
+
+
+def test_open_system():
+    m = Run(Config("x", Layout.PER_HOST, most_queries=2000, cost=CostParams(open_rate=1.0)), 1).run().measure()
+    assert 0.8 < m["throughput"] < 1.2 and m["response_s"] < 2  # far from saturation: what arrives is answered
