@@ -301,17 +301,23 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     return grouped(docs, id_col, text_col, radius, width, seed).drop("root")
 
 
-def grouped(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = 3, width: int = 3, seed: int = 42) -> DataFrame:
+def grouped(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", radius: int = 3, width: int = 3, seed: int = 42, similar: float | None = None) -> DataFrame:
     """``(id, fp, component, root)`` of every row; root is a fingerprint that tells the groups apart, whatever their ids.
 
     Nulls and empty texts have fingerprint 0 and are linked like any other. Rows with the
     same id are one node if their texts agree; rows whose id is null get the component of
-    their group, or null where all its ids are null. Extra columns are ignored.
+    their group, or null where all its ids are null. Extra columns are ignored. With ``similar``,
+    texts whose five-word shingles are that similar (Jaccard) are linked as well.
     """
     small_batches(docs.sparkSession)
     fps = save(fingerprints(docs, id_col, text_col, width, seed), "fingerprints")
     classes = save(fps.groupBy("fp").agg(F.min("id").alias("least")), "classes")
-    roots = components(hamming_links(classes, radius))
+    links = hamming_links(classes, radius)
+    if similar is not None:
+        from .shingles import shingle_links  # which builds on the fingerprints here
+
+        links = links.union(shingle_links(docs, text_col, similar=similar, fp_width=width, seed=seed))
+    roots = components(links)
     named = classes.join(roots, classes["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     groups = named.groupBy("root").agg(F.min("least").alias("component"))
     named = save(named.join(groups, "root").select("fp", "component", "root"), "named")

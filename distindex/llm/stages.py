@@ -49,10 +49,10 @@ def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each near-duplicate group stays: the one whose id names the group.
 
-    Null and empty texts are one group. Rows whose id is null stay once for each group that has no other id.
+    Texts are linked by fingerprints within 3 bits, or by five-word shingles at a similarity of 0.8 or more. Null and empty texts are one group. Rows whose id is null stay once for each group that has no other id.
     """
     _begin(spark)
-    found = save(simhash.grouped(docs), "near")
+    found = save(simhash.grouped(docs, similar=0.8), "near")
     of, kept, root, fp = fresh(docs, "of", "kept", "root", "fp")
     keep = found.where(F.col("id").eqNullSafe(F.col("component"))).select(F.col("id").alias(of), F.col("fp").alias(kept), F.col("root").alias(root))
     if not found.groupBy("id").count().where("count > 1").limit(1).count():

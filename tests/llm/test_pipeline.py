@@ -1,5 +1,6 @@
 """The pipeline against stage-wise brute force, on documents with planted cases."""
 
+import random
 import re
 from collections import Counter, defaultdict
 
@@ -7,10 +8,11 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from distindex.llm import simhash, stages, toxicity
+from distindex.llm import shingles, simhash, stages, toxicity
 from distindex.llm.common import id_remainder
 
 DATA = "/root/testdata/sf0.001"
+VOCAB = [f"w{i}" for i in range(3000)]
 SPACE = re.compile(r"[^\x20\x09-\x0D]+")
 
 
@@ -32,13 +34,21 @@ def test_toxic_documents_go(spark, docs):
     assert out.columns == docs.columns and {r["doc_id"] for r in out.collect()} == want
 
 
+def jaccard(a: str, b: str) -> float:
+    sets = []
+    for t in (a, b):
+        words = SPACE.findall(t.lower())
+        sets.append({tuple(words[i : i + 5]) for i in range(len(words) - 4)} or {tuple(words)} - {()})
+    return len(sets[0] & sets[1]) / max(1, len(sets[0] | sets[1]))
+
+
 def test_one_of_each_group_stays(spark, docs):
     extra = spark.createDataFrame([(900, "Same text twice over", "en", "s", 20), (901, "same TEXT twice over", "en", "s", 20), (901, "same TEXT twice over", "en", "s", 20), (902, None, "en", "s", 0), (903, "", "en", "s", 0)], docs.schema)
     for table in (docs, docs.union(extra)):
         rows = table.collect()
         least = {}
         fps = [simhash.fingerprint((r["text"] or "").encode()) for r in rows]
-        kept = set()
+        similar = {(i, j): jaccard(rows[i]["text"] or "", rows[j]["text"] or "") >= 0.8 for i in range(len(rows)) for j in range(i)}
         group = {}
         for i, f in enumerate(fps):
             group[i] = i
@@ -47,7 +57,7 @@ def test_one_of_each_group_stays(spark, docs):
             changed = False
             for i in range(len(fps)):
                 for j in range(i):
-                    if (fps[i] ^ fps[j]).bit_count() <= 3 and group[i] != group[j]:
+                    if group[i] != group[j] and ((fps[i] ^ fps[j]).bit_count() <= 3 or similar[i, j]):
                         group[i] = group[j] = min(group[i], group[j])
                         changed = True
         for i, r in enumerate(rows):
@@ -67,6 +77,58 @@ def test_rows_that_share_an_id_or_have_none_stay_apart(spark, docs):
     assert kept == Counter({(i, t.lower()) for i, t, *_ in rows if i != 911})
 
 
+def test_edited_copies_go(spark, docs):
+    rng = random.Random(7)
+    base = [" ".join(rng.choice(VOCAB) for _ in range(rng.randint(60, 400))) for _ in range(60)]
+    rows, want = [], set()
+    for i, t in enumerate(base):
+        rows.append((10_000 + 10 * i, t, "en", "s", len(t)))
+        want.add(10_000 + 10 * i)
+        for k in range(1, 4):  # copies with k words changed, which stay only if none below them is similar enough
+            words = t.split(" ")
+            for at in rng.sample(range(len(words)), max(1, len(words) * k // 150)):
+                words[at] = rng.choice(VOCAB) + "x"
+            rows.append((10_000 + 10 * i + k, " ".join(words), "en", "s", 1))
+    texts = {r[0]: r[1] for r in rows}
+    for i in range(60):
+        group = {10_000 + 10 * i}
+        for _ in range(3):
+            group |= {j for j in range(10_000 + 10 * i, 10_000 + 10 * i + 4) for g in group if jaccard(texts[j], texts[g]) >= 0.8}
+        want |= {j for j in range(10_000 + 10 * i, 10_000 + 10 * i + 4)} - group
+    got = {r["doc_id"] for r in stages.near_dedup(spark, spark.createDataFrame(rows, docs.schema), DATA).collect()}
+    assert got == want and len(want) < 80
+
+
+@pytest.mark.parametrize("block", [1 << 20, 200])
+def test_shingle_links_span_what_is_similar(spark, docs, block):
+    rng = random.Random(3)
+    base = [rng.choice(VOCAB) for _ in range(120)]
+    texts = {" ".join(base)}
+    while len(texts) < 60:  # one crowded group of many degrees of likeness
+        words = rng.choice(sorted(texts)).split(" ")
+        for _ in range(rng.randint(1, 3)):
+            words[rng.randrange(len(words))] = rng.choice(VOCAB)
+        texts.add(" ".join(words))
+    texts = sorted(texts) + ["", "a b", "a  b"]
+    rows = [(i, t, "en", "s", 0) for i, t in enumerate(texts)] + [(99, None, "en", "s", 0)]
+    table = spark.createDataFrame(rows, docs.schema)
+    fps = [simhash.fingerprint(t.encode()) for t in texts]
+    signed = {f - (1 << 64) if f >> 63 else f for f in fps}
+    got = [(r["u"], r["v"]) for r in shingles.shingle_links(table, "text", block=block).collect()]
+    want = [(fps[i], fps[j]) for i in range(60) for j in range(i) if jaccard(texts[i], texts[j]) >= 0.8]
+    want = [tuple(f - (1 << 64) if f >> 63 else f for f in e) for e in want]
+    assert {frozenset(e) for e in got} <= {frozenset(e) for e in want}
+    assert roots(signed, got) == roots(signed, want)
+
+
+def roots(nodes, edges):
+    of = {n: n for n in nodes}
+    for _ in nodes:
+        for u, v in edges:
+            of[u] = of[v] = min(of[u], of[v])
+    return of
+
+
 def test_mixing_repeats_and_cuts(spark, docs):
     out = stages.mixing(spark, docs, DATA)
     assert out.columns == docs.columns
