@@ -131,7 +131,7 @@ class Model:
 
     @classmethod
     def fit(cls, corpus: Corpus, documents: int, u: float = 0.01, degree: int = 2) -> "Model":
-        row = model.fit_rank_curve(corpus.vocab, degree).first()
+        row = model.fit_rank_curve(corpus.vocab, degree, model.FITTED).first()
         tokens = corpus.vocab.agg(F.sum("cf")).first()[0]
         p = CorpusParams(documents, max(1, round(tokens / documents)), corpus.words, 5, u)
         return cls(corpus.spark, p, model.curve_of(row, corpus.words, corpus.spark))

@@ -25,6 +25,7 @@ class Curve:
 
 # The quadratic fit of the published corpus statistics.
 PUBLISHED = Curve(16.3027, -0.150669, -0.0752528, 8.47291e8)
+FITTED = 100_000  # the most frequent words, which curves of a vocabulary are fitted to
 
 
 def _col(c) -> Column:
@@ -111,13 +112,14 @@ def stripe_bounds(seek, load, k) -> Column:
     return F.struct(alone.alias("unstriped"), best.alias("best"), worst.alias("worst"), (s * (k - 1)).alias("extra_work"), (best < alone).alias("gains"))
 
 
-def fit_rank_curve(vocab: DataFrame, degree: int = 2, top: int = 100_000) -> DataFrame:
-    """``degree, c0, c1, c2, r2, n``: least squares of ln(cf) on ln(rank + 1) over the top words.
+def fit_rank_curve(vocab: DataFrame, degree: int = 2, top: int | None = None) -> DataFrame:
+    """``degree, c0, c1, c2, r2, n``: least squares of ln(cf) on ln(rank + 1) over all words, or the ``top`` ones.
 
     One pass of power sums; the normal equations are solved in closed form. Sums are
     centred on the mean of x first, which keeps them well conditioned.
     """
-    v = vocab.where(F.col("rank") < top).select(F.ln(F.col("rank") + 1.0).alias("x"), F.ln(F.col("cf").cast("double")).alias("y"))
+    v = vocab if top is None else vocab.where(F.col("rank") < top)
+    v = v.select(F.ln(F.col("rank") + 1.0).alias("x"), F.ln(F.col("cf").cast("double")).alias("y"))
     if degree == 1:
         return v.agg(F.lit(1).alias("degree"), F.regr_intercept("y", "x").alias("c0"), F.regr_slope("y", "x").alias("c1"), F.lit(0.0).alias("c2"), F.regr_r2("y", "x").alias("r2"), F.count("*").alias("n"))
     sums = v.agg(F.count("*").alias("n"), *[F.sum(F.pow("x", F.lit(float(k)))).alias(f"x{k}") for k in range(1, 5)], *[F.sum(F.pow("x", F.lit(float(k))) * F.col("y")).alias(f"y{k}") for k in range(3)], F.sum(F.col("y") * F.col("y")).alias("yy"))

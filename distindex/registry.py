@@ -420,7 +420,7 @@ def _(spark, sf_dir):
 
 @register("rank_curve_linear", _with(_TOK, _VOC) + "SELECT 1 AS degree, round(regr_intercept(ln(cf), ln(rank + 1)), 6) AS c0, round(regr_slope(ln(cf), ln(rank + 1)), 6) AS c1, round(regr_r2(ln(cf), ln(rank + 1)), 6) AS r2, count(*)::BIGINT AS n FROM voc WHERE rank < 100000")
 def _(spark, sf_dir):
-    f = model.fit_rank_curve(corpus(spark, sf_dir).vocab, 1)
+    f = model.fit_rank_curve(corpus(spark, sf_dir).vocab, 1, model.FITTED)
     return f.select("degree", *[F.round(c, 6).alias(c) for c in ("c0", "c1", "r2")], "n")
 
 
@@ -430,7 +430,7 @@ d AS (SELECT *, n*(x2*x4-x3*x3) - x1*(x1*x4-x3*x2) + x2*(x1*x3-x2*x2) AS w FROM
 SELECT 2 AS degree, round((y0*(x2*x4-x3*x3) - x1*(y1*x4-x3*y2) + x2*(y1*x3-x2*y2)) / w, 3) AS c0, round((n*(y1*x4-x3*y2) - y0*(x1*x4-x3*x2) + x2*(x1*y2-y1*x2)) / w, 3) AS c1,
  round((n*(x2*y2-y1*x3) - x1*(x1*y2-y1*x2) + y0*(x1*x3-x2*x2)) / w, 3) AS c2, n::BIGINT AS n FROM d""")
 def _(spark, sf_dir):
-    f = model.fit_rank_curve(corpus(spark, sf_dir).vocab, 2)
+    f = model.fit_rank_curve(corpus(spark, sf_dir).vocab, 2, model.FITTED)
     return f.select("degree", *[F.round(c, 3).alias(c) for c in ("c0", "c1", "c2")], "n")
 
 
