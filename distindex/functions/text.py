@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 WORD = r"[\p{L}\p{N}]+"
 
@@ -21,6 +24,19 @@ def html_text(html) -> Column:
     return F.regexp_replace(c, r"<[^>]*>", " ")
 
 
+def _begins(gaps: pa.Array, sizes: pa.Array) -> pa.Array:
+    """Running sums in every list: a text of n words takes n steps."""
+    at = gaps.offsets.to_numpy()
+    own = sizes.values.to_numpy()[sizes.offsets[0].as_py() :][: at[-1] - at[0]]
+    ends = np.cumsum(gaps.values.to_numpy()[at[0] : at[-1]] + own, dtype="int64")
+    at = at - at[0]
+    before = np.repeat(np.concatenate([[0], ends])[at[:-1]], np.diff(at))
+    return pa.ListArray.from_arrays(at, pa.array((ends - own - before).astype("int32")))
+
+
+begins = F.arrow_udf(_begins, T.ArrayType(T.IntegerType()))
+
+
 def tokenize(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", position: str = "word", stop: DataFrame | None = None) -> DataFrame:
     """``doc_id, pos, word``. Positions count words from 0, or bytes of the lower-cased text.
 
@@ -29,19 +45,11 @@ def tokenize(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", positi
     if position == "word":
         out = docs.select(F.col(doc_id).alias("doc_id"), F.posexplode(words(text)).alias("pos", "word"))
     elif position == "byte":
-        low = F.lower(F.coalesce(F.col(text), F.lit("")))
-        gaps = F.transform(F.split(low, WORD, -1), F.octet_length)
-        own = F.regexp_extract_all(low, F.lit(WORD), F.lit(0))
-
-        def step(acc, x):
-            at = acc["at"] + x["gap"]
-            row = F.struct(at.alias("pos"), x["word"].alias("word"))
-            return F.struct((at + F.octet_length(x["word"])).alias("at"), F.concat(acc["out"], F.array(row)).alias("out"))
-
-        start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<pos:int,word:string>>").alias("out"))
-        pairs = F.arrays_zip(F.slice(gaps, 1, F.size(own)).alias("gap"), own.alias("word"))
-        found = docs.select(F.col(doc_id).alias("doc_id"), F.explode(F.aggregate(pairs, start, step)["out"]).alias("x"))
-        out = found.select("doc_id", "x.pos", "x.word")
+        low = docs.select(F.col(doc_id).alias("doc_id"), F.lower(F.coalesce(F.col(text), F.lit(""))).alias("low"))
+        parts = low.select("doc_id", F.regexp_extract_all("low", F.lit(WORD), F.lit(0)).alias("word"), F.split("low", WORD, -1).alias("gap"))
+        gaps = F.transform(F.slice("gap", 1, F.size("word")), F.octet_length)
+        placed = parts.select("doc_id", "word", begins(gaps, F.transform("word", F.octet_length)).alias("pos"))
+        out = placed.select("doc_id", F.inline(F.arrays_zip("pos", "word")))
     else:
         raise ValueError(f"unknown position {position}")
     return out.join(stop.select("word"), "word", "left_anti").select("doc_id", "pos", "word") if stop is not None else out

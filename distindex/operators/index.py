@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from ..functions.text import tokenize, words
 from ..params import CostParams, Layout, Topology
 from ..plans import layout as place
-from ..storage import forget, fresh_path, keep, ranked
+from ..storage import forget, fresh_path, keep, ranked, spread
 
 
 def vocabulary(tokens: DataFrame, min_cf: int = 1) -> DataFrame:
@@ -213,8 +213,7 @@ class Corpus:
     @classmethod
     def build(cls, docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> "Corpus":
         spark = docs.sparkSession
-        if int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) < 1 << 30:
-            docs = docs.repartition(spark.sparkContext.defaultParallelism)  # a small table may be one row group, that is one task
+        docs = spread(docs)
         vocab = keep(text_vocabulary(docs, text), "vocab")
         return cls._of(spark, docs.select(F.col(doc_id).alias("doc_id")).distinct().count(), vocab, postings(tokenize(docs, doc_id, text), vocab))
 

@@ -21,6 +21,7 @@ from .plans import experiments
 from .plans import layout as place
 from .plans import query as lang
 from .sources import generate, tables
+from .storage import spread
 from .streaming import ingest
 
 TOPO, COST = Topology(), CostParams()
@@ -114,7 +115,7 @@ def _(spark, sf_dir):
  o AS (SELECT doc_id, word, sum(strlen(part)) OVER (PARTITION BY doc_id ORDER BY i) - strlen(word) AS pos FROM p)
  SELECT doc_id, count(*)::BIGINT AS tokens, sum(pos)::BIGINT AS positions, max(pos)::BIGINT AS last FROM o GROUP BY doc_id""")
 def _(spark, sf_dir):
-    t = tokenize(_docs(spark, sf_dir), position="byte")
+    t = tokenize(spread(_docs(spark, sf_dir).select("doc_id", "text")), position="byte")
     return t.groupBy("doc_id").agg(F.count("*").alias("tokens"), F.sum("pos").alias("positions"), F.max("pos").cast("long").alias("last"))
 
 

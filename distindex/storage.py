@@ -65,6 +65,13 @@ def _clean() -> None:
             return
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """A table below 1 GB over all cores: it may be one row group, that is one task."""
+    if int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) < 1 << 30:
+        return df.repartition(df.sparkSession.sparkContext.defaultParallelism)
+    return df
+
+
 def settled(df: DataFrame, most: int = 20_000) -> tuple[DataFrame, list[dict] | None]:
     """A table of at most ``most`` rows as a local one to broadcast, with its rows; a larger one as it is, with None."""
     rows = df.limit(most + 1).toArrow()

@@ -183,6 +183,26 @@ def test_tokens(spark):
     assert spark.createDataFrame([("<p>x</p><script>y</script><!-- z -->w",)], "h string").select(html_text("h")).first()[0].split() == ["x", "w"]
 
 
+def test_byte_positions_of_long_and_empty_texts(spark):
+    """A text of n words takes n steps, not n squared."""
+    import time
+
+    gaps = [" ", ", ", "\u2014", " \u20ac ", "\n"]
+    long = "".join(f"{gaps[i % 5]}{'\u00c9' * (i % 3)}w{i}" for i in range(200_000))
+    texts = [long, "", None, " ,", "a", "ende.", "  \u00e9t\u00e9 x"]
+    want, at = [], 0
+    for i in range(200_000):
+        at += len(gaps[i % 5].encode())
+        want.append((0, at, "\u00e9" * (i % 3) + f"w{i}"))
+        at += len(want[-1][2].encode())
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(1)
+    began = time.time()
+    got = tokenize(d, position="byte").toArrow()
+    assert time.time() - began < 20
+    rows = sorted(zip(*(got.column(c).to_pylist() for c in ("doc_id", "pos", "word"))))
+    assert rows == want + [(4, 0, "a"), (5, 0, "ende"), (6, 2, "\u00e9t\u00e9"), (6, 8, "x")]
+
+
 def test_parser(spark):
     assert lang.parse("A and b AND a".replace("and", "AND")) == lang.And(("a", "b"))
     assert lang.parse("(a AND b) OR c") == lang.Or((lang.And(("a", "b")), lang.And(("c",))))
