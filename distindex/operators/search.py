@@ -9,6 +9,7 @@ exchange. A larger batch runs the same plans on tables. Small sides are left for
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -20,6 +21,7 @@ from ..storage import keep, settled
 from .index import pruned
 
 MOST = 20_000
+HITS = 5_000_000  # rows of keyword lists that a batch may meet before it goes rarest first
 
 
 @dataclass
@@ -46,14 +48,51 @@ def _hits(lists: DataFrame, queries: DataFrame, ranks: list[int] | None, layout:
     return pruned(lists, ranks, layout, topo).join(queries.where("rank is not null").select("query_id", "rank"), "rank")
 
 
-def conjunction(lists: DataFrame, queries: DataFrame) -> DataFrame:
-    """Plain AND over ``rank, doc_id`` rows: documents met by as many keywords as asked."""
+def conjunction(lists: DataFrame, queries: DataFrame, vocab: DataFrame | None = None) -> DataFrame:
+    """Plain AND over ``rank, doc_id`` rows: documents met by as many keywords as asked.
+
+    With ``vocab(rank, df)`` the rows that the keywords would meet are known beforehand, and a batch that
+    would meet more than ``HITS`` goes rarest first.
+    """
     q, ranks = _settled(queries)
+    if vocab is not None:
+        asked = keep(_by_length(q, pruned(vocab, ranks)), "asked")
+        rows = F.aggregate("ranks", F.lit(0).cast("long"), lambda n, x: n + x["df"])
+        hits, many = asked.agg(F.sum(rows), F.max(F.size("ranks") > F.col("k"))).first()
+        if hits and hits > HITS and not many:
+            return _rarest_lists(pruned(lists, ranks).select("rank", "doc_id"), asked)
     need = settled(_needed(q), MOST)[0]
     met = _hits(lists, q, ranks).groupBy("query_id", "doc_id").agg(F.count("*").alias("c"))
     return met.join(need, "query_id").where("c = k").select("query_id", "doc_id")
 
 
+def _by_length(queries: DataFrame, vocab: DataFrame) -> DataFrame:
+    """``query_id, k, ranks(df, rank)``: the known keywords of every query, shortest list first."""
+    sized = queries.join(vocab.select("rank", "df"), "rank", "left")
+    known = F.array_sort(F.collect_set(F.when(F.col("df").isNotNull(), F.struct("df", "rank"))))
+    k = F.max("k") if "k" in queries.columns else F.size(F.collect_set("rank"))
+    return sized.groupBy("query_id").agg(k.cast("long").alias("k"), known.alias("ranks"))
+
+
+def _rarest_lists(lists: DataFrame, asked: DataFrame) -> DataFrame:
+    """AND from the shortest list on: its documents are looked up in the second list, and what is left in all others.
+
+    Queries of the same keywords are answered once. A row per document of a shortest list is made, not one per
+    document of every list.
+    """
+    whole = asked.where(F.size("ranks") == F.col("k")).select("query_id", F.transform("ranks", lambda x: x["rank"]).alias("ranks"))
+    sets = keep(whole.groupBy("ranks").agg(F.min("query_id").alias("set_id")), "sets")
+    begun = lists.join(sets.withColumn("rank", F.get("ranks", F.lit(0))), "rank").select("set_id", "doc_id", "ranks")
+    more = begun.where(F.size("ranks") > 1).withColumn("rank", F.get("ranks", F.lit(1)))
+    two = keep(more.join(lists, ["rank", "doc_id"], "left_semi").select("set_id", "doc_id", "ranks"), "two")
+    others = two.select("set_id", "doc_id", (F.size("ranks") - 2).alias("n"), F.explode(F.slice("ranks", 3, F.size("ranks"))).alias("rank"))
+    met = others.join(lists, ["rank", "doc_id"], "left_semi").groupBy("set_id", "doc_id", "n").agg(F.count("*").alias("c"))
+    found = [begun.where(F.size("ranks") == 1), two.where(F.size("ranks") == 2), met.where("c = n")]
+    found = reduce(DataFrame.unionByName, [x.select("set_id", "doc_id") for x in found])
+    members = whole.join(sets, "ranks").select("query_id", "set_id")
+    return found.join(members, "set_id").select("query_id", "doc_id")
+
+
 def _trace(df: DataFrame) -> DataFrame:
     return df.select("query_id", "phase", "src_host", "dst_host", "kind", "keywords", "docs", "bytes", "fetches")
 

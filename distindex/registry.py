@@ -637,7 +637,7 @@ def _text_search(name: str, id_col: str, most: int, where: str | None = None) ->
         c = corpus(spark, sf_dir)
         t = tables.table(spark, sf_dir, name)
         t = t.where(where) if where else t
-        return search.conjunction(c.lists, lang.text_queries(t.withColumn("__q", F.expr(id_col)), c.vocab, "__q", "text", most))
+        return search.conjunction(c.lists, lang.text_queries(t.withColumn("__q", F.expr(id_col)), c.vocab, "__q", "text", most), c.vocab)
 
     return sql, f
 

@@ -183,6 +183,37 @@ def test_tokens(spark):
     assert spark.createDataFrame([("<p>x</p><script>y</script><!-- z -->w",)], "h string").select(html_text("h")).first()[0].split() == ["x", "w"]
 
 
+def test_rarest_lists_give_the_answers_of_all_lists(spark, real, monkeypatch):
+    t = tables.table(spark, DATA, "conversations").where("role = 'user'").withColumn("q", F.expr("conv_id * 1000 + turn"))
+    again = t.withColumn("q", F.col("q") + 10**9)  # the same keywords asked twice
+    short = spark.createDataFrame([(-1, "the"), (-2, "The of"), (-3, "the nosuchword"), (-4, ""), (-5, "the of and")], "q long, text string")
+    asked = t.select("q", "text").unionByName(again.select("q", "text")).unionByName(short)
+    for most in (1, 5, 12):
+        q = lang.text_queries(asked, real.vocab, "q", "text", most)
+        want = sorted(tuple(r) for r in search.conjunction(real.lists, q).collect())
+        monkeypatch.setattr(search, "HITS", 0)
+        got = sorted(tuple(r) for r in search.conjunction(real.lists, q, real.vocab).collect())
+        assert got == want and {x for x, _ in got} >= {-1, -2, -5} - ({-5} if most < 3 else set())
+        monkeypatch.undo()
+
+
+def test_many_questions_with_frequent_words(spark, tmp_path):
+    """Rows met follow the rarest word of a question; all lists of its words would be 288 million here."""
+    import time
+
+    from distindex import registry
+
+    text = lambda i: F.concat(F.lit("alpha beta gamma delta w"), i.cast("string"))
+    spark.range(6000).select(F.col("id").alias("doc_id"), text(F.col("id")).alias("text")).write.parquet(f"{tmp_path}/documents.parquet")
+    turns = spark.range(12_000).select(F.col("id").alias("conv_id"), F.lit(0).cast("long").alias("turn"), F.lit("user").alias("role"), text(F.col("id") % 6000).alias("text"))
+    turns.write.parquet(f"{tmp_path}/conversations.parquet")
+    began = time.time()
+    got = registry.queries()["conversation_search"](spark, str(tmp_path)).toArrow()
+    assert time.time() - began < 60
+    rows = set(zip(got["query_id"].to_pylist(), got["doc_id"].to_pylist()))
+    assert got.num_rows == 12_000 and rows == {(1000 * i, i % 6000) for i in range(12_000)}
+
+
 def test_byte_positions_of_long_and_empty_texts(spark):
     """A text of n words takes n steps, not n squared."""
     import time
