@@ -8,6 +8,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..session import small_batches
+
 WORD = r"[\p{L}\p{N}]+"
 
 
@@ -45,6 +47,7 @@ def tokenize(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", positi
     if position == "word":
         out = docs.select(F.col(doc_id).alias("doc_id"), F.posexplode(words(text)).alias("pos", "word"))
     elif position == "byte":
+        small_batches(docs.sparkSession)  # rows wait beside their batch
         low = docs.select(F.col(doc_id).alias("doc_id"), F.lower(F.coalesce(F.col(text), F.lit(""))).alias("low"))
         parts = low.select("doc_id", F.regexp_extract_all("low", F.lit(WORD), F.lit(0)).alias("word"), F.split("low", WORD, -1).alias("gap"))
         gaps = F.transform(F.slice("gap", 1, F.size("word")), F.octet_length)

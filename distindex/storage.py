@@ -66,10 +66,10 @@ def _clean() -> None:
 
 
 def spread(df: DataFrame) -> DataFrame:
-    """A table below 1 GB over all cores: it may be one row group, that is one task."""
-    if int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) < 1 << 30:
-        return df.repartition(df.sparkSession.sparkContext.defaultParallelism)
-    return df
+    """A table below 1 GB in fewer files than cores over all cores: it may be one row group, that is one task."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    small = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) < 1 << 30
+    return df.repartition(cores) if small and len(df.inputFiles()) < cores else df
 
 
 def settled(df: DataFrame, most: int = 20_000) -> tuple[DataFrame, list[dict] | None]:
