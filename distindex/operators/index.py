@@ -3,8 +3,9 @@
 from __future__ import annotations
 
 import uuid
+from collections.abc import Callable
 from dataclasses import dataclass, field
-from functools import reduce
+from functools import cached_property, reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -27,7 +28,7 @@ def vocabulary(tokens: DataFrame, min_cf: int = 1) -> DataFrame:
 
 def text_vocabulary(docs: DataFrame, text: str = "text", min_cf: int = 1) -> DataFrame:
     """:func:`vocabulary` of whole texts with one shuffle: a document's words are sorted in its row, where a change marks a new word."""
-    rows = docs.select(F.array_sort(words(text)).alias("w"))
+    rows = docs.select(F.sort_array(words(text)).alias("w"))
     seen = rows.select(F.inline(F.transform("w", lambda x, i: F.struct(x.alias("word"), ((i == 0) | (F.get("w", i - 1) != x)).cast("long").alias("first")))))
     return _ranked_words(seen.groupBy("word").agg(F.count("*").alias("cf"), F.sum("first").alias("df")), min_cf)
 
@@ -48,6 +49,15 @@ def postings(tokens: DataFrame, vocab: DataFrame, head: int = 65_536) -> DataFra
     return looked.where("rank is not null").select("rank", "doc_id", "pos").unionByName(tail.select("rank", "doc_id", "pos"))
 
 
+def text_counts(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """``word, doc_id, tf`` without a shuffle: lengths of the runs of a document's sorted words."""
+    rows = docs.select(F.col(doc_id).alias("doc_id"), F.sort_array(words(text)).alias("w")).where(F.size("w") > 0)
+    first = F.filter(F.sequence(F.lit(0), F.size("w") - 1), lambda i: (i == 0) | (F.get("w", i - 1) != F.get("w", i)))
+    rows = rows.select("doc_id", "w", first.alias("at"))
+    run = lambda p, j: F.struct(F.get("w", p).alias("word"), (F.coalesce(F.get("at", j + 1), F.size("w")) - p).cast("long").alias("tf"))
+    return rows.select("doc_id", F.inline(F.transform("at", run))).select("word", "doc_id", "tf")
+
+
 def document_lists(flat: DataFrame) -> DataFrame:
     """``rank, doc_id, tf``: what queries without distances read."""
     return flat.groupBy("rank", "doc_id").agg(F.count("*").alias("tf"))
@@ -203,7 +213,7 @@ class Corpus:
 
     spark: SparkSession
     vocab: DataFrame
-    flat: DataFrame  # rank, doc_id, pos
+    places: Callable[[], DataFrame]  # makes rank, doc_id, pos
     lists: DataFrame  # rank, doc_id, tf
     words: int  # distinct words
     documents: int
@@ -215,21 +225,34 @@ class Corpus:
         spark = docs.sparkSession
         if int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) < 1 << 30:
             docs = docs.repartition(spark.sparkContext.defaultParallelism)  # a small table may be one row group, that is one task
-        vocab = keep(text_vocabulary(docs, text), "vocab")
-        return cls._of(spark, docs.select(F.col(doc_id).alias("doc_id")).distinct().count(), vocab, postings(tokenize(docs, doc_id, text), vocab))
+        counts = keep(text_counts(docs, doc_id, text), "counts")
+        vocab = keep(_ranked_words(counts.groupBy("word").agg(F.sum("tf").alias("cf"), F.count("*").alias("df")), 1), "vocab")
+        return cls._of(spark, docs.select(F.col(doc_id).alias("doc_id")).distinct().count(), vocab, counts, lambda: postings(tokenize(docs, doc_id, text), vocab))
 
     @classmethod
     def from_postings(cls, raw: DataFrame) -> "Corpus":
         """From ``word, doc_id, pos`` rows that exist already, such as order lines."""
         vocab = keep(vocabulary(raw), "vocab")
-        return cls._of(raw.sparkSession, raw.select("doc_id").distinct().count(), vocab, postings(raw, vocab))
+        counts = keep(raw.groupBy("word", "doc_id").agg(F.count("*").alias("tf")), "counts")
+        return cls._of(raw.sparkSession, raw.select("doc_id").distinct().count(), vocab, counts, lambda: postings(raw, vocab))
 
     @classmethod
-    def _of(cls, spark, documents, vocab, flat) -> "Corpus":
-        flat = keep(flat.repartitionByRange("rank", "doc_id").sortWithinPartitions("rank", "doc_id", "pos"), "postings")
-        lists = keep(document_lists(flat).repartitionByRange("rank", "doc_id").sortWithinPartitions("rank", "doc_id"), "lists")
+    def _of(cls, spark, documents, vocab, counts, places, head: int = 65_536) -> "Corpus":
+        """``counts(word, doc_id, tf)`` are deleted once the lists are written. The ``head`` words are looked up as in :func:`postings`."""
+        v = vocab.select("word", "rank")
+        often = F.broadcast(v.where(F.col("rank") < head))
+        tail = counts.join(often, "word", "left_anti").join(v.where(F.col("rank") >= head), "word")
+        found = counts.join(often, "word").select("rank", "doc_id", "tf").unionByName(tail.select("rank", "doc_id", "tf"))
+        lists = found.repartitionByRange("rank", "doc_id").groupBy("rank", "doc_id").agg(F.sum("tf").alias("tf"))
+        lists = keep(lists.sortWithinPartitions("rank", "doc_id"), "lists")
+        forget(counts)
         n, tokens = vocab.agg(F.count("*"), F.coalesce(F.sum("cf"), F.lit(0))).first()
-        return cls(spark, vocab, flat, lists, n, documents, tokens)
+        return cls(spark, vocab, places, lists, n, documents, tokens)
+
+    @cached_property
+    def flat(self) -> DataFrame:
+        """``rank, doc_id, pos`` of every occurrence, written when first asked for: AND queries need the lists alone."""
+        return keep(self.places().repartitionByRange("rank", "doc_id").sortWithinPartitions("rank", "doc_id", "pos"), "postings")
 
     @classmethod
     def from_table(cls, spark: SparkSession, sf_dir: str, name: str = "documents", id: str = "doc_id", text: str = "text") -> "Corpus":
@@ -244,7 +267,7 @@ class Corpus:
         """Forget this corpus and delete its tables."""
         for key in [k for k, c in _known.items() if c is self]:
             del _known[key]
-        forget(self.vocab, self.flat, self.lists)
+        forget(self.vocab, self.lists, *([self.flat] if "flat" in self.__dict__ else []))
 
     def index(self, layout: Layout, topo: Topology = Topology(), positions: bool = False) -> DataFrame:
         """The index in its own files (written when first asked for), or with positions as a view of the postings."""
